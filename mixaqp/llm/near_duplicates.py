@@ -45,6 +45,7 @@ BANDS, ROWS = 40, 5
 STEP = 20  # values compared between two looks at the posterior
 BLOCK = 2048
 CACHE_WORDS = 500_000
+FEW_EDGES = 250_000  # edges whose components one task may find
 MULTIPLY, SHIFT = np.uint64(0xFF51AFD7ED558CCD), np.uint64(32)
 SIGNED = "doc_id long, set_id binary, signature binary"
 
@@ -193,9 +194,12 @@ def own_blocks(i: int, j: int, part: np.ndarray) -> np.ndarray | None:
 def components(edges: DataFrame, most: int = 60) -> DataFrame:
     """(node, root): the least node of each component, for nodes with an edge.
     Alternating large-star and small-star steps until nothing changes; both only
-    gather least neighbours, and a hub's neighbours stay rows."""
+    gather least neighbours, and a hub's neighbours stay rows. Up to ``FEW_EDGES`` edges
+    are one partition, whose steps need no exchange."""
     edges = cut_lineage(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
     mark = fingerprint(edges)
+    if mark[0] <= FEW_EDGES:
+        edges = edges.coalesce(1)
     for _ in range(most):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
@@ -204,6 +208,7 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
         small = large.join(least, "a")
         new = small.select("a", F.col("m").alias("b")).unionByName(small.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))).where("a <> b").distinct()
         new = cut_lineage(new)
+        new = new.coalesce(1) if mark[0] <= FEW_EDGES else new
         mark, before = fingerprint(new), mark
         edges = new
         if mark == before:
