@@ -24,71 +24,69 @@ rows are separate documents; an empty table gives an empty result.
 from __future__ import annotations
 
 import math
-import re
 import zlib
 from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import bounded, cut_lineage, table, worker_cache
-from .token_counts import TIED, vocabulary_path
+from .common import cut_lineage, table, worker_cache
+from .token_counts import vocabulary_path
 
 CAPACITY, END_ID = 1024, 2
-CACHE_PIECES = 300_000
+TWIN = "byte_bpe_50k.tiktoken"
 PER_SALT = 200_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
 class Encoder:
-    """Ids of whole texts as little-endian bytes. Texts are cut at single blanks,
-    where the pre-tokenizer cuts too; pieces are remembered within a bound."""
+    """Ids of whole texts as little-endian bytes, those of tokenizers for the file at
+    ``path``. ``ranks`` names a file of the same vocabulary for tiktoken, which gives the
+    same ids in a quarter of the time; texts that hold a special string, and all
+    texts where there is no such file, go to tokenizers itself."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, ranks: str | None, pattern: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.special = re.compile("|".join(re.escape(t.content) for t in self.tokenizer.get_added_tokens_decoder().values()) or r"(?!)")
-        self.cache: dict[str, bytes] = {}
-
-    def fresh(self, texts: list[str]) -> list[bytes]:
-        got = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in got]
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        cache = bounded(self.cache, CACHE_PIECES)
-        cut: list[list[str] | None] = []
-        for t in texts:
-            if TIED.search(t) or self.special.search(t):
-                cut.append(None)
-            else:
-                head, *rest = t.split(" ")
-                cut.append([head, *[" " + r for r in rest]])
-        new = list({p for ps in cut if ps for p in ps if p not in cache})
-        cache.update(zip(new, self.fresh(new)))
-        whole = iter(self.fresh([t for t, ps in zip(texts, cut) if ps is None]))
-        return [next(whole) if ps is None else b"".join(map(cache.__getitem__, ps)) for ps in cut]
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.twin = None
+        if ranks:
+            import base64
 
+            import tiktoken
 
-def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end_id: int = END_ID, step: int = 256) -> DataFrame:
-    """The pieces of every document, with the CRC of their ids."""
-    path, end = path or vocabulary_path(), np.array([end_id], dtype="<u4").tobytes()
+            with open(ranks, "rb") as f:
+                held = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+            self.twin = tiktoken.Encoding("twin", pat_str=pattern, mergeable_ranks=held, special_tokens={})
+
+    def encode(self, text: str) -> bytes:
+        if self.twin is None or any(s in text for s in self.special):
+            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
+        return self.twin.encode_to_numpy(text, disallowed_special=()).astype("<u4").tobytes()
 
-    def run(batches):
-        import os
 
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one core for each task
-        encoder = worker_cache(f"encoder:{path}", lambda: Encoder(path))
+def token_pieces(docs: DataFrame, path: str | None = None, ranks: str | None = None, capacity: int = CAPACITY, end_id: int = END_ID, step: int = 256) -> DataFrame:
+    """The pieces of every document, with the CRC of their ids. Without ``path`` both files
+    are the default vocabulary's."""
+    from mixaqp import _tokenizer_assets
+
+    pattern = _tokenizer_assets.PATTERN
+    if path is None:
+        path, ranks = vocabulary_path(), vocabulary_path(TWIN)
+    end = np.array([end_id], dtype="<u4").tobytes()
+
+    def run(batches):
+        encoder = worker_cache("encoder", lambda: Encoder(path, ranks, pattern), f"{path} {ranks}")
         for batch in batches:
             for lo in range(0, batch.num_rows, step):
                 part = batch.slice(lo, step)
                 rows = []
-                for doc, ids in zip(part.column(0).to_pylist(), encoder.encode(pc.fill_null(part.column(1), "").to_pylist())):
-                    ids += end
+                for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                    ids = encoder.encode(text or "") + end
                     n, at, k = len(ids) // 4, 0, 0
                     size = n % capacity or capacity
                     while at < n:
@@ -309,8 +307,8 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return ranked.mapInArrow(find, PIECES + ", sequence_id long, offset long")
 
 
-def pack_documents(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY) -> DataFrame:
-    return pack(token_pieces(docs, path, capacity), capacity)
+def pack_documents(docs: DataFrame, path: str | None = None, ranks: str | None = None, capacity: int = CAPACITY) -> DataFrame:
+    return pack(token_pieces(docs, path, ranks, capacity), capacity)
 
 
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
