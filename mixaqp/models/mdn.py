@@ -24,6 +24,7 @@ class NetConfig:
     epochs: int = 30
     seed: int = 42
     patience: int = 6
+    least_steps: int = 800  # small samples take more epochs to make so many steps
 
 
 def init_params(width: int, cfg: NetConfig, labels: np.ndarray) -> list[np.ndarray]:
@@ -119,12 +120,13 @@ class MixtureNetwork:
         train = order[len(held) :]
         best, kept, waited = np.inf, None, 0
         m1, m2 = [np.zeros_like(p) for p in self.params], [np.zeros_like(p) for p in self.params]
-        t = 0
+        t, size = 0, int(np.clip(len(train) // 40, 32, self.cfg.batch))
+        epochs = max(epochs, min(10 * epochs, -(-self.cfg.least_steps * size // max(1, len(train)))))
         for epoch in range(epochs):
             lr = rate * (1.0 if epoch < epochs * 2 // 3 else 0.2)
             rng.shuffle(train)
-            for lo in range(0, len(train), self.cfg.batch):
-                part = train[lo : lo + self.cfg.batch]
+            for lo in range(0, len(train), size):
+                part = train[lo : lo + size]
                 _, grads = nll_grad(self.params, x[part], y[part])
                 t += 1
                 for k, g in enumerate(grads):

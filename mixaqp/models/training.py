@@ -52,6 +52,12 @@ class ModelSet:
     x_max: float
     ft_kind: str = "sample"
     version: int = 0
+    coded: DataFrame | None = None  # the frequency table with its vectors, made on first use
+
+    def features(self) -> DataFrame:
+        if self.coded is None:
+            self.coded = cut_lineage(encode(self.ft, self.template.keys, self.vectors))
+        return self.coded
 
     def model_bytes(self) -> int:
         """Networks and vectors; the frequency table is reported apart."""

@@ -75,7 +75,7 @@ def integrals(model: ModelSet, keys: np.ndarray, q: AqpQuery, points: int, rule:
 def answer_keys(model: ModelSet, queries: list[AqpQuery], points: int = POINTS, rule: str = "trapezoid", parallelism: int | None = None, ft: DataFrame | None = None, renorm: bool = True) -> DataFrame:
     """(keys..., qid, cnt, total, square) for each key of the frequency table."""
     keys = model.template.keys
-    coded = encode(model.ft if ft is None else ft, keys, model.vectors)
+    coded = model.features() if ft is None else encode(ft, keys, model.vectors)
     if parallelism:
         coded = coded.repartition(parallelism, *keys) if keys else coded.coalesce(1)
     slim = _slim(model)

@@ -38,7 +38,7 @@ def insert(model: ModelSet, batch: DataFrame, method: str = "ft") -> ModelSet:
     n = view.count()
     if not n:
         return model
-    new = replace(model, ft=cut_lineage(update_ft(model.ft, view, t.keys)), rows=model.rows + n, version=model.version + 1)
+    new = replace(model, ft=cut_lineage(update_ft(model.ft, view, t.keys)), rows=model.rows + n, version=model.version + 1, coded=None)
     ends = view.agg(F.min("x"), F.max("x")).first()
     if ends[0] is not None:
         new.x_min, new.x_max = min(model.x_min, ends[0]), max(model.x_max, ends[1])
@@ -63,7 +63,7 @@ def delete(model: ModelSet, batch: DataFrame) -> ModelSet:
     """Deletes lower the frequency table; the networks have no way to unlearn."""
     view = model.template.project(batch)
     ft = cut_lineage(update_ft(model.ft, view, model.template.keys, sign=-1))
-    return replace(model, ft=ft, version=model.version + 1)
+    return replace(model, ft=ft, version=model.version + 1, coded=None)
 
 
 def unlearn(model: ModelSet, batch: DataFrame) -> ModelSet:
