@@ -7,15 +7,16 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def norm_cdf_udf(x: pd.Series, mu: pd.Series, sigma: pd.Series) -> pd.Series:
     z = (x - mu) / (sigma * math.sqrt(2))
     return 0.5 * (1 + pd.Series([math.erf(v) if v == v else float("nan") for v in z]))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def mixture_cdf_udf(x: pd.Series, w: pd.Series, mu: pd.Series, sigma: pd.Series) -> pd.Series:
     def one(v, a, m, s):
         return float(sum(p * 0.5 * (1 + math.erf((v - c) / (d * math.sqrt(2)))) for p, c, d in zip(a, m, s)))
@@ -23,7 +24,7 @@ def mixture_cdf_udf(x: pd.Series, w: pd.Series, mu: pd.Series, sigma: pd.Series)
     return pd.Series([one(*t) for t in zip(x, w, mu, sigma)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def weighted_mean_udf(v: pd.Series, w: pd.Series) -> float:
     total = float(w.sum())
     return float((v * w).sum() / total) if total else float("nan")

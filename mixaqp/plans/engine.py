@@ -56,9 +56,11 @@ def integrals(model: ModelSet, keys: np.ndarray, q: AqpQuery, points: int, rule:
     lo, hi, lowest, highest = bounds(model, q)
     if hi < lo:
         return (np.zeros(len(keys)),) * 3
+    if highest <= lowest:  # a constant x: all its mass is at one point
+        lo = hi = lowest
     w, mu, sigma = model.density.mixture(keys)
     whole = np.maximum(mixture_mass(lowest, highest, w, mu, sigma), 1e-12) if renorm else np.ones(len(keys))
-    p, weight = nodes(lo, hi, points, rule)
+    p, weight = nodes(lo, hi, points, rule) if hi > lo else (np.array([lo]), np.ones(1))
     d = mixture_pdf(p, w, mu, sigma) * weight[None, :]
     x = from_axis(model.template, p)
     if q.of == "x" or model.template.x == model.template.y:
@@ -67,7 +69,7 @@ def integrals(model: ModelSet, keys: np.ndarray, q: AqpQuery, points: int, rule:
         mean, var = model.regression.curve(keys, x)
     mass = d.sum(1)
     # the points' mass follows the exact mass, for components narrower than a step
-    fine = mixture_mass(lo, hi, w, mu, sigma)
+    fine = whole if renorm and lo <= lowest and hi >= highest else mixture_mass(lo, hi, w, mu, sigma)
     adjust = np.where(mass > 1e-300, fine / np.maximum(mass, 1e-300), 0.0) / whole
     return mass * adjust, (d * mean).sum(1) * adjust, (d * (var + mean * mean)).sum(1) * adjust
 
