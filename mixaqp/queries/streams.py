@@ -89,3 +89,16 @@ def stream_finetune(spark, sf_dir):
     q = rows.writeStream.foreachBatch(tuner).option("checkpointLocation", f"{shared_folder(spark)}/tune-{uuid.uuid4().hex}").trigger(availableNow=True).start()
     q.awaitTermination()
     return tuner.model.ft.withColumn("version", F.lit(tuner.model.version))
+
+
+@query("stream_stateful_drift", "SELECT event_type, CAST(count(*) AS BIGINT) AS n, round(avg(value), 6) AS mean FROM events GROUP BY event_type")
+def stream_stateful_drift(spark, sf_dir):
+    """Running moments per type in the state store; the last state equals the batch's."""
+    key, rocks = "spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, rocks)
+    try:
+        out = I.run_to_end(I.drift_flags(I.event_stream(spark, sf_dir).select("event_type", "value")), "update")
+    finally:
+        spark.conf.set(key, before) if before else spark.conf.unset(key)
+    return out.groupBy("event_type").agg(F.max("n").alias("n"), F.round(F.max_by("mean", "n"), 6).alias("mean"))

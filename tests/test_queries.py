@@ -66,8 +66,8 @@ def test_drift_state(spark):
     p = DriftState()
     p.state = Value()
     calm = [pd.DataFrame({"value": [1.0, 2.0, 3.0] * 30})]
-    assert not any(f["drift"].any() for f in p.handleInputRows(("a",), calm, None))
-    assert any(f["drift"].any() for f in p.handleInputRows(("a",), [pd.DataFrame({"value": [9.0] * 30})], None))
+    assert not any([f["drift"].any() for f in p.handleInputRows(("a",), calm, None)])
+    assert any([f["drift"].any() for f in p.handleInputRows(("a",), [pd.DataFrame({"value": [9.0] * 30})], None)])
     assert p.state.v[0] == 120
 
 
