@@ -111,9 +111,10 @@ def calibrated(docs: DataFrame, topic: Column | None = None, targets=None, round
 
 
 def mix(docs: DataFrame, **how) -> DataFrame:
-    """The drawn rows of ``docs``, all columns."""
-    names = docs.columns
-    return calibrated(docs, **how).where(drawn(F.col("doc_id"), F.col("mix_probability"))).select(*names)
+    """The drawn rows of ``docs``, all columns, which go along as one struct so that no
+    name can clash."""
+    held = docs.select("doc_id", "text", "lang", "source", F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("mix_row"))
+    return calibrated(held, **how).where(drawn(F.col("doc_id"), F.col("mix_probability"))).select("mix_row.*")
 
 
 def op4_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
