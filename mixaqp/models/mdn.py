@@ -123,7 +123,7 @@ class MixtureNetwork:
         t, size = 0, int(np.clip(len(train) // 40, 32, self.cfg.batch))
         epochs = max(epochs, min(10 * epochs, -(-self.cfg.least_steps * size // max(1, len(train)))))
         for epoch in range(epochs):
-            lr = rate * (1.0 if epoch < epochs * 2 // 3 else 0.2)
+            lr = rate * (0.01 + 0.99 * 0.5 * (1 + math.cos(math.pi * epoch / epochs)))
             rng.shuffle(train)
             for lo in range(0, len(train), size):
                 part = train[lo : lo + size]

@@ -18,6 +18,7 @@ from ..operators.frequency import LEAST_SUPPORT, ft_exact, ft_from_sample
 from ..operators.sampling import SEED, reservoir_sample
 from ..plans.template import QueryTemplate, resolve
 from ..sources.lineage import cut_lineage
+from .axis import Axis, fit_axis, spread_values
 from .mdn import MixtureNetwork, NetConfig
 from .skipgram import SIZE, fit_skipgram, fit_word2vec, with_attr
 
@@ -50,6 +51,7 @@ class ModelSet:
     regression: MixtureNetwork
     x_min: float
     x_max: float
+    axis: Axis
     ft_kind: str = "sample"
     version: int = 0
     coded: DataFrame | None = None  # the frequency table with its vectors, made on first use
@@ -60,23 +62,14 @@ class ModelSet:
         return self.coded
 
     def model_bytes(self) -> int:
-        """Networks and vectors; the frequency table is reported apart."""
+        """Networks, axis and vectors; the frequency table is reported apart."""
         n = self.vectors.agg(F.sum(F.size("vec"))).first()[0] if self.template.keys else 0
-        return self.density.bytes() + self.regression.bytes() + 4 * int(n or 0)
+        return self.density.bytes() + self.regression.bytes() + self.axis.bytes() + 4 * int(n or 0)
 
     def ft_bytes(self) -> int:
         return self.ft.count() * 8 * (len(self.template.keys) + 1)
 
 
-def to_axis(template: QueryTemplate, x):
-    """x on the axis where the density is learnt."""
-    return np.log1p(np.maximum(x, 0)) if template.log_x else x
-
-
-def from_axis(template: QueryTemplate, t):
-    return np.expm1(t) if template.log_x else t
-
-
 def fit_vectors(sample: DataFrame, template: QueryTemplate, cfg: TrainConfig) -> DataFrame:
     """The dictionary of the key columns. Skip-gram pairs them with each other and with
     the bins of x and y; only the template's attributes take part."""
@@ -98,18 +91,18 @@ def training_rows(sample: DataFrame, template: QueryTemplate, vectors: DataFrame
     return encode(sample.where("x IS NOT NULL"), template.keys, vectors).select("features", "x", "y", "sample_key")
 
 
-def matrices(frame: pd.DataFrame, template: QueryTemplate, role: str) -> tuple[np.ndarray, np.ndarray]:
+def matrices(frame: pd.DataFrame, template: QueryTemplate, axis: Axis, role: str) -> tuple[np.ndarray, np.ndarray]:
     """Inputs and labels of a role, in the order of the sample key."""
     frame = frame.sort_values("sample_key")
     keys, x = np.stack(frame["features"].to_numpy()).astype(float), frame["x"].to_numpy(float)
-    return (keys, to_axis(template, x)) if role == "density" else (np.c_[keys, x], frame["y"].to_numpy(float))
+    return (keys, axis.forward(spread_values(frame, template.spread))) if role == "density" else (np.c_[keys, x], frame["y"].to_numpy(float))
 
 
-def fit_networks(rows: DataFrame, template: QueryTemplate, configs: dict[str, NetConfig]) -> pd.DataFrame:
+def fit_networks(rows: DataFrame, template: QueryTemplate, axis: Axis, configs: dict[str, NetConfig]) -> pd.DataFrame:
     """(config, role, meta, data, loss) of every configuration and role, each in a task."""
     def fit(frame: pd.DataFrame) -> pd.DataFrame:
         name, role = frame["config"].iloc[0], frame["role"].iloc[0]
-        x, y = matrices(frame, template, role)
+        x, y = matrices(frame, template, axis, role)
         net = MixtureNetwork.fit(x, y, configs[name])
         ok = np.isfinite(y)
         meta, data = net.to_row()
@@ -132,33 +125,35 @@ def fit_models(df: DataFrame, template: QueryTemplate, cfg: TrainConfig = TrainC
         ft_kind = "exact" if sampled < groups * LEAST_SUPPORT else "sample"
     ft = cut_lineage(ft_exact(view, template.keys) if ft_kind == "exact" else ft_from_sample(sample, template.keys, rows, sampled))
     vectors = cut_lineage(fit_vectors(sample, template, cfg))
-    got = fit_networks(training_rows(sample, template, vectors), template, {"only": cfg.net}) if sampled else None
+    axis = fit_axis(sample, template.axis, template.spread, sampled)
+    got = fit_networks(training_rows(sample, template, vectors), template, axis, {"only": cfg.net}) if sampled else None
     ends = sample.agg(F.min("x"), F.max("x")).first()
     nets = {r["role"]: MixtureNetwork.from_row(r["meta"], r["data"]) for _, r in got.iterrows()} if got is not None and len(got) else {}
     blank = MixtureNetwork.fit(np.zeros((0, 1)), np.zeros(0), cfg.net)
-    return ModelSet(name or template.name, template, cfg, rows, sampled, ft, vectors, nets.get("density", blank), nets.get("regression", blank), ends[0] if ends[0] is not None else 0.0, ends[1] if ends[1] is not None else 0.0, ft_kind)
+    return ModelSet(name or template.name, template, cfg, rows, sampled, ft, vectors, nets.get("density", blank), nets.get("regression", blank), ends[0] if ends[0] is not None else 0.0, ends[1] if ends[1] is not None else 0.0, axis, ft_kind)
 
 
 def grid_search(df: DataFrame, template: QueryTemplate, components: list[int], sizes: list[int], cfg: TrainConfig = TrainConfig()) -> pd.DataFrame:
     """(size, components, role, loss, weights) over the grid, every fit a task of its own."""
     view = resolve(template, df).project(df, "row_key")
     sample = cut_lineage(reservoir_sample(view, cfg.sample, cfg.seed))
+    axis = fit_axis(sample, template.axis, template.spread, cfg.sample)
     out = []
     for size in sizes:
         vectors = fit_vectors(sample, template, replace(cfg, size=size))
         nets = {str(m): replace(cfg.net, components=m) for m in components}
-        got = fit_networks(cut_lineage(training_rows(sample, template, vectors)), template, nets)
+        got = fit_networks(cut_lineage(training_rows(sample, template, vectors)), template, axis, nets)
         weights = [MixtureNetwork.from_row(m, d).weights for m, d in zip(got["meta"], got["data"])]
         out.append(pd.DataFrame({"size": size, "components": got["config"].astype(int), "role": got["role"], "loss": got["loss"], "weights": weights}))
     return pd.concat(out, ignore_index=True)
 
 
-def fit_distributed(rows: DataFrame, template: QueryTemplate, role: str, cfg: NetConfig, rounds: int = 5, parts: int = 4) -> MixtureNetwork:
+def fit_distributed(rows: DataFrame, template: QueryTemplate, axis: Axis, role: str, cfg: NetConfig, rounds: int = 5, parts: int = 4) -> MixtureNetwork:
     """Mode B: every round each partition descends for one epoch from the same weights
     and the weights are averaged by rows. What returns is a few small records a round."""
     dealt = cut_lineage(rows.repartition(parts, F.xxhash64("sample_key")))
     first = dealt.orderBy("sample_key").limit(5000).toPandas()  # scales and first biases, bounded
-    x, y = matrices(first, template, role)
+    x, y = matrices(first, template, axis, role)
     net = MixtureNetwork.fit(x, y, replace(cfg, epochs=1))
     for r in range(rounds):
         sent = net
@@ -166,7 +161,7 @@ def fit_distributed(rows: DataFrame, template: QueryTemplate, role: str, cfg: Ne
         def descend(batches):
             frames = [f for f in batches if len(f)]
             if frames:
-                x, y = matrices(pd.concat(frames), template, role)
+                x, y = matrices(pd.concat(frames), template, axis, role)
                 ok = np.isfinite(y)
                 xs, ys = (x[ok] - sent.x_mean) / sent.x_scale, (y[ok] - sent.y_mean) / sent.y_scale
                 local = MixtureNetwork([p.copy() for p in sent.params], sent.x_mean, sent.x_scale, sent.y_mean, sent.y_scale, replace(cfg, seed=cfg.seed + r))

@@ -8,6 +8,7 @@ from dataclasses import asdict
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..models.axis import Axis
 from ..models.mdn import MixtureNetwork, NetConfig
 from ..models.training import ModelSet, TrainConfig
 from .engine import AqpQuery
@@ -84,7 +85,7 @@ class ModelStore:
         for role, net in (("density", m.density), ("regression", m.regression)):
             meta, data = net.to_row()
             rows.append((m.name, m.template.name, role, m.version, meta, bytearray(data), net.bytes()))
-        about = {"template": asdict(m.template), "train": asdict(m.cfg), "rows": m.rows, "sampled": m.sampled, "x": [m.x_min, m.x_max], "ft": m.ft_kind}
+        about = {"template": asdict(m.template), "train": asdict(m.cfg), "rows": m.rows, "sampled": m.sampled, "x": [m.x_min, m.x_max], "ft": m.ft_kind, "axis": m.axis.to_json()}
         rows.append((m.name, m.template.name, "about", m.version, json.dumps(about), bytearray(), 0))
         self.spark.createDataFrame(rows, MODEL_ROWS).coalesce(1).write.parquet(f"{base}/models")
         m.ft.write.parquet(f"{base}/ft")
@@ -106,4 +107,4 @@ class ModelStore:
         template = QueryTemplate(**{**tpl, "group": tuple(tpl["group"]), "equals": tuple(tpl["equals"])})
         train = TrainConfig(**{**about["train"], "net": NetConfig(**about["train"]["net"])})
         nets = {r: MixtureNetwork.from_row(got[r]["config"], bytes(got[r]["data"])) for r in ("density", "regression")}
-        return ModelSet(name, template, train, about["rows"], about["sampled"], self.spark.read.parquet(f"{base}/ft"), self.spark.read.parquet(f"{base}/vectors"), nets["density"], nets["regression"], *about["x"], about["ft"], latest)
+        return ModelSet(name, template, train, about["rows"], about["sampled"], self.spark.read.parquet(f"{base}/ft"), self.spark.read.parquet(f"{base}/vectors"), nets["density"], nets["regression"], *about["x"], Axis(**about["axis"]), about["ft"], latest)

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..models.quadrature import POINTS, combine, mixture_mass, mixture_pdf, nodes
-from ..models.training import ModelSet, from_axis, to_axis
+from ..models.training import ModelSet
 from ..operators.encoders import encode
 
 CHUNK = 512  # keys whose curves are in memory at once
@@ -47,7 +47,7 @@ def bounds(model: ModelSet, q: AqpQuery) -> tuple[float, float, float, float]:
     lo = lowest if q.lo is None else q.lo + (half if q.lo_open else -half)
     hi = highest if q.hi is None else q.hi + (-half if q.hi_open else half)
     lo, hi = max(lo, lowest), min(hi, highest)
-    return tuple(float(to_axis(t, np.float64(v))) for v in (lo, hi, lowest, highest))
+    return tuple(float(model.axis.forward(np.float64(v))) for v in (lo, hi, lowest, highest))
 
 
 def integrals(model: ModelSet, keys: np.ndarray, q: AqpQuery, points: int, rule: str, renorm: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -62,7 +62,7 @@ def integrals(model: ModelSet, keys: np.ndarray, q: AqpQuery, points: int, rule:
     whole = np.maximum(mixture_mass(lowest, highest, w, mu, sigma), 1e-12) if renorm else np.ones(len(keys))
     p, weight = nodes(lo, hi, points, rule) if hi > lo else (np.array([lo]), np.ones(1))
     d = mixture_pdf(p, w, mu, sigma) * weight[None, :]
-    x = from_axis(model.template, p)
+    x = model.axis.inverse(p)
     if q.of == "x" or model.template.x == model.template.y:
         mean, var = np.broadcast_to(x, d.shape), np.zeros_like(d)
     else:
@@ -105,16 +105,18 @@ class _Slim:
 
 def _slim(model: ModelSet) -> _Slim:
     s = _Slim()
-    for k in ("template", "density", "regression", "x_min", "x_max"):
+    for k in ("template", "axis", "density", "regression", "x_min", "x_max"):
         setattr(s, k, getattr(model, k))
     return s
 
 
-def finish(per_key: DataFrame, queries: list[AqpQuery], group: tuple[str, ...]) -> DataFrame:
-    """(group..., qid, estimate): sums over keys, then the aggregate. An empty range has
+def finish(per_key: DataFrame, queries: list[AqpQuery], group: tuple[str, ...], keys: tuple[str, ...] | None = None) -> DataFrame:
+    """(group..., qid, estimate): sums over keys, which need no shuffle where the groups
+    are the keys, then the aggregate. An empty range has
     COUNT and SUM 0 and no average."""
+    whole = keys is not None and set(group) == set(keys) and len(keys) > 0
     af = F.create_map(*[c for q in queries for c in (F.lit(q.qid), F.lit(q.af))])
-    sums = per_key.groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in ("cnt", "total", "square")])
+    sums = per_key if whole else per_key.groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in ("cnt", "total", "square")])
     some = F.col("cnt") > 1e-9
     mean = F.when(some, F.col("total") / F.col("cnt"))
     var = F.when(some, F.greatest(F.lit(0.0), F.col("square") / F.col("cnt") - mean * mean))
@@ -132,4 +134,4 @@ def answer(model: ModelSet, queries: list[AqpQuery] | AqpQuery, **how) -> DataFr
     unknown = {c for q in queries for c in q.equals} | set(next(iter(groups)))
     if not unknown <= set(model.template.keys):
         raise ValueError(f"not a key of {model.name}: {sorted(unknown - set(model.template.keys))}")
-    return finish(answer_keys(model, queries, **how), queries, next(iter(groups)))
+    return finish(answer_keys(model, queries, **how), queries, next(iter(groups)), model.template.keys)

@@ -92,7 +92,7 @@ class Engine:
         for k, (af, column, alias) in enumerate(s.aggregates):
             of = "x" if column == model.template.x else "y"
             queries.append(AqpQuery(model.name, af, s.lo, s.hi, s.equals, s.group, of, s.lo_open, s.hi_open, qid=k))
-        got = finish(answer_keys(model, queries), queries, s.group)
+        got = finish(answer_keys(model, queries), queries, s.group, model.template.keys)
         aliases = [F.max(F.when(F.col("qid") == k, F.col("estimate"))).alias(a) for k, (_, _, a) in enumerate(s.aggregates)]
         out = got.groupBy(*s.group).agg(*aliases).withColumn("source", F.lit("model"))
         if s.tail:

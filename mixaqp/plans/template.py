@@ -22,9 +22,14 @@ class QueryTemplate:
     group: tuple[str, ...] = ()
     equals: tuple[str, ...] = ()
     x_kind: str = "continuous"  # or discrete: bounds widen by half a step
-    log_x: bool = False  # skewed x: the density is learnt for log1p(x)
+    axis: str = "rank"  # where the density is learnt: linear, log or rank
     step: float = 1.0
 
+    @property
+    def spread(self) -> float:
+        """The step over which a discrete x spreads; 0 for a continuous one."""
+        return self.step if self.x_kind == "discrete" else 0.0
+
     @property
     def keys(self) -> tuple[str, ...]:
         return self.group + self.equals
@@ -59,13 +64,13 @@ TEMPLATES = {
         QueryTemplate("T05", "orders", "order_day", "o_totalprice", ("o_orderpriority",), ("o_orderstatus",), x_kind="discrete"),
         QueryTemplate("T06", "events", "event_hour", "value", ("event_type",)),
         QueryTemplate("T07", "events", "event_hour", "value", ("user_id",), ("event_type",)),
-        QueryTemplate("T08", "documents", "n_chars", "n_words", ("lang",), ("source",), x_kind="discrete", log_x=True),
+        QueryTemplate("T08", "documents", "n_chars", "n_words", ("lang",), ("source",), x_kind="discrete"),
         QueryTemplate("T09", "order_star", "c_acctbal", "o_totalprice", ("r_name",), ("c_mktsegment",)),
         QueryTemplate("T10", "part", "p_size", "p_retailprice", ("p_brand",), ("p_type",), x_kind="discrete"),
         QueryTemplate("T11", "conversations", "turn", "text_len", ("role",), x_kind="discrete"),
         QueryTemplate("T12", "embeddings", "vec_first", "vec_norm", ("label",)),
         QueryTemplate("T13", "pages", "html_len", "n_links", ("host_suffix",), x_kind="discrete"),
-        QueryTemplate("T14", "doc_labels", "n_chars", "n_words", ("quality",), ("toxic",), x_kind="discrete", log_x=True),
+        QueryTemplate("T14", "doc_labels", "n_chars", "n_words", ("quality",), ("toxic",), x_kind="discrete"),
         QueryTemplate("T15", "suppliers", "s_acctbal", "s_acctbal", ("n_name",)),
         QueryTemplate("T16", "benchmark", "text_len", "n_words", x_kind="discrete"),
         QueryTemplate("T17", "lineitem", "ship_day", "l_extendedprice", ("l_returnflag", "l_linestatus", "l_quantity"), x_kind="discrete"),

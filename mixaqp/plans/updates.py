@@ -43,12 +43,13 @@ def insert(model: ModelSet, batch: DataFrame, method: str = "ft") -> ModelSet:
     if ends[0] is not None:
         new.x_min, new.x_max = min(model.x_min, ends[0]), max(model.x_max, ends[1])
     if method != "ft":
+        axis = model.axis
         nets = {"density": model.density, "regression": model.regression}
         rate = rate_of(method, n, model.sampled)
 
         def tune(frame: pd.DataFrame) -> pd.DataFrame:
             role = frame["role"].iloc[0]
-            net = nets[role].tuned(*matrices(frame, t, role), rate=rate)
+            net = nets[role].tuned(*matrices(frame, t, axis, role), rate=rate)
             meta, data = net.to_row()
             return pd.DataFrame({"role": [role], "meta": [meta], "data": [data]})
 
@@ -72,13 +73,13 @@ def unlearn(model: ModelSet, batch: DataFrame) -> ModelSet:
 
 def holdout_loss(model: ModelSet, batch: DataFrame) -> dict[str, float]:
     """Mean negative log-likelihood of new rows under each network, and what drift raises."""
-    t = model.template
+    t, axis = model.template, model.axis
     view = t.project(batch, "row_key").withColumn("sample_key", sample_key(model.cfg.seed))
     nets = {"density": model.density, "regression": model.regression}
 
     def measure(frame: pd.DataFrame) -> pd.DataFrame:
         role = frame["role"].iloc[0]
-        x, y = matrices(frame, t, role)
+        x, y = matrices(frame, t, axis, role)
         ok = np.isfinite(y)
         return pd.DataFrame({"role": [role], "loss": [nets[role].loss(x[ok], y[ok]) * int(ok.sum())], "n": [int(ok.sum())]})
 

@@ -15,7 +15,7 @@ from ..functions.columns import cosine
 from ..measures import errors as M
 from ..models import skipgram
 from ..models.mdn import NetConfig
-from ..models.training import ROLES, TrainConfig, fit_distributed, fit_models, fit_vectors, grid_search, training_rows
+from ..models.training import ROLES, TrainConfig, fit_distributed, fit_models, fit_vectors, grid_search, matrices, training_rows
 from ..operators import encoders as E
 from ..operators import sampling as S
 from ..plans import updates as U
@@ -135,25 +135,28 @@ def mdn_distributed(spark, sf_dir):
     t = TEMPLATES["T04"]
     s = cut_lineage(S.reservoir_sample(frame(spark, sf_dir, "T04"), 20_000))
     rows = training_rows(s, t, cut_lineage(fit_vectors(s, t, CFG)))
+    single = model(spark, sf_dir, "T04")
+    few = rows.orderBy("sample_key").limit(5000).toPandas()  # bounded, for the losses
     out = []
     for role in ROLES:
-        net = fit_distributed(rows, t, role, NetConfig(epochs=10), rounds=3)
-        out.append((role, net.weights, float(model(spark, sf_dir, "T04").__getattribute__(role).weights)))
-    return spark.createDataFrame(out, "role string, weights bigint, single_task_weights double")
+        net = fit_distributed(rows, t, single.axis, role, NetConfig(epochs=15), rounds=3)
+        x, y = matrices(few, t, single.axis, role)
+        out.append((role, float(net.loss(x, y)), float(getattr(single, role).loss(x, y))))
+    return spark.createDataFrame(out, "role string, distributed_loss double, single_task_loss double")
 
 
 @query("mdn_skewed_x")
 def mdn_skewed_x(spark, sf_dir):
-    """A skewed range attribute, raw and on a log axis."""
+    """A skewed range attribute on each axis."""
     out = None
-    for log in (False, True):
-        t = QueryTemplate("W7", "events", "value", "event_hour", ("event_type",), log_x=log)
+    for axis in ("linear", "log", "rank"):
+        t = QueryTemplate("W7", "events", "value", "event_hour", ("event_type",), axis=axis)
         df = view(spark, sf_dir, "events")
-        key = (spark.sparkContext.applicationId, sf_dir, "W7", log)
+        key = (spark.sparkContext.applicationId, sf_dir, "W7", axis)
         if key not in _MADE:
             _MADE[key] = fit_models(df, t, CFG)
         q = AqpQuery("W7", "count", 10.0, 60.0)
-        e = M.relative_error(exact_answer(df, t, q), answer(_MADE[key], q), ["event_type"]).withColumn("log_axis", F.lit(log))
+        e = M.relative_error(exact_answer(df, t, q), answer(_MADE[key], q), ["event_type"]).withColumn("axis", F.lit(axis))
         out = e if out is None else out.unionByName(e)
     return out
 
