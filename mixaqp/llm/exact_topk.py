@@ -18,9 +18,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
-from .vectors import bucket, matrix, merge_tree, parts, usable
+from .vectors import bucket, matrix, merge_tree, parts, sized, usable
 
-K, SCALE, QUERY_BLOCK, SHARD, TILE = 10, 1024, 4096, 16_384, 4096
+K, SCALE, TILE = 10, 1024, 4096
+SHARDS, BLOCKS = (16_384, 262_144, 64), (4096, 65_536, 16)  # least and most rows of a part, and parts aimed at
 
 
 def whole(m: np.ndarray, scale: int) -> np.ndarray:
@@ -63,10 +64,11 @@ def select(score: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.n
     return row[place < k], col[place < k]
 
 
-def top_k(queries: DataFrame, candidates: DataFrame, k: int = K, scale: int = SCALE, shard: int = SHARD) -> DataFrame:
+def top_k(queries: DataFrame, candidates: DataFrame, k: int = K, scale: int = SCALE, shard: int | None = None) -> DataFrame:
     """query_id, rank, vec_id and score over frames of vec_id and embedding."""
     q, c = usable(queries), usable(candidates)
-    shards, blocks = parts(c.count(), shard), parts(q.count(), QUERY_BLOCK)
+    n, m = c.count(), q.count()
+    shards, blocks = parts(n, shard or sized(n, *SHARDS)), parts(m, sized(m, *BLOCKS))
     q = q.withColumn("block", bucket(blocks, "block")).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
     c = c.withColumn("shard", bucket(shards, "shard")).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
 

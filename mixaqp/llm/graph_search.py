@@ -1,6 +1,6 @@
 """Approximate nearest neighbours: one navigable small-world hierarchy per shard.
 
-A shard holds at most about ``SHARD`` vectors, dealt by a hash of the id. Its graph is
+A shard holds at most about 131,072 vectors, dealt by a hash of the id. Its graph is
 kept as flat arrays: for every layer a (nodes, degree) table of neighbour numbers, -1
 where empty. Building inserts batches of nodes: a batch searches the layers above
 for entry points, then each of its layers with a beam, picks diverse neighbours and
@@ -21,9 +21,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import cut_lineage, table
-from .vectors import bucket, matrix, merge_tree, parts, usable
+from .vectors import bucket, matrix, merge_tree, parts, sized, usable
 
-K, SHARD, QUERY_BLOCK = 10, 8192, 2048
+K, SHARDS, BLOCKS = 10, (8192, 131_072, 64), (2048, 32_768, 16)  # least and most rows of a part, and parts aimed at
 DEGREE, BUILD_BEAM, SEARCH_BEAM, EXPAND, BATCH = 16, 64, 160, 4, 512
 INDEX = "dims int, shard int, nodes int, vectors binary, layers binary, shape array<int>, top array<int>, ids binary, id_starts binary"
 
@@ -190,10 +190,17 @@ def search_graph(vectors: np.ndarray, layers: list[np.ndarray], entry: int, q: n
     return beam.search(q, at, layers[0], width)[0]
 
 
-def build_index(candidates: DataFrame, shard: int = SHARD, k: int = K) -> tuple[DataFrame, int]:
+def compact(m: np.ndarray) -> np.ndarray:
+    """Single precision where that loses nothing."""
+    small = m.astype(np.float32)
+    return small if (small == m).all() else m
+
+
+def build_index(candidates: DataFrame, shard: int | None = None) -> tuple[DataFrame, int]:
     """One row of arrays per shard, and the number of shards."""
     c = usable(candidates, zero=False)
-    shards = parts(c.count(), shard)
+    n = c.count()
+    shards = parts(n, shard or sized(n, *SHARDS))
 
     def build(t: pa.Table) -> pa.Table:
         dims, number = t.column("dims")[0].as_py(), t.column("shard")[0].as_py()
@@ -206,7 +213,7 @@ def build_index(candidates: DataFrame, shard: int = SHARD, k: int = K) -> tuple[
         return pa.table(
             {
                 "dims": pa.array([dims], pa.int32()), "shard": pa.array([number], pa.int32()), "nodes": pa.array([len(vectors)], pa.int32()),
-                "vectors": pa.array([vectors.tobytes()], pa.binary()), "layers": pa.array([b"".join(x.astype(np.int32).tobytes() for x in layers)], pa.binary()),
+                "vectors": pa.array([compact(vectors).tobytes()], pa.binary()), "layers": pa.array([b"".join(x.astype(np.int32).tobytes() for x in layers)], pa.binary()),
                 "shape": pa.array([[x.shape[1] for x in layers]], pa.list_(pa.int32())), "top": pa.array([[entry]], pa.list_(pa.int32())),
                 "ids": pa.array([pairs[:, 1].astype(np.int64).tobytes()], pa.binary()), "id_starts": pa.array([starts.astype(np.int64).tobytes()], pa.binary()),
             }
@@ -217,9 +224,12 @@ def build_index(candidates: DataFrame, shard: int = SHARD, k: int = K) -> tuple[
 
 
 def search_index(queries: DataFrame, index: DataFrame, shards: int, k: int = K, width: int = SEARCH_BEAM) -> DataFrame:
-    """query_id, rank, vec_id and score; every block of queries meets every shard."""
+    """query_id, rank, vec_id and score; every block of queries meets every shard. The
+    beam is ``width`` in a shard of up to ``SHARDS[0]`` nodes and grows with the root of
+    the nodes beyond."""
     q = usable(queries, zero=False)
-    blocks = parts(q.count(), QUERY_BLOCK)
+    m = q.count()
+    blocks = parts(m, sized(m, *BLOCKS))
     q = q.withColumn("block", bucket(blocks, "block")).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
     index = index.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
 
@@ -228,7 +238,8 @@ def search_index(queries: DataFrame, index: DataFrame, shards: int, k: int = K,
         if left.num_rows and right.num_rows:
             row = right.to_pylist()[0]
             dims, n = row["dims"], row["nodes"]
-            vectors = np.frombuffer(row["vectors"], dtype=np.float64).reshape(n, dims)
+            kind = np.float32 if len(row["vectors"]) == 4 * n * dims else np.float64
+            vectors = np.frombuffer(row["vectors"], dtype=kind).reshape(n, dims).astype(np.float64)
             flat, layers, at = np.frombuffer(row["layers"], dtype=np.int32).astype(np.int64), [], 0
             for w in row["shape"]:
                 layers.append(flat[at : at + n * w].reshape(n, w))
@@ -236,8 +247,9 @@ def search_index(queries: DataFrame, index: DataFrame, shards: int, k: int = K,
             ids, starts = np.frombuffer(row["ids"], dtype=np.int64), np.frombuffer(row["id_starts"], dtype=np.int64)
             qid = left.column("vec_id").to_numpy()
             qm = matrix(left.column("embedding"), dims)
+            beam = max(k + 1, round(width * max(1.0, n / SHARDS[0]) ** 0.5))
             for lo in range(0, len(qm), 256):
-                found = search_graph(vectors, layers, row["top"][0], qm[lo : lo + 256], max(width, k + 1))
+                found = search_graph(vectors, layers, row["top"][0], qm[lo : lo + 256], beam)
                 for i, nodes in enumerate(found):
                     nodes = nodes[nodes >= 0]
                     d = np.sqrt(((vectors[nodes] - qm[lo + i]) ** 2).sum(axis=1))

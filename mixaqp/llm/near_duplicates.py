@@ -44,7 +44,7 @@ WORDS, THRESHOLD, TOLERANCE = 5, 0.8, 1e-6
 BANDS, ROWS = 40, 5
 STEP = 20  # values compared between two looks at the posterior
 BLOCK = 2048
-CACHE_WORDS = 500_000
+CACHE_WORDS = 250_000
 FEW_EDGES = 250_000  # edges whose components one task may find
 MULTIPLY, SHIFT = np.uint64(0xFF51AFD7ED558CCD), np.uint64(32)
 SIGNED = "doc_id long, set_id binary, signature binary"

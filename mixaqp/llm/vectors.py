@@ -13,7 +13,7 @@ FAN_IN = 32
 
 
 def usable(df: DataFrame, zero: bool = True) -> DataFrame:
-    """vec_id, embedding (doubles) and dims of rows that take part: non-null id and
+    """vec_id, embedding and dims of rows that take part: non-null id and
     vector, at least one component, all components present and finite; without
     ``zero`` the zero vector stays out too."""
     v = F.col("embedding")
@@ -21,7 +21,7 @@ def usable(df: DataFrame, zero: bool = True) -> DataFrame:
     if not zero:
         fine = fine & F.exists(v, lambda x: x != 0)
     return (
-        df.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"))
+        df.select(F.col("vec_id").cast("long").alias("vec_id"), F.concat("embedding").alias("embedding"))
         .where(F.col("vec_id").isNotNull() & v.isNotNull() & (F.size("embedding") > 0) & F.coalesce(fine, F.lit(False)))
         .withColumn("dims", F.size("embedding"))
     )
@@ -31,6 +31,12 @@ def parts(n: int, each: int) -> int:
     return max(1, math.ceil(n / each))
 
 
+def sized(n: int, least: int, most: int, share: int) -> int:
+    """Rows of a part: 1 / share of all within bounds. Larger parts mean fewer copies of the
+    other side; the upper bound is what a task holds."""
+    return min(most, max(least, n // share))
+
+
 def bucket(n: int, seed: str) -> Column:
     return F.pmod(F.xxhash64(F.lit(seed), "vec_id"), F.lit(n)).cast("int")
 
