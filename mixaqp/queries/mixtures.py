@@ -71,8 +71,8 @@ def _node_rows(rule: str):
 
 
 _H = (HI - LO) / (POINTS - 1)
-_TRAP = f"(SELECT {LO} + i * {_H} AS x, CASE WHEN i IN (0, {POINTS - 1}) THEN {_H} / 2 ELSE {_H} END AS wt FROM range(0, {POINTS}) r(i))"
-_SIMP = f"(SELECT {LO} + i * {_H} AS x, {_H} / 3 * CASE WHEN i IN (0, {POINTS - 1}) THEN 1 WHEN i % 2 = 1 THEN 4 ELSE 2 END AS wt FROM range(0, {POINTS}) r(i))"
+_TRAP = f"(SELECT CAST({LO} + i * {_H} AS DOUBLE) AS x, CASE WHEN i IN (0, {POINTS - 1}) THEN {_H} / 2 ELSE {_H} END AS wt FROM range(0, {POINTS}) r(i))"
+_SIMP = f"(SELECT CAST({LO} + i * {_H} AS DOUBLE) AS x, {_H} / 3 * CASE WHEN i IN (0, {POINTS - 1}) THEN 1 WHEN i % 2 = 1 THEN 4 ELSE 2 END AS wt FROM range(0, {POINTS}) r(i))"
 
 
 def _grid(key: str, rule: str, sql: str) -> None:

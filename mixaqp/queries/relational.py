@@ -126,7 +126,7 @@ def op_interval_join(spark, sf_dir):
     return R.interval_join(df, df, "user_id", "x", 1.0, "row_key").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("op_cross_grid", "SELECT l_returnflag, round(x, 6) AS x FROM (SELECT DISTINCT l_returnflag FROM lineitem) g, (SELECT 500 + i * 50.0 AS x FROM range(0, 9) r(i)) p")
+@query("op_cross_grid", "SELECT l_returnflag, round(x, 6) AS x FROM (SELECT DISTINCT l_returnflag FROM lineitem) g, (SELECT CAST(500 + i * 50.0 AS DOUBLE) AS x FROM range(0, 9) r(i)) p")
 def op_cross_grid(spark, sf_dir):
     """Groups times representative points."""
     g = table(spark, sf_dir, "lineitem").select("l_returnflag").distinct()
