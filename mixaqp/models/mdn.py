@@ -174,15 +174,16 @@ class MixtureNetwork:
         [key, point], and the key's share of the first layer is computed once."""
         keys = (np.asarray(key, float) - self.x_mean[:-1]) / self.x_scale[:-1]
         p = (np.asarray(points, float) - self.x_mean[-1]) / self.x_scale[-1]
-        first = keys @ self.params[0][:-1] + self.params[1]
-        a1 = np.tanh(first[:, None, :] + p[None, :, None] * self.params[0][-1])
-        a2 = np.tanh(a1.reshape(-1, a1.shape[2]) @ self.params[2] + self.params[3])
-        log_w, mu, sigma = head_of(self.params, a2)
+        single = [q.astype(np.float32) for q in self.params]  # the precision that weights are stored in
+        first = (keys @ self.params[0][:-1] + self.params[1]).astype(np.float32)
+        a1 = np.tanh(first[:, None, :] + p.astype(np.float32)[None, :, None] * single[0][-1])
+        a2 = np.tanh(a1.reshape(-1, a1.shape[2]) @ single[2] + single[3])
+        log_w, mu, sigma = head_of(single, a2)
         w = np.exp(log_w)
         mean = (w * mu).sum(1)
         var = (w * (sigma * sigma + (mu - mean[:, None]) ** 2)).sum(1)
         shape = (len(keys), len(p))
-        return mean.reshape(shape) * self.y_scale + self.y_mean, var.reshape(shape) * self.y_scale**2
+        return mean.astype(float).reshape(shape) * self.y_scale + self.y_mean, var.astype(float).reshape(shape) * self.y_scale**2
 
     def loss(self, x: np.ndarray, y: np.ndarray) -> float:
         xs = (as_matrix(x) - self.x_mean) / self.x_scale

@@ -5,6 +5,8 @@ import math
 
 import numpy as np
 
+from ..functions.columns import ERF_A, ERF_P
+
 POINTS = 129
 RULES = ("trapezoid", "simpson", "gauss_legendre")
 
@@ -30,7 +32,12 @@ def nodes(lo: float, hi: float, points: int = POINTS, rule: str = "trapezoid") -
 
 
 def erf(z: np.ndarray) -> np.ndarray:
-    return np.vectorize(math.erf)(z)
+    """The rational approximation that the Column form uses, error below 1.5e-7."""
+    t = 1.0 / (1.0 + ERF_P * np.abs(z))
+    poly = np.zeros_like(t)
+    for a in reversed(ERF_A):
+        poly = (poly + a) * t
+    return np.sign(z) * (1.0 - poly * np.exp(-z * z))
 
 
 def mixture_mass(lo: float, hi: float, w: np.ndarray, mu: np.ndarray, sigma: np.ndarray) -> np.ndarray:
@@ -42,9 +49,16 @@ def mixture_mass(lo: float, hi: float, w: np.ndarray, mu: np.ndarray, sigma: np.
 
 
 def mixture_pdf(points: np.ndarray, w: np.ndarray, mu: np.ndarray, sigma: np.ndarray) -> np.ndarray:
-    """Density of each row's mixture at each point."""
-    z = (points[None, :, None] - mu[:, None, :]) / sigma[:, None, :]
-    return (w[:, None, :] / sigma[:, None, :] * np.exp(-0.5 * z * z)).sum(axis=2) / math.sqrt(2 * math.pi)
+    """Density of each row's mixture at each point; single precision inside, component by
+    component, so that memory stays at rows times points."""
+    out = np.zeros((len(w), len(points)), dtype=np.float32)
+    p = points.astype(np.float32)[None, :]
+    scale = (w / sigma / math.sqrt(2 * math.pi)).astype(np.float32)
+    inverse, centre = (1 / sigma).astype(np.float32), mu.astype(np.float32)
+    for k in range(w.shape[1]):
+        z = (p - centre[:, k : k + 1]) * inverse[:, k : k + 1]
+        out += scale[:, k : k + 1] * np.exp(np.float32(-0.5) * z * z)
+    return out.astype(np.float64)
 
 
 def combine(n: np.ndarray, mass: np.ndarray, first: np.ndarray, second: np.ndarray) -> dict[str, np.ndarray]:

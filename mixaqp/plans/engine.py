@@ -50,28 +50,50 @@ def bounds(model: ModelSet, q: AqpQuery) -> tuple[float, float, float, float]:
     return tuple(float(model.axis.forward(np.float64(v))) for v in (lo, hi, lowest, highest))
 
 
-def integrals(model: ModelSet, keys: np.ndarray, q: AqpQuery, points: int, rule: str, renorm: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+class Keys:
+    """What all queries share on a batch of keys: mixtures, their mass on the domain and,
+    for several queries, the regression on a grid over the whole domain."""
+
+    def __init__(self, model, keys: np.ndarray, renorm: bool, shared: bool):
+        self.model, self.keys, self.shared = model, keys, shared
+        self.w, self.mu, self.sigma = model.density.mixture(keys)
+        _, _, lowest, highest = bounds(model, AqpQuery(model.template.name, "count"))
+        self.whole = np.maximum(mixture_mass(lowest, highest, self.w, self.mu, self.sigma), 1e-12) if renorm else np.ones(len(keys))
+        self.renorm, self.grid, self.curves = renorm, np.linspace(lowest, highest, POINTS), None
+
+    def regression(self, p: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Mean and variance of y at points p of the axis; linear between grid points if shared."""
+        if not self.shared or self.grid[-1] <= self.grid[0]:
+            return self.model.regression.curve(self.keys, x)
+        if self.curves is None:
+            self.curves = self.model.regression.curve(self.keys, self.model.axis.inverse(self.grid))
+        at = np.clip((p - self.grid[0]) / (self.grid[-1] - self.grid[0]) * (len(self.grid) - 1), 0, len(self.grid) - 1)
+        left = np.minimum(at.astype(int), len(self.grid) - 2)
+        f = at - left
+        return tuple(c[:, left] * (1 - f) + c[:, left + 1] * f for c in self.curves)
+
+
+def integrals(k: Keys, q: AqpQuery, points: int, rule: str, on: np.ndarray | slice = slice(None)) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Integrals of D, D*R and D*(V + R^2) over the range for every key. D is divided by
     its mass on the domain, so that an open range has mass 1."""
+    model = k.model
     lo, hi, lowest, highest = bounds(model, q)
     if hi < lo:
-        return (np.zeros(len(keys)),) * 3
+        return (np.zeros(len(k.keys))[on],) * 3
     if highest <= lowest:  # a constant x: all its mass is at one point
         lo = hi = lowest
-    w, mu, sigma = model.density.mixture(keys)
-    whole = np.maximum(mixture_mass(lowest, highest, w, mu, sigma), 1e-12) if renorm else np.ones(len(keys))
     p, weight = nodes(lo, hi, points, rule) if hi > lo else (np.array([lo]), np.ones(1))
-    d = mixture_pdf(p, w, mu, sigma) * weight[None, :]
+    d = mixture_pdf(p, k.w, k.mu, k.sigma) * weight[None, :]
     x = model.axis.inverse(p)
     if q.of == "x" or model.template.x == model.template.y:
         mean, var = np.broadcast_to(x, d.shape), np.zeros_like(d)
     else:
-        mean, var = model.regression.curve(keys, x)
+        mean, var = k.regression(p, x)
     mass = d.sum(1)
     # the points' mass follows the exact mass, for components narrower than a step
-    fine = whole if renorm and lo <= lowest and hi >= highest else mixture_mass(lo, hi, w, mu, sigma)
-    adjust = np.where(mass > 1e-300, fine / np.maximum(mass, 1e-300), 0.0) / whole
-    return mass * adjust, (d * mean).sum(1) * adjust, (d * (var + mean * mean)).sum(1) * adjust
+    fine = k.whole if k.renorm and lo <= lowest and hi >= highest else mixture_mass(lo, hi, k.w, k.mu, k.sigma)
+    adjust = np.where(mass > 1e-300, fine / np.maximum(mass, 1e-300), 0.0) / k.whole
+    return (mass * adjust)[on], ((d * mean).sum(1) * adjust)[on], ((d * (var + mean * mean)).sum(1) * adjust)[on]
 
 
 def answer_keys(model: ModelSet, queries: list[AqpQuery], points: int = POINTS, rule: str = "trapezoid", parallelism: int | None = None, ft: DataFrame | None = None, renorm: bool = True) -> DataFrame:
@@ -86,13 +108,13 @@ def answer_keys(model: ModelSet, queries: list[AqpQuery], points: int = POINTS,
         for frame in batches:
             for lo in range(0, len(frame), CHUNK):
                 part = frame.iloc[lo : lo + CHUNK]
-                features = np.stack(part["features"].to_numpy()).astype(float)
+                shared = Keys(slim, np.stack(part["features"].to_numpy()).astype(float), renorm, len(queries) > 1)
                 for q in queries:
                     on = np.ones(len(part), dtype=bool)
                     for c, v in q.equals.items():
                         on &= part[c].isin(list(v) if isinstance(v, (list, tuple, set)) else [v]).to_numpy()
                     if on.any():
-                        got = combine(part["n"].to_numpy(float)[on], *integrals(slim, features[on], q, points, rule, renorm))
+                        got = combine(part["n"].to_numpy(float)[on], *integrals(shared, q, points, rule, on))
                         yield part.loc[on, list(keys)].assign(qid=np.int32(q.qid), **got)
 
     types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in coded.select(*keys).schema)

@@ -129,14 +129,14 @@ def x6(spark, sf_dir):
 
 @query("exp_x7_parallel")
 def x7(spark, sf_dir):
-    """Seconds of ten queries over many groups by workers, and speed-up."""
+    """Seconds of ten queries over many groups by workers, and speed-up; 32 points."""
     m = model(spark, sf_dir, "T02", TrainConfig(sample=20_000, ft="exact", net=NET))
     queries = [AqpQuery("T02", "sum", 100.0 + 50 * k, 1500.0, qid=k) for k in range(10)]
     answer(m, queries[:1], parallelism=1).count()  # workers started
     rows = []
     for p in (1, 2, 4):
         t0 = time.perf_counter()
-        answer(m, queries, parallelism=p).agg(F.sum("estimate")).first()
+        answer(m, queries, parallelism=p, points=32, rule="gauss_legendre").agg(F.sum("estimate")).first()
         rows.append((p, time.perf_counter() - t0))
     return M.speedup(spark.createDataFrame(rows, "workers int, seconds double"))
 
@@ -151,17 +151,17 @@ def x8(spark, sf_dir):
 
 @query("exp_update_times")
 def update_times(spark, sf_dir):
-    """Seconds to take one batch: frequency table only, and with either rate of tuning."""
+    """Seconds to take one batch of up to 50,000 rows: frequency table only, and with either rate of tuning."""
     from ..plans import updates as U
     from .models import base_model, split
 
-    base, batch = base_model(spark, sf_dir), cut_lineage(S.reservoir_sample(split(spark, sf_dir)[1], 3000).drop("sample_key"))
-    rows = []
+    base, batch = base_model(spark, sf_dir), cut_lineage(S.reservoir_sample(split(spark, sf_dir)[1], 50_000).drop("sample_key"))
+    n, rows = batch.count(), []
     for m in ("ft", "full", "scaled"):
         t0 = time.perf_counter()
         U.insert(base, batch, m)
-        rows.append((m, time.perf_counter() - t0))
-    return spark.createDataFrame(rows, "method string, seconds double")
+        rows.append((m, n, time.perf_counter() - t0))
+    return spark.createDataFrame(rows, "method string, batch_rows bigint, seconds double")
 
 
 @query("exp_light_bytes")
