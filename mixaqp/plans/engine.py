@@ -7,7 +7,7 @@ groups by nor fixes; AVG, VARIANCE and STDDEV follow from their sums.
 """
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pandas as pd
@@ -157,3 +157,39 @@ def answer(model: ModelSet, queries: list[AqpQuery] | AqpQuery, **how) -> DataFr
     if not unknown <= set(model.template.keys):
         raise ValueError(f"not a key of {model.name}: {sorted(unknown - set(model.template.keys))}")
     return finish(answer_keys(model, queries, **how), queries, next(iter(groups)), model.template.keys)
+
+
+def disjoint(ranges: list[tuple[float, float]]) -> list[tuple[float, float]]:
+    """The same points as disjoint closed ranges in order."""
+    out: list[list[float]] = []
+    for lo, hi in sorted(r for r in ranges if r[0] <= r[1]):
+        if out and lo <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], hi)
+        else:
+            out.append([lo, hi])
+    return [tuple(r) for r in out]
+
+
+def answer_ranges(model: ModelSet, q: AqpQuery, ranges: list[tuple[float, float]], **how) -> DataFrame:
+    """An OR of ranges on x: COUNT, SUM and second moment add over disjoint ranges."""
+    parts = [replace(q, lo=lo, hi=hi, qid=k) for k, (lo, hi) in enumerate(disjoint(ranges))]
+    if not parts:
+        parts = [replace(q, lo=1.0, hi=0.0, qid=0)]
+    one = answer_keys(model, parts, **how).withColumn("qid", F.lit(q.qid))
+    return finish(one, [q], q.group_by if q.group_by is not None else model.template.group)
+
+
+def answer_with_spread(model: ModelSet, q: AqpQuery, z: float = 1.96, **how) -> DataFrame:
+    """(group..., qid, estimate, y_deviation, half_width) for COUNT and SUM: the deviation of y
+    in the range from the mixtures, and what a sampled frequency table alone adds, by
+    the binomial law of the group's share. An indication, not an interval with a guarantee."""
+    group = q.group_by if q.group_by is not None else model.template.group
+    sums = answer_keys(model, [q], **how).groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in ("cnt", "total", "square")])
+    mean = F.col("total") / F.nullif(F.col("cnt"), F.lit(0.0))
+    deviation = F.sqrt(F.greatest(F.lit(0.0), F.col("square") / F.nullif(F.col("cnt"), F.lit(0.0)) - mean * mean))
+    n = model.ft.groupBy(*group).agg(F.sum("n").alias("n"))
+    both = sums.join(n, list(group)) if group else sums.crossJoin(n)
+    share = F.col("n") / max(1, model.rows)
+    noise = 0.0 if model.ft_kind == "exact" else z * F.sqrt((1 - share) / (share * max(1, model.sampled)) * (1 - model.sampled / max(1, model.rows)))
+    est = F.col("cnt") if q.af == "count" else F.col("total")
+    return both.select(*group, "qid", est.alias("estimate"), deviation.alias("y_deviation"), (F.abs(est) * noise).alias("half_width"))

@@ -87,3 +87,9 @@ def holdout_loss(model: ModelSet, batch: DataFrame) -> dict[str, float]:
     rows = rows.withColumn("role", F.explode(F.array(*map(F.lit, ROLES))))
     got = rows.groupBy("role", "part").applyInPandas(measure, "role string, loss double, n long").groupBy("role").agg((F.sum("loss") / F.sum("n")).alias("loss")).collect()
     return {r["role"]: r["loss"] for r in got}
+
+
+def drift_flag(model: ModelSet, batch: DataFrame, usual: dict[str, float], rise: float = 0.25) -> dict[str, bool]:
+    """Which network's held-out loss on a batch is over ``rise`` above the usual: a flag only."""
+    got = holdout_loss(model, batch)
+    return {role: loss > usual[role] + rise for role, loss in got.items()}

@@ -19,7 +19,7 @@ from ..models.training import ROLES, TrainConfig, fit_distributed, fit_models, f
 from ..operators import encoders as E
 from ..operators import sampling as S
 from ..plans import updates as U
-from ..plans.engine import AqpQuery, answer
+from ..plans.engine import AqpQuery, answer, answer_ranges, answer_with_spread
 from ..plans.session import Engine
 from ..plans.template import TEMPLATES, QueryTemplate
 from ..sources.lineage import cut_lineage
@@ -58,6 +58,8 @@ ASKED = {
     "mdn_avg_t11": AqpQuery("T11", "avg", 0.0, 3.0),
     "mdn_count_t08": AqpQuery("T08", "count", 500.0, 6000.0),
     "mdn_sum_t08": AqpQuery("T08", "sum", 500.0, 6000.0),
+    "mdn_var_t01": AqpQuery("T01", "variance", 500.0, 1500.0),
+    "mdn_var_t08": AqpQuery("T08", "variance", 500.0, 6000.0),
     "mdn_var_t06": AqpQuery("T06", "variance", 100.0, 500.0),
     "mdn_stddev_x_t01": AqpQuery("T01", "stddev", 500.0, 1500.0, of="x"),
     "mdn_x_sum_t15": AqpQuery("T15", "sum", 0.0, 9000.0, of="x"),
@@ -161,6 +163,41 @@ def mdn_skewed_x(spark, sf_dir):
     return out
 
 
+@query("mdn_or_of_ranges")
+def mdn_or_of_ranges(spark, sf_dir):
+    """Three ranges, two of which overlap, as one predicate."""
+    t, ranges = TEMPLATES["T01"], [(200.0, 500.0), (400.0, 700.0), (1500.0, 2000.0)]
+    got = answer_ranges(model(spark, sf_dir, "T01"), AqpQuery("T01", "sum"), ranges)
+    df = t.project(view(spark, sf_dir, t.view))
+    exact = df.where(F.col("x").between(200, 700) | F.col("x").between(1500, 2000)).groupBy(*t.group).agg(F.sum("y").alias("estimate"))
+    return M.relative_error(exact, got, list(t.group))
+
+
+@query("mdn_spread")
+def mdn_spread(spark, sf_dir):
+    return answer_with_spread(model(spark, sf_dir, "T01"), AqpQuery("T01", "count", 500.0, 1500.0))
+
+
+@query("mdn_all_templates")
+def mdn_all_templates(spark, sf_dir):
+    """Every template with a small model: mean error of COUNT, SUM and AVG over the middle of
+    the domain, and bytes."""
+    rows = []
+    for name, t in TEMPLATES.items():
+        m = model(spark, sf_dir, name, TrainConfig(sample=5000, ft="auto", net=NetConfig(epochs=5, least_steps=200)))
+        df = view(spark, sf_dir, t.view)
+        lo, hi = (m.x_min + s * (m.x_max - m.x_min) for s in (0.1, 0.8))
+        queries = [AqpQuery(name, af, lo, hi, qid=k) for k, af in enumerate(("count", "sum", "avg"))]
+        got, exact = answer(m, queries), None
+        for q in queries:
+            e = exact_answer(df, t, q)
+            exact = e if exact is None else exact.unionByName(e)
+        err = M.relative_error(exact, got, [*t.group, "qid"]).groupBy("qid").agg(F.avg("rel_err").alias("e"))
+        by = {r["qid"]: r["e"] for r in err.collect()}
+        rows.append((name, m.ft_kind, by.get(0), by.get(1), by.get(2), m.model_bytes()))
+    return spark.createDataFrame(rows, "template string, ft string, count_error double, sum_error double, avg_error double, bytes bigint")
+
+
 # --- vectors ----------------------------------------------------------------
 
 
@@ -251,6 +288,21 @@ def model_store_round_trip(spark, sf_dir):
     return a.join(b, ["l_returnflag", "qid"])
 
 
+@query("model_source_rows")
+def model_source_rows(spark, sf_dir):
+    """A store read through its data source."""
+    import uuid
+
+    from ..plans.catalog import ModelStore
+    from ..sources.lineage import shared_folder
+    from ..sources.model_source import ModelSource
+
+    path = f"{shared_folder(spark)}/store-{uuid.uuid4().hex}"
+    ModelStore(spark, path).save(model(spark, sf_dir, "T01"))
+    spark.dataSource.register(ModelSource)
+    return spark.read.format("mixaqp_models").load(path).select("model_id", "role", "version", "bytes")
+
+
 # --- product network and kernel-tree engine ---------------------------------
 
 UNIVERSAL = ["l_returnflag", "l_linestatus", "l_suppkey", "l_partkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "ship_day"]

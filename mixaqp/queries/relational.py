@@ -342,3 +342,43 @@ def op_cogroup_errors(spark, sf_dir):
     a = sampling_errors(spark, sf_dir, 1000).select("qid", "l_suppkey", "rel_err")
     b = sampling_errors(spark, sf_dir, 5000).select("qid", "l_suppkey", "rel_err")
     return R.compare_answers(a, b)
+
+
+for _fmt in ("csv", "json", "orc", "parquet"):
+
+    def _round_trip(fmt: str) -> None:
+        """Written and read again in a format, with an explicit schema."""
+
+        @query(f"source_{fmt}_round_trip", "SELECT o_orderpriority, CAST(count(*) AS BIGINT) AS n, round(sum(o_totalprice), 2) AS total FROM orders GROUP BY o_orderpriority")
+        def run(spark, sf_dir):
+            import uuid
+
+            from ..sources import formats
+            from ..sources.lineage import shared_folder
+
+            path = f"{shared_folder(spark)}/format-{uuid.uuid4().hex}"
+            formats.write(table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice", "o_orderpriority"), path, fmt)
+            back = formats.read(spark, path, fmt, "o_orderkey bigint, o_totalprice double, o_orderpriority string")
+            return back.groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+
+    _round_trip(_fmt)
+
+
+@query("sink_answers", "SELECT template, CAST(count(*) AS BIGINT) AS n FROM (SELECT 'T01' AS template FROM (SELECT DISTINCT l_returnflag FROM lineitem) a UNION ALL SELECT 'T06' FROM (SELECT DISTINCT event_type FROM events) b) u GROUP BY template")
+def sink_answers(spark, sf_dir):
+    """Answers of two templates in one table, partitioned by template."""
+    import uuid
+
+    from ..baselines.exact import exact_answer
+    from ..plans.engine import AqpQuery
+    from ..plans.template import TEMPLATES
+    from ..sources.formats import write_answers
+    from ..sources.lineage import shared_folder
+    from ..sources.tables import view
+
+    path = f"{shared_folder(spark)}/answers-{uuid.uuid4().hex}"
+    for name in ("T01", "T06"):
+        t = TEMPLATES[name]
+        got = exact_answer(view(spark, sf_dir, t.view), t, AqpQuery(name, "count"))
+        write_answers(got.select(F.col(t.group[0]).alias("grp"), "qid", "estimate"), path, name)
+    return spark.read.schema("grp string, qid int, estimate double, template string").parquet(path).groupBy("template").agg(F.count(F.lit(1)).alias("n"))
