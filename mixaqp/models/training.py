@@ -23,6 +23,7 @@ from .mdn import MixtureNetwork, NetConfig
 from .skipgram import SIZE, fit_skipgram, fit_word2vec, with_attr
 
 BINS = 10
+KEYS_A_TASK = 4096
 ROLES = ("density", "regression")
 
 
@@ -58,7 +59,9 @@ class ModelSet:
 
     def features(self) -> DataFrame:
         if self.coded is None:
-            self.coded = cut_lineage(encode(self.ft, self.template.keys, self.vectors))
+            # few keys need few tasks; many are spread by the join that encodes them
+            tasks = max(1, -(-self.ft.count() // KEYS_A_TASK))
+            self.coded = cut_lineage(encode(self.ft, self.template.keys, self.vectors).coalesce(tasks))
         return self.coded
 
     def model_bytes(self) -> int:

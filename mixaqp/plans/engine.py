@@ -19,7 +19,15 @@ from ..models.training import ModelSet
 from ..operators.encoders import encode
 
 CHUNK = 512  # keys whose curves are in memory at once
-FUNCTIONS = ("count", "sum", "avg", "variance", "stddev")
+# Each aggregate from the three sums; an empty range has COUNT and SUM 0 and no average.
+_VARIANCE = "greatest(0.0D, square / cnt - (total / cnt) * (total / cnt))"
+ESTIMATES = {
+    "count": "greatest(0.0D, cnt)",
+    "sum": "total",
+    "avg": "CASE WHEN cnt > 1e-9D THEN total / cnt END",
+    "variance": f"CASE WHEN cnt > 1e-9D THEN {_VARIANCE} END",
+    "stddev": f"CASE WHEN cnt > 1e-9D THEN sqrt({_VARIANCE}) END",
+}
 
 
 @dataclass(frozen=True)
@@ -117,8 +125,9 @@ def answer_keys(model: ModelSet, queries: list[AqpQuery], points: int = POINTS,
                         got = combine(part["n"].to_numpy(float)[on], *integrals(shared, q, points, rule, on))
                         yield part.loc[on, list(keys)].assign(qid=np.int32(q.qid), **got)
 
-    types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in coded.select(*keys).schema)
-    return coded.select(*keys, "n", "features").mapInPandas(infer, f"{types}{', ' if keys else ''}qid int, cnt double, total double, square double")
+    kinds = {f.name: f.dataType.simpleString() for f in coded.schema}
+    types = ", ".join(f"`{k}` {kinds[k]}" for k in keys)
+    return coded.mapInPandas(infer, f"{types}{', ' if keys else ''}qid int, cnt double, total double, square double")
 
 
 class _Slim:
@@ -137,14 +146,14 @@ def finish(per_key: DataFrame, queries: list[AqpQuery], group: tuple[str, ...],
     are the keys, then the aggregate. An empty range has
     COUNT and SUM 0 and no average."""
     whole = keys is not None and set(group) == set(keys) and len(keys) > 0
-    af = F.create_map(*[c for q in queries for c in (F.lit(q.qid), F.lit(q.af))])
     sums = per_key if whole else per_key.groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in ("cnt", "total", "square")])
-    some = F.col("cnt") > 1e-9
-    mean = F.when(some, F.col("total") / F.col("cnt"))
-    var = F.when(some, F.greatest(F.lit(0.0), F.col("square") / F.col("cnt") - mean * mean))
-    kind = af[F.col("qid")]
-    est = F.when(kind == "count", F.greatest(F.lit(0.0), F.col("cnt"))).when(kind == "sum", F.col("total")).when(kind == "avg", mean).when(kind == "variance", var).when(kind == "stddev", F.sqrt(var))
-    return sums.select(*group, "qid", est.alias("estimate"))
+    cases = {}
+    for q in queries:
+        cases.setdefault(q.af, []).append(str(q.qid))
+    est = ESTIMATES[next(iter(cases))]
+    if len(cases) > 1:
+        est = "CASE " + " ".join(f"WHEN qid IN ({', '.join(ids)}) THEN {ESTIMATES[af]}" for af, ids in cases.items()) + " END"
+    return sums.selectExpr(*[f"`{g}`" for g in group], "qid", f"{est} AS estimate")
 
 
 def answer(model: ModelSet, queries: list[AqpQuery] | AqpQuery, **how) -> DataFrame:
