@@ -23,6 +23,7 @@ class NetConfig:
     batch: int = 512
     epochs: int = 30
     seed: int = 42
+    decay: float = 1.0  # of weight matrices: keys that the data don't tell apart share a law
     patience: int = 6
     least_steps: int = 800  # small samples take more epochs to make so many steps
 
@@ -132,7 +133,8 @@ class MixtureNetwork:
                 for k, g in enumerate(grads):
                     m1[k] = 0.9 * m1[k] + 0.1 * g
                     m2[k] = 0.999 * m2[k] + 0.001 * g * g
-                    self.params[k] = self.params[k] - lr * (m1[k] / (1 - 0.9**t)) / (np.sqrt(m2[k] / (1 - 0.999**t)) + 1e-8)
+                    keep = 1 - lr * self.cfg.decay if k in (0, 2, 4) else 1.0
+                    self.params[k] = keep * self.params[k] - lr * (m1[k] / (1 - 0.9**t)) / (np.sqrt(m2[k] / (1 - 0.999**t)) + 1e-8)
             if len(held):
                 loss = nll(self.params, x[held], y[held])
                 if loss < best - 1e-5:

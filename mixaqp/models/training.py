@@ -101,12 +101,17 @@ def matrices(frame: pd.DataFrame, template: QueryTemplate, axis: Axis, role: str
     return (keys, axis.forward(spread_values(frame, template.spread))) if role == "density" else (np.c_[keys, x], frame["y"].to_numpy(float))
 
 
+def for_role(cfg: NetConfig, role: str) -> NetConfig:
+    """Densities share their law between keys more readily than regressions."""
+    return cfg if role == "density" else replace(cfg, decay=cfg.decay / 10)
+
+
 def fit_networks(rows: DataFrame, template: QueryTemplate, axis: Axis, configs: dict[str, NetConfig]) -> pd.DataFrame:
     """(config, role, meta, data, loss) of every configuration and role, each in a task."""
     def fit(frame: pd.DataFrame) -> pd.DataFrame:
         name, role = frame["config"].iloc[0], frame["role"].iloc[0]
         x, y = matrices(frame, template, axis, role)
-        net = MixtureNetwork.fit(x, y, configs[name])
+        net = MixtureNetwork.fit(x, y, for_role(configs[name], role))
         ok = np.isfinite(y)
         meta, data = net.to_row()
         return pd.DataFrame({"config": [name], "role": [role], "meta": [meta], "data": [data], "loss": [net.loss(x[ok], y[ok]) if ok.any() else 0.0]})
@@ -157,6 +162,7 @@ def fit_distributed(rows: DataFrame, template: QueryTemplate, axis: Axis, role:
     dealt = cut_lineage(rows.repartition(parts, F.xxhash64("sample_key")))
     first = dealt.orderBy("sample_key").limit(5000).toPandas()  # scales and first biases, bounded
     x, y = matrices(first, template, axis, role)
+    cfg = for_role(cfg, role)
     net = MixtureNetwork.fit(x, y, replace(cfg, epochs=1))
     for r in range(rounds):
         sent = net
