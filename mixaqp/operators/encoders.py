@@ -90,7 +90,7 @@ def encode(df: DataFrame, columns: tuple[str, ...], vectors: DataFrame, out: str
     for c in columns:
         own = vectors.where(F.col("attr") == c).select(F.col("value").alias(f"_value_{c}"), F.col("vec").alias(f"_vec_{c}"))
         fallback = mean.where(F.col("attr") == c).select(F.col("mean_vec").alias(f"_mean_{c}"))
-        df = df.join(own, F.col(c).cast("string") == F.col(f"_value_{c}"), "left").join(F.broadcast(fallback))  # one row
-    vecs = [F.coalesce(F.col(f"_vec_{c}"), F.col(f"_mean_{c}")) for c in columns]
+        df = df.join(own, F.col(c).cast("string") == F.col(f"_value_{c}"), "left").join(F.broadcast(fallback), F.lit(True), "left")  # one row, none without any value
+    vecs = [F.coalesce(F.col(f"_vec_{c}"), F.col(f"_mean_{c}"), F.array().cast("array<double>")) for c in columns]
     drop = [f"_{k}_{c}" for c in columns for k in ("value", "vec", "mean")]
     return df.withColumn(out, F.concat(*vecs)).drop(*drop)

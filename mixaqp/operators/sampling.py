@@ -2,8 +2,7 @@
 
 Taking the rows of least hash is a uniform sample without replacement that doesn't
 depend on row order or on retries. Up to ``TOP`` rows are taken by one top-n; beyond,
-a hash threshold a little above the wanted share first thins the table in one scan,
-so that only about 1.2 n rows are ordered.
+a hash threshold thins the table and bucket counts find the exact cut.
 """
 from __future__ import annotations
 
@@ -15,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-SEED, TOP = 42, 100_000
+SEED, TOP, BUCKETS = 42, 100_000, 4096
 
 
 def sample_key(seed: int = SEED, key: str = "row_key") -> Column:
@@ -23,14 +22,26 @@ def sample_key(seed: int = SEED, key: str = "row_key") -> Column:
 
 
 def reservoir_sample(df: DataFrame, n: int, seed: int = SEED, key: str = "row_key", rows: int | None = None) -> DataFrame:
-    """``n`` rows with their sample_key; ``rows``, the table's count, is needed beyond TOP."""
+    """``n`` rows with their sample_key; ``rows``, the table's count, is needed beyond TOP.
+    There, counts of hash buckets tell which buckets are taken whole, and only the one
+    where the cut falls is ordered: no task holds the sample."""
     keyed = df.withColumn("sample_key", sample_key(seed, key))
-    if n > TOP:
-        total = df.count() if rows is None else rows
-        share = min(1.0, (n + 6 * math.sqrt(n) + 10) / max(1, total))
-        cut = f"{min(int(share * 2**32), 2**32 - 1):08x}"
-        keyed = keyed.where(F.substring("sample_key", 1, 8) <= cut)
-    return keyed.orderBy("sample_key").limit(n)
+    if n <= TOP:
+        return keyed.orderBy("sample_key").limit(n)
+    total = df.count() if rows is None else rows
+    if n >= total:
+        return keyed
+    most = min(2**32, int((n + 6 * math.sqrt(n) + 10) / total * 2**32) + 1)
+    number = F.conv(F.substring("sample_key", 1, 8), 16, 10).cast("bigint")
+    bucket = F.floor(number * BUCKETS / most)
+    thin = keyed.where(number < most)
+    taken, cut = 0, BUCKETS
+    for row in thin.groupBy(bucket.alias("b")).count().orderBy("b").collect():  # at most BUCKETS rows
+        if taken + row["count"] > n:
+            cut = row["b"]
+            break
+        taken += row["count"]
+    return thin.where(bucket < cut).unionByName(thin.where(bucket == cut).orderBy("sample_key").limit(n - taken))
 
 
 def bernoulli(df: DataFrame, fraction: float, seed: int = SEED, key: str = "row_key") -> DataFrame:

@@ -271,4 +271,14 @@ def test_large_bottom_k_takes_the_threshold_path(spark, monkeypatch):
     df = spark.range(5000).withColumn("row_key", F.col("id").cast("string"))
     small = {r["id"] for r in S.reservoir_sample(df, 600).collect()}
     monkeypatch.setattr(S, "TOP", 100)
-    assert {r["id"] for r in S.reservoir_sample(df, 600).collect()} == small
+    got = S.reservoir_sample(df, 600).collect()
+    assert {r["id"] for r in got} == small and len(got) == 600
+    assert S.reservoir_sample(df, 6000).count() == 5000
+
+
+def test_keys_without_any_value(spark):
+    """An attribute that is null throughout has no vectors; its rows stay."""
+    rows = [(None, float(k), 1.0, str(k)) for k in range(20)]
+    df = spark.createDataFrame(rows, "g string, x double, y double, row_key string")
+    m = fit_models(df, QueryTemplate("nul", "nul", "x", "y", ("g",)), TrainConfig(sample=20, encoder="onehot", ft="exact", net=NetConfig(epochs=1)))
+    assert answer(m, AqpQuery("nul", "count")).first()["estimate"] == pytest.approx(20)
