@@ -34,6 +34,7 @@ import math
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -44,10 +45,11 @@ WORDS, THRESHOLD, TOLERANCE = 5, 0.8, 1e-6
 BANDS, ROWS = 40, 5
 STEP = 20  # values compared between two looks at the posterior
 BLOCK = 2048
+BLOCK_CHARS = 8_000_000  # of the texts of a block, on average
 CACHE_WORDS = 250_000
 FEW_EDGES = 250_000  # edges whose components one task may find
 MULTIPLY, SHIFT = np.uint64(0xFF51AFD7ED558CCD), np.uint64(32)
-SIGNED = "doc_id long, set_id binary, signature binary"
+SIGNED = "doc_id long, set_id binary, signature binary, chars long"
 
 
 # --- sets and signatures ----------------------------------------------------
@@ -100,8 +102,8 @@ def signature(s: np.ndarray, family: tuple[np.ndarray, np.ndarray]) -> np.ndarra
 
 
 def sign(docs: DataFrame, step: int = 256) -> DataFrame:
-    """doc_id, set_id (16 bytes of the whole set) and signature of every row; both null
-    where there is no shingle or no id."""
+    """doc_id, set_id (16 bytes of the whole set), signature and length of every row; the
+    first two null where there is no shingle or no id."""
 
     def run(batches):
         family = hash_family(BANDS * ROWS)
@@ -115,7 +117,7 @@ def sign(docs: DataFrame, step: int = 256) -> DataFrame:
                     s = shingles(None if doc is None else text, cache)
                     sets.append(set_digest(s) if s.size else None)
                     signatures.append(signature(s, family).tobytes() if s.size else None)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary()), pa.array(signatures, pa.binary())], names=["doc_id", "set_id", "signature"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary()), pa.array(signatures, pa.binary()), pc.utf8_length(part.column(1)).cast(pa.int64())], names=["doc_id", "set_id", "signature", "chars"])
 
     return docs.select("doc_id", "text").mapInArrow(run, SIGNED)
 
@@ -172,10 +174,13 @@ def forest_of_survivors(ids: np.ndarray, sig: np.ndarray, own: np.ndarray | None
     return edges
 
 
-def blocked(df: DataFrame, size: str, item: str) -> DataFrame:
-    """Rows dealt to tasks (i, j) of their group: one task for a group of up to ``BLOCK``, else
-    one for each pair of its blocks; ``part`` is the row's own block."""
+def blocked(df: DataFrame, size: str, item: str, chars: str | None = None) -> DataFrame:
+    """Rows dealt to tasks (i, j) of their group: one task for a group of up to ``BLOCK`` rows
+    and ``BLOCK_CHARS`` of text, else one for each pair of its blocks; ``part`` is the row's
+    own block."""
     blocks = F.ceil(F.col(size) / BLOCK).cast("int")
+    if chars:
+        blocks = F.greatest(blocks, F.least(F.col(size), F.ceil(F.col(chars) / BLOCK_CHARS)).cast("int"))
     pair = F.transform(
         F.sequence(F.lit(0), blocks - 1),
         lambda other: F.struct(F.least(other, F.col("part")).alias("i"), F.greatest(other, F.col("part")).alias("j")),
@@ -288,7 +293,7 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, tolerance: fl
     signed = cut_lineage(sign(rows))
     sets = (
         signed.where(F.col("set_id").isNotNull())
-        .groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature"))
+        .groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature"), F.max("chars").alias("chars"))
     )
     # a node is a set: its least id, or a hash where ids repeat under several texts
     first = F.row_number().over(Window.partitionBy("rep").orderBy("set_id")) == 1
@@ -322,10 +327,11 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, tolerance: fl
     candidates = cut_lineage(candidates)
 
     # sets of a component meet, with the text of their least id
-    size = candidates.groupBy("root").agg(F.count(F.lit(1)).alias("members"))
-    wanted = candidates.join(size, "root").join(sets.select("node", "rep", "copies", "set_id"), "node")
+    wanted = candidates.join(sets.select("node", "rep", "copies", "set_id", "chars"), "node")
+    size = wanted.groupBy("root").agg(F.count(F.lit(1)).alias("members"), F.sum("chars").alias("all_chars"))
+    wanted = wanted.drop("chars").join(size, "root")
     texts = rows.join(wanted.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi").select(F.col("doc_id").alias("rep"), "text")
-    tied = blocked(wanted.join(texts, "rep").drop("rep"), "members", "node")
+    tied = blocked(wanted.join(texts, "rep").drop("rep"), "members", "node", "all_chars")
 
     def verify(t: pa.Table) -> pa.Table:
         cache: dict = {}

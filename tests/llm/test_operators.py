@@ -330,6 +330,7 @@ def copies(seed=0, n=120):
 def test_near_duplicates_equal_brute_force(spark, monkeypatch, block):
     monkeypatch.setattr(near_duplicates, "BLOCK", block)
     monkeypatch.setattr(near_duplicates, "FEW_EDGES", 1000 if block > 100 else 0)
+    monkeypatch.setattr(near_duplicates, "BLOCK_CHARS", 8_000_000 if block > 100 else 3000)
     rows = copies() + [(i, t) for i, t, *_ in ODD]
     got = near_duplicates.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))
     assert sorted(((r["doc_id"], r["class_id"], r["n_links"]) for r in got.collect()), key=repr) == brute(rows)
