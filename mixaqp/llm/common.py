@@ -54,10 +54,12 @@ def labelled_texts(docs: DataFrame, labels: DataFrame, value: Column, bound: int
 
 
 def worker_cache(name: str, make, version: str = ""):
-    """One value per Python worker process and name, built on first use and again for
-    another version."""
+    """A value that a Python worker process keeps between tasks, built on first use and
+    again for another version. A worker keeps one value, so that the stages of a
+    pipeline don't add up."""
     kept = sys.__dict__.setdefault("_mixaqp_worker_cache", {})
     if name not in kept or kept[name][0] != version:
+        kept.clear()
         kept[name] = (version, make())
     return kept[name][1]
 

@@ -46,7 +46,7 @@ BANDS, ROWS = 40, 5
 STEP = 20  # values compared between two looks at the posterior
 BLOCK = 2048
 BLOCK_CHARS = 8_000_000  # of the texts of a block, on average
-CACHE_WORDS = 250_000
+CACHE_WORDS = 200_000
 FEW_EDGES = 250_000  # edges whose components one task may find
 MULTIPLY, SHIFT = np.uint64(0xFF51AFD7ED558CCD), np.uint64(32)
 SIGNED = "doc_id long, set_id binary, signature binary, chars long"

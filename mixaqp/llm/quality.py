@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from .common import bounded, labelled_texts, table, worker_cache
 
 BUCKETS, SAMPLE, ROUNDS, RATE, RIDGE = 1 << 18, 6000, 150, 0.3, 1e-7
-CACHE_TOKENS = 400_000
+CACHE_TOKENS = 200_000
 SCHEMA = "doc_id long, expected_grade double, tail_probability double, keep boolean"
 SHAPES = ((re.compile(r"[^\W\d_]+"), lambda m: "A" if len(m[0]) > 1 and m[0].isupper() else "a"), (re.compile(r"\d+"), "9"), (re.compile(r"([^\w\s])\1+"), r"\1+"))
 
