@@ -461,6 +461,31 @@ def test_mined_rules_equal_brute_force(spark, sf01):
     assert hit == [any(set(k) <= set(t) for k in mined) for t in tokens]
 
 
+def listed_pages(spark, marked, unlisted, blocked=20, allowed=20):
+    """Listed urls, of which only the blocked ones are ``marked``, and unlisted ones."""
+    urls = [f"https://{marked(k)[0]}.com/en/{marked(k)[1]}" for k in range(blocked)]
+    urls += [f"https://h{k}.net/de/p{k}" for k in range(allowed)]
+    return spark.createDataFrame(list(enumerate(urls + unlisted)), "page_id long, url string")
+
+
+def test_deep_segments_and_middle_labels_are_mined(spark):
+    # neither scheme nor end nor any other token is shared with the blocked ones only
+    deep = listed_pages(spark, lambda k: (f"h{k}", f"q{k}/r{k}/ads/p{k}"), ["http://z.io/a/b/c/ads/d", "http://z.io/a/b/c/no/d"])
+    got = {r["url"]: r["verdict"] for r in deep.join(url_filters.judge(deep), "page_id").collect()}
+    assert got["http://z.io/a/b/c/ads/d"] == "block" and got["http://z.io/a/b/c/no/d"] == "allow"
+    middle = listed_pages(spark, lambda k: (f"a{k}.b{k}.ads.c{k}.d{k}", f"p{k}"), ["http://v.w.ads.x.y.io/", "http://v.w.no.x.y.io/"])
+    got = {r["url"]: r["verdict"] for r in middle.join(url_filters.judge(middle), "page_id").collect()}
+    assert got["http://v.w.ads.x.y.io/"] == "block" and got["http://v.w.no.x.y.io/"] == "allow"
+
+
+def test_long_urls_do_not_multiply_rules(spark):
+    """40 segments that always come together: FP-growth on all would find 2^40 combinations."""
+    path = "/".join(f"s{i}" for i in range(40))
+    long = listed_pages(spark, lambda k: (f"h{k}", f"q/{path}"), [f"http://z.io/a/b/{path}"])
+    long = long.unionByName(spark.createDataFrame([(99, f"https://example.com/en/7/{path}")], "page_id long, url string"))  # not always blocked
+    assert {r["verdict"] for r in url_filters.judge(long).where("host = 'z.io'").collect()} == {"block"}
+
+
 # --- the pipeline -----------------------------------------------------------
 
 
