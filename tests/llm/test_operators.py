@@ -478,6 +478,17 @@ def test_deep_segments_and_middle_labels_are_mined(spark):
     assert got["http://v.w.ads.x.y.io/"] == "block" and got["http://v.w.no.x.y.io/"] == "allow"
 
 
+def test_rules_are_mined_where_most_labels_are_blocked(spark):
+    pages = listed_pages(spark, lambda k: (f"h{k}", f"ads/p{k}"), ["http://z.io/a/ads", "http://z.io/a/no"], 190, 10)
+    assert 190 / 200 > 1 / url_filters.LIFT
+    got = {r["url"]: r["verdict"] for r in pages.join(url_filters.judge(pages), "page_id").collect()}
+    assert got["http://z.io/a/ads"] == "block" and got["http://z.io/a/no"] == "allow"
+    # a token of the share of blocked labels says nothing; one of half the allowed ones does
+    rows = [(["all", "half"], "block")] * 170 + [(["all"], "block")] * 20 + [(["all", "half"], "allow")] * 4 + [(["all"], "allow")] * 6
+    mined = dict(url_filters.mine(spark.createDataFrame(rows, "tokens array<string>, verdict string")))
+    assert mined == {("half",): pytest.approx(170 / 174)}
+
+
 def test_long_urls_do_not_multiply_rules(spark):
     """40 segments that always come together: FP-growth on all would find 2^40 combinations."""
     path = "/".join(f"s{i}" for i in range(40))
