@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..baselines import kde_tree, spn
 from ..baselines.exact import exact_answer
-from ..functions.columns import cosine
+from ..functions.columns import dot
 from ..measures import errors as M
 from ..models import skipgram
 from ..models.mdn import NetConfig
@@ -218,16 +218,30 @@ def enc_skipgram_w2v(spark, sf_dir):
     return skipgram.fit_word2vec(similar_suppliers(spark, sf_dir).drop("attr"), ["l_suppkey"], 20)
 
 
+def class_cosines(vectors, classes: int = 10):
+    """(same_class, cosine): mean cosine over all pairs within and across the classes of
+    ``value`` by its remainder, about the mean of ``vec``. Sums of unit vectors give them:
+    a sum's square is its terms' own squares plus each pair twice. A vector without a
+    direction is in no pair."""
+    mean = vectors.select(F.posexplode("vec").alias("p", "x")).groupBy("p").agg(F.avg("x").alias("m"))
+    centre = mean.agg(F.transform(F.array_sort(F.collect_list(F.struct("p", "m"))), lambda s: s["m"]).alias("centre"))
+    c = vectors.crossJoin(F.broadcast(centre)).select((F.col("value").cast("long") % classes).alias("c"), F.zip_with("vec", "centre", lambda a, b: a - b).alias("v"))
+    c = c.withColumn("norm", F.sqrt(dot(F.col("v"), F.col("v")))).where("norm > 0")
+    unit = c.select("c", F.posexplode(F.transform("v", lambda x: x / F.col("norm"))).alias("p", "x"))
+    sums = unit.groupBy("c", "p").agg(F.sum("x").alias("s"), F.count(F.lit(1)).alias("n"), F.sum(F.col("x") * F.col("x")).alias("own"))
+    n = F.when(F.col("p") == 0, F.col("n")).otherwise(0)  # a class's vectors, once
+    place = sums.groupBy("p").agg(F.sum("s").alias("s"), F.sum(F.col("s") * F.col("s")).alias("within"), F.sum("own").alias("own"), F.sum(n).alias("n"), F.sum(n * n).alias("nn"))
+    whole = place.agg(F.sum(F.col("s") * F.col("s")).alias("all"), F.sum("within").alias("within"), F.sum("own").alias("own"), F.sum("n").alias("n"), F.sum("nn").alias("nn"))
+    of = lambda total, pairs: F.try_divide(total, pairs.cast("double"))
+    same = F.struct(F.lit(True).alias("same_class"), of(F.col("within") - F.col("own"), F.col("nn") - F.col("n")).alias("cosine"))
+    other = F.struct(F.lit(False).alias("same_class"), of(F.col("all") - F.col("within"), F.col("n") * F.col("n") - F.col("nn")).alias("cosine"))
+    return whole.select(F.explode(F.array(same, other)).alias("r")).select("r.*").where("cosine IS NOT NULL")
+
+
 @query("enc_neighbours")
 def enc_neighbours(spark, sf_dir):
-    """Mean cosine of vectors within and across the classes of like suppliers."""
-    v = cut_lineage(skipgram.fit_skipgram(similar_suppliers(spark, sf_dir), 20)).where(F.col("value").cast("int") < 100)
-    mean = v.select(F.posexplode("vec").alias("p", "x")).groupBy("p").agg(F.avg("x").alias("m"))
-    centre = mean.agg(F.transform(F.array_sort(F.collect_list(F.struct("p", "m"))), lambda s: s["m"]).alias("centre"))
-    c = v.crossJoin(F.broadcast(centre)).select("value", F.zip_with("vec", "centre", lambda a, b: a - b).alias("vec"))
-    a, b = c.select(F.col("value").alias("a"), F.col("vec").alias("va")), c.select(F.col("value").alias("b"), F.col("vec").alias("vb"))
-    same = (F.col("a").cast("int") % 10 == F.col("b").cast("int") % 10).alias("same_class")
-    return a.join(F.broadcast(b), F.col("a") < F.col("b")).groupBy(same).agg(F.avg(cosine(F.col("va"), F.col("vb"))).alias("cosine"))
+    """Mean cosine of vectors within and across the classes of like suppliers, all of them."""
+    return class_cosines(cut_lineage(skipgram.fit_skipgram(similar_suppliers(spark, sf_dir), 20)))
 
 
 # --- statements -------------------------------------------------------------

@@ -89,3 +89,23 @@ def test_plans_prune_and_push(spark, sf):
 
     plan = table(spark, sf, "lineitem").where("l_quantity > 45").groupBy("l_returnflag").agg(F.count(F.lit(1)))._jdf.queryExecution().toString()
     assert "GreaterThan(l_quantity,45.0)" in plan and "ReadSchema: struct<l_quantity:double,l_returnflag:string>" in plan
+
+
+def test_class_cosines_equal_all_pairs(spark):
+    """Values of 100 and more take part."""
+    import itertools
+
+    import numpy as np
+
+    from mixaqp.queries.models import class_cosines
+
+    rng = np.random.default_rng(3)
+    v = {k: rng.normal(size=4) + k % 3 for k in (1, 2, 11, 12, 99, 101, 102, 131, 250, 1002)}
+    df = spark.createDataFrame([(str(k), x.tolist()) for k, x in v.items()], "value string, vec array<double>")
+    centre = np.array([r["m"] for r in df.selectExpr("posexplode(vec) AS (p, x)").groupBy("p").agg(F.avg("x").alias("m")).orderBy("p").collect()])
+    unit = {k: (x - centre) / np.linalg.norm(x - centre) for k, x in v.items()}
+    want = {True: [], False: []}
+    for a, b in itertools.combinations(unit, 2):
+        want[a % 10 == b % 10].append(unit[a] @ unit[b])
+    got = {r["same_class"]: r["cosine"] for r in class_cosines(df).collect()}
+    assert got == {k: pytest.approx(np.mean(c)) for k, c in want.items()}
