@@ -15,6 +15,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -236,6 +237,52 @@ def spn_update(spn: Spn, batch: pd.DataFrame) -> Spn:
     return new
 
 
+def spn_update_rows(spn: Spn, rows: DataFrame) -> Spn:
+    """``spn_update`` with all rows of a frame at once: every partition routes its rows by the
+    counts as they were and sends what its leaves and sum nodes gain, no rows."""
+    text = spn.to_text()
+
+    def run(batches):
+        for batch in batches:
+            net = Spn.from_text(text)
+            gains: dict[tuple[int, str], list[float]] = {(-1, ""): [float(batch.num_rows), 0.0]}
+            frame = batch.to_pandas().dropna().reset_index(drop=True)
+            _insert(net.root, frame)
+            for k, (old, new) in enumerate(zip(_walk(Spn.from_text(text).root), _walk(net.root))):
+                for at, n, total in _gained(old, new):
+                    gains[k, at] = [n, total]
+            yield pa.RecordBatch.from_pydict(
+                {"node": [k for k, _ in gains], "at": [a for _, a in gains], "n": [g[0] for g in gains.values()], "total": [g[1] for g in gains.values()]},
+                schema=pa.schema([("node", pa.int64()), ("at", pa.string()), ("n", pa.float64()), ("total", pa.float64())]),
+            )
+
+    gains = rows.select(*spn.columns).mapInArrow(run, "node long, at string, n double, total double")
+    new = Spn.from_text(text)
+    nodes = list(_walk(new.root))
+    for r in gains.groupBy("node", "at").agg(F.sum("n").alias("n"), F.sum("total").alias("total")).collect():  # as many as the network has counts
+        if r["node"] < 0:
+            new.rows = spn.rows + r["n"]
+            continue
+        node = nodes[r["node"]]
+        at = r["at"] if node["kind"] == "values" else int(r["at"])
+        node["count"][at] = (node["count"].get(at, 0.0) if node["kind"] == "values" else node["count"][at]) + r["n"]
+        if node["kind"] == "bins":
+            node["sum"][at] += r["total"]
+    return new
+
+
+def _gained(old: dict, new: dict):
+    """(place, rows, sum) of the counts of a node that grew."""
+    if old["kind"] == "product":
+        return
+    if old["kind"] == "values":
+        yield from ((k, n - old["count"].get(k, 0.0), 0.0) for k, n in new["count"].items() if n != old["count"].get(k, 0.0))
+        return
+    for k, (a, b) in enumerate(zip(old["count"], new["count"])):
+        if b != a:
+            yield str(k), float(b - a), float(new["sum"][k] - old["sum"][k]) if old["kind"] == "bins" else 0.0
+
+
 def _likelihood(node: dict, df: pd.DataFrame) -> np.ndarray:
     if node["kind"] == "product":
         return sum(_likelihood(c, df) for c in node["children"])

@@ -5,6 +5,7 @@ errors. Model sets are made once a session, folder and configuration.
 """
 from __future__ import annotations
 
+import math
 import tempfile
 
 from pyspark.sql import functions as F
@@ -360,15 +361,13 @@ def spn_compact_avg(spark, sf_dir):
 
 @query("spn_update")
 def spn_update(spark, sf_dir):
-    """COUNT after an insert went down the network, against the whole table."""
+    """COUNT after all inserts went down the network, against the whole table."""
     t, q = TEMPLATES["T01"], ASKED["mdn_count_t01"]
     df = frame(spark, sf_dir, "T01").withColumn("b", S.split_bucket(10))
     base, new = df.where("b < 9"), df.where("b = 9")
     net = spn.fit_spn(S.reservoir_sample(base, 20_000), ["l_returnflag", "x", "y"], base.count())
     net.rows = base.count()
-    batch = S.reservoir_sample(new, 2000).toPandas()  # a bounded batch
-    grown = spn.spn_update(net, batch)
-    grown.rows = net.rows + new.count()
+    grown = spn.spn_update_rows(net, new)
     got = spn.spn_answer(grown, df.select("l_returnflag").distinct(), t, q)
     return M.relative_error(exact_answer(view(spark, sf_dir, t.view), t, q), got, ["l_returnflag"])
 
@@ -413,15 +412,26 @@ def upd_ft_only(spark, sf_dir):
     return U.insert(_MADE[key], p2, "ft").ft.select("l_returnflag", F.round("n", 4).alias("n"))
 
 
+BATCH = 50_000  # rows that one task tunes a network on
+
+
+def insert_all(m, rows, method: str, most: int = BATCH):
+    """``m`` after all of ``rows``, in batches of about ``most`` by hash."""
+    parts = max(1, math.ceil(rows.count() / most))
+    dealt = cut_lineage(rows.withColumn("part", F.pmod(F.xxhash64("row_key"), F.lit(parts))))
+    for k in range(parts):
+        m = U.insert(m, dealt.where(F.col("part") == k).drop("part"), method)
+    return m
+
+
 def after(spark, sf_dir, method: str, drift: bool = False):
-    """Errors of COUNT, SUM and AVG after all inserts by a method."""
+    """Errors of COUNT, SUM and AVG after all inserts by a method, against the whole table."""
     t = TEMPLATES["T01"]
     p1, p2 = split(spark, sf_dir, drift)
-    m = U.insert(base_model(spark, sf_dir, drift), S.reservoir_sample(p2, 3000), method)
-    out = None
+    m = insert_all(base_model(spark, sf_dir, drift), p2, method)
+    seen, out = p1.unionByName(p2), None
     for k, af in enumerate(("count", "sum", "avg")):
         q = AqpQuery("T01", af, 500.0, 1500.0, qid=k)
-        seen = p1.unionByName(S.reservoir_sample(p2, 3000).drop("sample_key"))
         e = M.relative_error(exact_answer(seen, t, q), answer(m, q), ["l_returnflag"]).withColumns({"af": F.lit(af), "method": F.lit(method)})
         out = e if out is None else out.unionByName(e)
     return out

@@ -109,3 +109,35 @@ def test_class_cosines_equal_all_pairs(spark):
         want[a % 10 == b % 10].append(unit[a] @ unit[b])
     got = {r["same_class"]: r["cosine"] for r in class_cosines(df).collect()}
     assert got == {k: pytest.approx(np.mean(c)) for k, c in want.items()}
+
+
+def test_product_network_takes_all_rows(spark, sf):
+    """Partitions' gains add up to one large batch's, and the network stands for every row."""
+    from mixaqp.baselines import spn
+    from mixaqp.queries.base import frame
+
+    df = frame(spark, sf, "T01").drop("row_key")
+    net = spn.fit_spn(df.where("x < 2000"), ["l_returnflag", "x", "y"], 1000, min_rows=300)
+    new = df.union(spark.createDataFrame([("new", 1.0, 5.0), ("A", None, 5.0)], df.schema))
+    got, want = spn.spn_update_rows(net, new.repartition(5)), spn.spn_update(net, new.toPandas())
+    assert got.rows == want.rows == 1000 + new.count()
+    for a, b in zip(spn._walk(got.root), spn._walk(want.root), strict=True):
+        assert a.get("count") == b.get("count") and a.get("sum") == (pytest.approx(b["sum"]) if "sum" in b else None)
+
+
+def test_updates_insert_every_row(spark, sf01, monkeypatch):
+    from mixaqp.queries import models as Q
+
+    taken = []
+    monkeypatch.setattr(Q.U, "insert", lambda m, b, how: taken.append(b.select("row_key")) or m)
+    p2 = Q.split(spark, sf01)[1]
+    Q.insert_all("model", p2, "full", most=1500)
+    assert len(taken) == -(-p2.count() // 1500)
+    got = [r[0] for b in taken for r in b.collect()]
+    assert sorted(got) == sorted(r[0] for r in p2.select("row_key").collect()) and len(got) > 3000
+    monkeypatch.setattr(Q, "base_model", lambda *a: "model")
+    monkeypatch.setattr(Q, "answer", lambda m, q: spark.createDataFrame([("A", 1, 1.0)], "l_returnflag string, qid int, estimate double"))
+    taken.clear()
+    whole = {r["l_returnflag"]: r["count"] for r in Q.view(spark, sf01, "lineitem").where("ship_day BETWEEN 500 AND 1500").groupBy("l_returnflag").count().collect()}
+    got = Q.after(spark, sf01, "full").where("af = 'count'").collect()
+    assert sum(b.count() for b in taken) == p2.count() and {r["l_returnflag"]: r["exact"] for r in got} == whole
