@@ -1,7 +1,7 @@
 """The experiments, re-expressed on the given tables: who wins, and how each measure moves.
 
-Each returns one tidy table of measured values. Sizes keep a run short; pass others to
-the functions for longer ladders.
+Each returns one tidy table of measured values, over the workloads and ladders of the
+survey.
 """
 from __future__ import annotations
 
@@ -9,32 +9,37 @@ import time
 
 from pyspark.sql import functions as F
 
-from ..baselines.exact import exact_answer, sample_answer
+from ..baselines.exact import exact_answer, groups_of, sample_answer
 from ..baselines import spn
 from ..measures import errors as M
 from ..measures.workloads import random_queries, simple_queries
-from ..models.mdn import NetConfig
 from ..models.training import TrainConfig, grid_search
 from ..operators import sampling as S
 from ..plans.engine import AqpQuery, answer
 from ..plans.template import TEMPLATES
 from ..sources.lineage import cut_lineage
 from ..sources.tables import view
-from .base import frame, query
-from .models import CFG, NET, model, spn_of, track
+from .base import query
+from .models import CFG, NET, model, source, spn_of, track
 
 ROW = "engine string, template string, af string, mean_error double, seconds double, bytes bigint"
 
 
+def fitting(groups, q: AqpQuery):
+    """The groups that a query's equalities leave."""
+    for c, v in q.equals.items():
+        if c in groups.columns:
+            groups = groups.where(F.col(c) == v)
+    return groups
+
+
 def compare(spark, sf_dir, tid: str, queries: list[AqpQuery], engines: tuple[str, ...], sample: int, cfg: TrainConfig = CFG) -> list[tuple]:
     """(engine, template, af, mean error, seconds a query, bytes) on one template."""
-    t = TEMPLATES[tid]
-    df = view(spark, sf_dir, t.view)
-    g = list(t.group)
+    t, df = source(spark, sf_dir, tid)
     rows = df.count()
     n = min(sample, rows)
-    drawn = cut_lineage(S.reservoir_sample(frame(spark, sf_dir, tid), n, rows=rows))
-    groups = cut_lineage(df.select(*g).distinct()) if g else None
+    drawn = cut_lineage(S.reservoir_sample(t.project(df, "row_key"), n, rows=rows))
+    groups = cut_lineage(df.select(*t.group).distinct())
     exact = {q.qid: cut_lineage(exact_answer(df, t, q)) for q in queries}
     out = []
     for name in engines:
@@ -47,7 +52,7 @@ def compare(spark, sf_dir, tid: str, queries: list[AqpQuery], engines: tuple[str
         elif name.startswith("spn"):
             net = spn_of(spark, sf_dir, tid, name == "spn-universal", sample)
             size = net.bytes()
-            ask = lambda q: spn.spn_answer(net, groups, t, q)
+            ask = lambda q: spn.spn_answer(net, fitting(groups, q), t, q)
         else:
             size = n * 8 * (len(t.keys) + 2)
             ask = lambda q: sample_answer(drawn, t, q, rows, n)
@@ -55,6 +60,7 @@ def compare(spark, sf_dir, tid: str, queries: list[AqpQuery], engines: tuple[str
             t0 = time.perf_counter()
             got = cut_lineage(ask(q).drop("qid"))
             began += time.perf_counter() - t0
+            g = groups_of(t, q)
             keys = g or ["one"]
             a, b = exact[q.qid].drop("qid"), got
             if not g:
@@ -67,57 +73,74 @@ def compare(spark, sf_dir, tid: str, queries: list[AqpQuery], engines: tuple[str
     return out
 
 
+def by_template(queries: list[AqpQuery]) -> dict[str, list[AqpQuery]]:
+    out: dict[str, list[AqpQuery]] = {}
+    for q in queries:
+        out.setdefault(q.template, []).append(q)
+    return out
+
+
+def w1() -> dict[str, list[AqpQuery]]:
+    """W1: 30 queries, ten a function, over five templates in turn."""
+    return by_template(random_queries(["T01", "T02", "T03", "T04", "T05"], 30))
+
+
 @query("exp_x1_universal")
 def x1(spark, sf_dir):
-    """Light engine, universal product network and sampling: error, response time, space."""
+    """Light engine, universal product network and sampling on W1: error, response time, space."""
     rows = []
-    for tid in ("T01", "T03"):
-        rows += compare(spark, sf_dir, tid, random_queries([tid], 3), ("light", "spn-universal", "sample"), 10_000)
+    for tid, queries in w1().items():
+        rows += compare(spark, sf_dir, tid, queries, ("light", "spn-universal", "sample"), 10_000)
     return spark.createDataFrame(rows, ROW)
 
 
 @query("exp_x2_compact")
 def x2(spark, sf_dir):
-    """The product network on the template's columns only."""
+    """The product network on the template's columns only, on W1."""
     rows = []
-    for tid in ("T01", "T04"):
-        rows += compare(spark, sf_dir, tid, random_queries([tid], 3), ("light", "spn-compact"), 10_000)
+    for tid, queries in w1().items():
+        rows += compare(spark, sf_dir, tid, queries, ("light", "spn-compact"), 10_000)
     return spark.createDataFrame(rows, ROW)
 
 
 @query("exp_x3_simple")
 def x3(spark, sf_dir):
-    """Nine queries on events with a tenth and a half of the rows as the sample."""
+    """W3: nine queries on each template of events, also without groups and with an equality,
+    with a tenth and a half of the rows as the sample."""
     rows = []
     total = view(spark, sf_dir, "events").count()
-    grouped = [q for q in simple_queries() if q.group_by is None and not q.equals]
     for share in (0.1, 0.5):
-        got = compare(spark, sf_dir, "T06", grouped, ("light", "spn-compact", "sample"), int(total * share))
-        rows += [(e, f"{tid} {share}", *rest) for e, tid, *rest in got]
+        for t in ("T06", "T07"):
+            got = compare(spark, sf_dir, t, simple_queries(t), ("light", "spn-compact", "sample"), int(total * share))
+            rows += [(e, f"{tid} {share}", *rest) for e, tid, *rest in got]
     return spark.createDataFrame(rows, ROW)
 
 
 @query("exp_x4_encoders")
 def x4(spark, sf_dir):
-    """Encodings of the keys on a template with natural dependence and on one without."""
+    """Encodings of the keys on W1, on the correlated categories of W4, and on a template with
+    natural dependence; 30 queries each."""
     rows = []
-    for tid in ("T11", "T01"):
+    for tid, queries in (w1() | by_template(random_queries(["W4"], 30)) | by_template(random_queries(["T11"], 30))).items():
         for kind in ("skipgram", "onehot", "binary", "ordinal"):
-            got = compare(spark, sf_dir, tid, random_queries([tid], 3), ("light",), 10_000, TrainConfig(encoder=kind, net=NET))
+            got = compare(spark, sf_dir, tid, queries, ("light",), 10_000, TrainConfig(encoder=kind, net=NET))
             rows += [(kind, *rest) for _, *rest in got]
     return spark.createDataFrame(rows, ROW.replace("engine", "encoder"))
 
 
+LADDERS = {"T02": (0.025, 0.1, 0.3), "T03": (1 / 12, 0.25, 0.5), "T17": (0.025, 0.1, 0.3)}  # shares of the rows
+
+
 @query("exp_x5_cardinality")
 def x5(spark, sf_dir):
-    """Many groups: sampled and exact frequency tables, the product network and sampling by
-    sample size, COUNT."""
+    """W2, many groups: sampled and exact frequency tables, the product network and sampling
+    by sample size; 30 queries on each template."""
     rows = []
     total = view(spark, sf_dir, "lineitem").count()
-    queries = [q for q in random_queries(["T17"], 6, least=0.3) if q.af == "count"]
-    for share in (0.025, 0.1, 0.3):
-        got = compare(spark, sf_dir, "T17", queries, ("light", "light+ft", "spn-compact", "sample"), int(total * share))
-        rows += [(e, f"{tid} {share}", *rest) for e, tid, *rest in got]
+    for t, shares in LADDERS.items():
+        for share in shares:
+            got = compare(spark, sf_dir, t, random_queries([t], 30), ("light", "light+ft", "spn-compact", "sample"), int(total * share))
+            rows += [(e, f"{tid} {round(share, 3)}", *rest) for e, tid, *rest in got]
     return spark.createDataFrame(rows, ROW)
 
 
@@ -145,7 +168,7 @@ def x7(spark, sf_dir):
 def x8(spark, sf_dir):
     """Loss over components and vector sizes."""
     t = TEMPLATES["T01"]
-    got = grid_search(view(spark, sf_dir, t.view), t, [5, 10, 15, 20], [15, 25, 35], TrainConfig(sample=4000, net=NetConfig(epochs=5)))
+    got = grid_search(view(spark, sf_dir, t.view), t, [5, 10, 15, 20], [15, 20, 25, 30, 35], CFG)
     return spark.createDataFrame(got)
 
 

@@ -32,11 +32,23 @@ CFG = TrainConfig(sample=20_000, net=NET)
 _MADE: dict = {}
 
 
+# W4: ten classes of suppliers of like prices
+SIMILAR = QueryTemplate("W4", "lineitem", "ship_day", "sim_price", ("l_suppkey",), x_kind="discrete")
+
+
+def source(spark, sf_dir, tid: str):
+    """A template and its view."""
+    if tid == SIMILAR.name:
+        return SIMILAR, view(spark, sf_dir, SIMILAR.view).withColumn("sim_price", F.col("l_extendedprice") * (1 + (F.col("l_suppkey") % 10) / 5.0))
+    t = TEMPLATES[tid]
+    return t, view(spark, sf_dir, t.view)
+
+
 def model(spark, sf_dir, tid: str, cfg: TrainConfig = CFG):
     key = (spark.sparkContext.applicationId, sf_dir, tid, cfg)
     if key not in _MADE:
-        t = TEMPLATES[tid]
-        _MADE[key] = fit_models(view(spark, sf_dir, t.view), t, cfg)
+        t, df = source(spark, sf_dir, tid)
+        _MADE[key] = fit_models(df, t, cfg)
     return _MADE[key]
 
 

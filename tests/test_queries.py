@@ -141,3 +141,33 @@ def test_updates_insert_every_row(spark, sf01, monkeypatch):
     whole = {r["l_returnflag"]: r["count"] for r in Q.view(spark, sf01, "lineitem").where("ship_day BETWEEN 500 AND 1500").groupBy("l_returnflag").count().collect()}
     got = Q.after(spark, sf01, "full").where("af = 'count'").collect()
     assert sum(b.count() for b in taken) == p2.count() and {r["l_returnflag"]: r["exact"] for r in got} == whole
+
+
+def test_experiments_run_their_workloads(spark, sf, monkeypatch):
+    from collections import Counter
+
+    from mixaqp.queries import experiments as X
+
+    asked = Counter()
+    monkeypatch.setattr(X, "compare", lambda spark, sf, tid, queries, *rest: asked.update((tid, q.af) for q in queries) or [("e", tid, "count", 0.0, 0.0, 1)])
+    w1 = {(f"T0{k}", af): 2 for k in range(1, 6) for af in ("count", "sum", "avg")}
+    for run, want in (
+        (X.x1, w1),
+        (X.x2, w1),
+        (X.x3, {(t, af): 2 * 3 for t in ("T06", "T07") for af in ("count", "sum", "avg")}),
+        (X.x4, {k: 4 * n for k, n in (w1 | {(t, af): 10 for t in ("W4", "T11") for af in ("count", "sum", "avg")}).items()}),
+        (X.x5, {(t, af): 3 * 10 for t in ("T02", "T03", "T17") for af in ("count", "sum", "avg")}),
+    ):
+        asked.clear()
+        run(spark, sf)
+        assert asked == want
+
+
+def test_compare_takes_ungrouped_and_equality_queries(spark, sf):
+    from mixaqp.measures.workloads import simple_queries
+    from mixaqp.queries import experiments as X
+
+    for t in ("T06", "T07"):
+        rows = X.compare(spark, sf, t, simple_queries(t)[3:6], ("spn-compact", "sample", "light"), 500)
+        assert [(r[0], r[2]) for r in rows] == [(e, "sum") for e in ("spn-compact", "sample", "light")]
+        assert all(0 <= r[3] < 1 for r in rows), rows
