@@ -146,8 +146,8 @@ def x5(spark, sf_dir):
 
 @query("exp_x6_updates")
 def x6(spark, sf_dir):
-    """Error after each insert batch by method, on drifting inserts."""
-    return track(spark, sf_dir, batches=3, drift=True)
+    """Error after each of 19 insert batches by method, on drifting inserts."""
+    return track(spark, sf_dir, drift=True)
 
 
 @query("exp_x7_parallel")

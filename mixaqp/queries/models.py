@@ -459,7 +459,7 @@ for _m, _name in (("full", "upd_mdn_base_lr"), ("scaled", "upd_mdn_small_lr")):
     _after(_m, _name)
 
 
-def track(spark, sf_dir, methods=("ft", "full", "scaled"), batches: int = 4, each: int = 300, drift: bool = False):
+def track(spark, sf_dir, methods=("ft", "full", "scaled"), batches: int = 19, each: int = 300, drift: bool = False):
     """(method, batch_id, rel_err, change): mean error of three queries after every batch,
     against all rows seen so far."""
     t = TEMPLATES["T01"]
@@ -477,7 +477,7 @@ def track(spark, sf_dir, methods=("ft", "full", "scaled"), batches: int = 4, eac
         for m in methods:
             models[m] = U.insert(models[m], inserts.where(F.col("batch_id") == b).drop("batch_id", "sample_key"), m)
             e = M.relative_error(exact, answer(models[m], queries), ["l_returnflag", "qid"]).agg(F.avg("rel_err").alias("rel_err"))
-            e = e.select(F.lit(m).alias("method"), F.lit(b).alias("batch_id"), "rel_err")
+            e = cut_lineage(e.select(F.lit(m).alias("method"), F.lit(b).alias("batch_id"), "rel_err"))
             rows = e if rows is None else rows.unionByName(e)
     return M.error_change(cut_lineage(rows))
 

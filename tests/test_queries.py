@@ -171,3 +171,18 @@ def test_compare_takes_ungrouped_and_equality_queries(spark, sf):
         rows = X.compare(spark, sf, t, simple_queries(t)[3:6], ("spn-compact", "sample", "light"), 500)
         assert [(r[0], r[2]) for r in rows] == [(e, "sum") for e in ("spn-compact", "sample", "light")]
         assert all(0 <= r[3] < 1 for r in rows), rows
+
+
+@pytest.mark.parametrize("key", ["exp_x6_updates", "upd_error_track"])
+def test_updates_are_tracked_over_19_batches(spark, sf01, monkeypatch, key):
+    from collections import Counter
+
+    from mixaqp.queries import models as Q
+
+    taken = Counter()
+    monkeypatch.setattr(Q, "base_model", lambda *a: "model")
+    monkeypatch.setattr(Q, "answer", lambda m, q: spark.createDataFrame([("A", 1, 1.0)], "l_returnflag string, qid int, estimate double"))
+    monkeypatch.setattr(Q.U, "insert", lambda m, b, how: taken.update([how]) or m)
+    got = QUERIES[key](spark, sf01)
+    assert taken == {"ft": 19, "full": 19, "scaled": 19}
+    assert sorted(r[0] for r in got.where("method = 'full'").select("batch_id").collect()) == list(range(19))
