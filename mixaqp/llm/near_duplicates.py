@@ -49,7 +49,7 @@ BLOCK_CHARS = 8_000_000  # of the texts of a block, on average
 CACHE_WORDS = 200_000
 FEW_EDGES = 250_000  # edges whose components one task may find
 MULTIPLY, SHIFT = np.uint64(0xFF51AFD7ED558CCD), np.uint64(32)
-SIGNED = "doc_id long, set_id binary, signature binary, chars long"
+SIGNED = "doc_id long, set_id binary, signature binary, chars long, text_key long"
 
 
 # --- sets and signatures ----------------------------------------------------
@@ -102,8 +102,8 @@ def signature(s: np.ndarray, family: tuple[np.ndarray, np.ndarray]) -> np.ndarra
 
 
 def sign(docs: DataFrame, step: int = 256) -> DataFrame:
-    """doc_id, set_id (16 bytes of the whole set), signature and length of every row; the
-    first two null where there is no shingle or no id."""
+    """doc_id, set_id (16 bytes of the whole set), signature, length and a hash of the text of
+    every row; set_id and signature null where there is no shingle or no id."""
 
     def run(batches):
         family = hash_family(BANDS * ROWS)
@@ -117,9 +117,9 @@ def sign(docs: DataFrame, step: int = 256) -> DataFrame:
                     s = shingles(None if doc is None else text, cache)
                     sets.append(set_digest(s) if s.size else None)
                     signatures.append(signature(s, family).tobytes() if s.size else None)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary()), pa.array(signatures, pa.binary()), pc.utf8_length(part.column(1)).cast(pa.int64())], names=["doc_id", "set_id", "signature", "chars"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary()), pa.array(signatures, pa.binary()), pc.utf8_length(part.column(1)).cast(pa.int64()), part.column(2)], names=["doc_id", "set_id", "signature", "chars", "text_key"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, SIGNED)
+    return docs.select("doc_id", "text", F.xxhash64("text").alias("text_key")).mapInArrow(run, SIGNED)
 
 
 # --- Bayesian pruning -------------------------------------------------------
@@ -287,8 +287,9 @@ def bit_table(owner: np.ndarray, code: np.ndarray, n: int, first: int, wide: int
 # --- the operator -----------------------------------------------------------
 
 
-def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
-    """doc_id, class_id and n_links (rows of similarity >= threshold) of every row."""
+def classes(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """doc_id, a hash of the text, class_id and n_links (rows of similarity >= threshold) of
+    every row."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     signed = cut_lineage(sign(rows))
     sets = (
@@ -359,17 +360,23 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, tolerance: fl
     nodes = sets.select("set_id", "node", "rep", "copies").join(linked, "node", "left").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = nodes.groupBy("root").agg(F.min("rep").alias("class_id"))
     of_set = nodes.join(least, "root").select("set_id", "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    with_set = signed.where(F.col("set_id").isNotNull()).select("doc_id", "set_id").join(of_set, "set_id").select("doc_id", "class_id", "n_links")
-    alone = signed.where(F.col("set_id").isNull()).select("doc_id", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"))
+    with_set = signed.where(F.col("set_id").isNotNull()).select("doc_id", "text_key", "set_id").join(of_set, "set_id").select("doc_id", "text_key", "class_id", "n_links")
+    alone = signed.where(F.col("set_id").isNull()).select("doc_id", "text_key", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"))
     return with_set.unionByName(alone)
 
 
+def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """doc_id, class_id and n_links (rows of similarity >= threshold) of every row."""
+    return classes(docs, threshold, tolerance).drop("text_key")
+
+
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, without all but one row of each class. Rows
-    that repeat the kept id stay with it; rows without an id stay."""
-    classes = near_duplicates(docs)
-    gone = classes.where("doc_id <> class_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti")
+    that repeat the kept id stay with it; rows without an id stay. An id under several
+    texts is a row for each: only those of other ids' classes go."""
+    gone = classes(docs).where("doc_id <> class_id").select(F.col("doc_id").alias("gone_id"), "text_key").distinct()
+    at = (docs["doc_id"].cast("long") == gone["gone_id"]) & (F.xxhash64(docs["text"].cast("string")) == gone["text_key"])
+    return docs.join(gone, at, "left_anti")
 
 
 def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

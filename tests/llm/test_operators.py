@@ -346,6 +346,14 @@ def test_near_duplicates_on_odd_tables(spark, odd):
     assert sorted((r["doc_id"], r["class_id"], r["n_links"]) for r in got) == [(1, 1, 1), (1, 1, 1), (2, 1, 1), (3, 1, 1)]
 
 
+def test_one_of_each_takes_an_id_under_two_texts_as_two(spark):
+    a, b = " ".join(f"alpha{k}" for k in range(40)), " ".join(f"beta{k}" for k in range(40))
+    df = spark.createDataFrame([(3, b, "x"), (5, a, "y"), (5, b, "z"), (6, a, "w"), (7, None, "n"), (None, a, "m")], "doc_id long, text string, lang string")
+    got = near_duplicates.one_of_each(df)
+    assert got.columns == df.columns
+    assert sorted(r["lang"] for r in got.collect()) == ["m", "n", "x", "y"]
+
+
 def test_pruning_keeps_pairs_at_the_threshold():
     """The chance that a pair of similarity 0.8 is dropped anywhere stays tiny."""
     stages = near_duplicates.least_agreements()
