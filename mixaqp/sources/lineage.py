@@ -1,15 +1,28 @@
-"""Reliable lineage cuts in the folder that the cluster shares."""
+"""Reliable lineage cuts and folders in the storage that the cluster shares."""
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 
+_LOCAL: dict[str, str] = {}  # a session's temporary folder, on a local master only
+
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir; a temporary folder only where it is unset."""
-    conf = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return conf.rstrip("/") if conf else tempfile.mkdtemp(prefix="mixaqp-")
+    """spark.checkpoint.dir. Where it is unset, a local master gets a temporary folder that
+    goes when Python ends; on a cluster, whose machines share no such folder, it is an error."""
+    sc = spark.sparkContext
+    found = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
+    if found:
+        return found.rstrip("/")
+    if not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    if sc.applicationId not in _LOCAL:
+        _LOCAL[sc.applicationId] = tempfile.mkdtemp(prefix="mixaqp-")
+        atexit.register(shutil.rmtree, _LOCAL[sc.applicationId], ignore_errors=True)
+    return _LOCAL[sc.applicationId]
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:
@@ -17,3 +30,10 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     if sc.getCheckpointDir() is None:
         sc.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint(eager=True)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a folder of ours through the file system that holds it; a missing one is fine."""
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
