@@ -1,13 +1,17 @@
-"""Shared helpers: reading tables, the hold-out rule, bounded label samples,
-lineage cuts and caches that live as long as a Python worker."""
+"""Shared helpers: reading tables, the hold-out rule, bounded label samples and caches that
+live as long as a Python worker."""
 from __future__ import annotations
 
 import sys
-import tempfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.lineage import cut_lineage, shared_folder  # noqa: F401 - used by the operators
+
+CACHED_CHARS = 64  # longer strings are not kept in caches, whose bounds count entries
+SHIFT = 48  # bits of a hash below its bucket's: 65,536 buckets
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -24,14 +28,20 @@ def held_out(doc_id: str | Column = "doc_id") -> Column:
     return F.coalesce(fold_remainder(doc_id) == 0, F.lit(False))
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in spark.checkpoint.dir; a temporary folder only where that is unset."""
-    spark = df.sparkSession
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        shared = sc.getConf().get("spark.checkpoint.dir")
-        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="mixaqp-checkpoint-"))
-    return df.checkpoint(eager=True)
+def least_ids(df: DataFrame, seed: str, bound: int) -> DataFrame:
+    """At most ``bound`` rows of distinct doc_id, those whose id hashes lowest. Sketches of the
+    ids in each hash bucket tell how far the lowest reach, with half as many again to be safe,
+    so that only rows up to there are put in order, whatever the number of partitions.
+    ``df`` must have one row an id, or doc_id only."""
+    h = F.xxhash64(F.lit(seed), "doc_id")
+    reach = F.shiftright(h, SHIFT)
+    taken, last = 0, None
+    for row in df.groupBy(reach.alias("b")).agg(F.approx_count_distinct("doc_id", 0.1).alias("n")).orderBy("b").collect():  # at most 65,536 rows
+        taken, last = taken + row["n"], row["b"]
+        if taken >= 1.5 * bound:
+            break
+    low = df.where(F.lit(False) if last is None else reach <= last).distinct()
+    return low.orderBy(h, "doc_id").limit(bound)
 
 
 def label_sample(labels: DataFrame, value: Column, bound: int) -> DataFrame:
@@ -44,13 +54,15 @@ def label_sample(labels: DataFrame, value: Column, bound: int) -> DataFrame:
         .groupBy("doc_id")
         .agg(F.max("y").alias("y"))
     )
-    return known.orderBy(F.xxhash64(F.lit("sample"), "doc_id"), "doc_id").limit(bound)
+    return least_ids(known, "sample", bound)
 
 
 def labelled_texts(docs: DataFrame, labels: DataFrame, value: Column, bound: int) -> DataFrame:
-    """(doc_id, text, y) of a bounded label sample; the sample is what is broadcast."""
+    """(doc_id, text, y), at most ``bound`` rows: of several texts of one id the least counts.
+    The sample of labels is what is broadcast."""
     sample = label_sample(labels, value, bound)
-    return docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")
+    met = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(sample), "doc_id")
+    return met.groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y"))
 
 
 def worker_cache(name: str, make, version: str = ""):

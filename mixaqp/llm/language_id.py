@@ -6,13 +6,16 @@ forward recursion; a text's is the product over its words. The tables are fitted
 expectation-maximisation (forward-backward expected counts) on a bounded sample of
 labelled texts; every text is then scored whole.
 
-Words are runs of letters, in lower case, with the vocabulary's word-start mark. A
-word of over ``LONGEST`` characters is cut into stretches of that many. A character
-outside the vocabulary has one small fixed probability in every language.
+Words are runs of letters (and of the few number-like signs that count as parts of words),
+in lower case, with the vocabulary's word-start mark. Words of up to ``SHORT`` characters
+are summed many at a time; longer ones, whose probabilities would underflow, one by one
+in logarithms: the same sum over the whole word. A character outside the vocabulary has one
+small fixed probability in every language.
 
 Null texts and texts without a letter give ``und`` and score 0. Without any usable
-label every text gives ``und``. Ties go to the alphabetically first language. Rows
-repeat as they come; extra columns are ignored.
+label (an empty table of documents among them) every text gives ``und`` and 0. Ties go to
+the alphabetically first language. Rows repeat as they come, and of rows that repeat an id
+all are learnt from; extra columns are ignored; an empty table gives an empty result.
 """
 from __future__ import annotations
 
@@ -24,12 +27,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded, cut_lineage, fold_remainder, held_out, table, worker_cache
+from .common import bounded, cut_lineage, fold_remainder, held_out, least_ids, table, worker_cache
 from .token_counts import vocabulary_path
 
 VOCABULARY = "piece_bpe_32k.model"
 WORD = re.compile(r"[^\W\d_]+")
-SAMPLE, ROUNDS, SMOOTHING, LONGEST, UNKNOWN = 6000, 2, 0.05, 30, 1e-7
+SAMPLE, ROUNDS, SMOOTHING, SHORT, UNKNOWN = 6000, 2, 0.05, 30, 1e-7
 CACHE_WORDS = 400_000
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double"
 UND = "und"
@@ -37,13 +40,11 @@ MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
 def words_of(text: str | None) -> list[str]:
-    out = []
-    for w in WORD.findall((text or "").lower()):
-        if len(w) <= LONGEST:
-            out.append(w)
-        else:
-            out += [w[i : i + LONGEST] for i in range(0, len(w), LONGEST)]
-    return out
+    return WORD.findall((text or "").lower())
+
+
+def has_letter(words: list[str]) -> bool:
+    return any(w.isalpha() or any(map(str.isalpha, w)) for w in words)
 
 
 class Pieces:
@@ -54,7 +55,7 @@ class Pieces:
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
         names = {model.id_to_piece(i) for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))}
-        self.names = sorted(p for p in names if len(p) <= 16)
+        self.names = sorted(names)
         self.longest = max(map(len, self.names))
         hashes = np.array([self.one(p) for p in self.names], dtype=np.uint64)
         order = np.argsort(hashes)
@@ -100,6 +101,52 @@ class Pieces:
         return n, word, start, end, piece
 
 
+    def spans_of_long(self, word: str):
+        """The same (start, end, piece) for one word of any length, a piece size at a time."""
+        flat = np.frombuffer(("▁" + word).encode("utf-32-le"), dtype=np.uint32).astype(np.uint64) + np.uint64(1)
+        h, found = np.zeros(flat.size, dtype=np.uint64), []
+        with np.errstate(over="ignore"):
+            for size in range(1, min(self.longest, flat.size) + 1):
+                start = np.arange(flat.size - size + 1)
+                h = h[: start.size] * MIX + flat[size - 1 :]
+                at = np.minimum(np.searchsorted(self.hashes, h), self.hashes.size - 1)
+                hit = self.hashes[at] == h
+                piece = np.where(hit, self.ids[at], -1)
+                on = slice(None) if size == 1 else hit
+                found.append((start[on], start[on] + size, piece[on]))
+        start, end, piece = (np.concatenate(x) for x in zip(*found))
+        order = np.lexsort((start, end))
+        return start[order], end[order], piece[order]
+
+
+def log_sum(a: np.ndarray) -> np.ndarray:
+    """Logarithm of the sum of exponentials down the columns."""
+    top = a.max(axis=0)
+    return top + np.log(np.exp(a - top).sum(axis=0))
+
+
+def log_forward(size: int, start: np.ndarray, end: np.ndarray, log_weight: np.ndarray) -> np.ndarray:
+    """log of the summed probability of all cuts of each prefix of one word, by language."""
+    alpha = np.full((size + 1, log_weight.shape[1]), -np.inf)
+    alpha[0] = 0.0
+    edge = np.searchsorted(end, np.arange(1, size + 2))
+    for e in range(1, size + 1):
+        on = slice(edge[e - 1], edge[e])
+        alpha[e] = log_sum(alpha[start[on]] + log_weight[on])
+    return alpha
+
+
+def log_backward(size: int, start: np.ndarray, end: np.ndarray, log_weight: np.ndarray) -> np.ndarray:
+    beta = np.full((size + 1, log_weight.shape[1]), -np.inf)
+    beta[size] = 0.0
+    order = np.argsort(start, kind="stable")
+    edge = np.searchsorted(start[order], np.arange(size + 1))
+    for s in range(size - 1, -1, -1):
+        on = order[edge[s] : edge[s + 1]]
+        beta[s] = log_sum(beta[end[on]] + log_weight[on])
+    return beta
+
+
 def forward(n, word, start, end, weight):
     """alpha[word, position, language]: summed probability of all cuts of a prefix."""
     alpha = np.zeros((n.size, int(n.max()) + 1, weight.shape[1]))
@@ -132,20 +179,40 @@ def with_unknown(prob: np.ndarray) -> np.ndarray:
 
 def word_scores(pieces: Pieces, prob: np.ndarray, words: list[str]) -> np.ndarray:
     """Log probability of each word by language."""
-    n, word, start, end, piece = pieces.spans(words)
-    alpha = forward(n, word, start, end, with_unknown(prob)[piece])
-    return np.log(np.maximum(alpha[np.arange(n.size), n], 1e-300))
+    short = [k for k, w in enumerate(words) if len(w) <= SHORT]
+    out = np.zeros((len(words), prob.shape[1]))
+    weight = with_unknown(prob)
+    if short:
+        n, word, start, end, piece = pieces.spans([words[k] for k in short])
+        alpha = forward(n, word, start, end, weight[piece])
+        out[short] = np.log(np.maximum(alpha[np.arange(n.size), n], 1e-300))
+    for k in sorted(set(range(len(words))) - set(short)):
+        start, end, piece = pieces.spans_of_long(words[k])
+        out[k] = log_forward(len(words[k]) + 1, start, end, np.log(weight[piece]))[-1]
+    return out
 
 
 def expected_counts(pieces: Pieces, prob: np.ndarray, words: list[str], times: np.ndarray) -> np.ndarray:
     """Expected uses of each piece by language, ``times`` being uses of each word."""
-    n, word, start, end, piece = pieces.spans(words)
-    weight = with_unknown(prob)[piece]
-    a, b = forward(n, word, start, end, weight), backward(n, word, start, end, weight)
-    whole = np.maximum(a[np.arange(n.size), n], 1e-300)
-    share = a[word, start] * weight * b[word, end] / whole[word] * times[word][:, None]
-    known = piece >= 0
-    return np.stack([np.bincount(piece[known], share[known, k], minlength=len(pieces.names)) for k in range(prob.shape[1])], axis=1)
+    weight, total = with_unknown(prob), np.zeros(prob.shape)
+    short = np.array([len(w) <= SHORT for w in words], dtype=bool)
+
+    def add(piece: np.ndarray, share: np.ndarray) -> None:
+        known = piece >= 0
+        for k in range(prob.shape[1]):
+            total[:, k] += np.bincount(piece[known], share[known, k], minlength=len(pieces.names))
+
+    if short.any():
+        n, word, start, end, piece = pieces.spans([w for w, s in zip(words, short) if s])
+        a, b = forward(n, word, start, end, weight[piece]), backward(n, word, start, end, weight[piece])
+        whole = np.maximum(a[np.arange(n.size), n], 1e-300)
+        add(piece, a[word, start] * weight[piece] * b[word, end] / whole[word] * times[short][word][:, None])
+    for k in np.flatnonzero(~short):
+        start, end, piece = pieces.spans_of_long(words[k])
+        w, size = np.log(weight[piece]), len(words[k]) + 1
+        a, b = log_forward(size, start, end, w), log_backward(size, start, end, w)
+        add(piece, np.exp(a[start] + w + b[end] - a[-1]) * times[k])
+    return total
 
 
 def fit_languages(docs: DataFrame, path: str | None = None, bound: int = SAMPLE, rounds: int = ROUNDS) -> tuple[list[str], np.ndarray]:
@@ -155,7 +222,7 @@ def fit_languages(docs: DataFrame, path: str | None = None, bound: int = SAMPLE,
     known = docs.select("doc_id", F.col("lang").alias("y"), "text").where(
         F.col("y").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull() & (fold_remainder() != 0)
     )
-    ids = known.select("doc_id", F.xxhash64(F.lit("lang"), "doc_id").alias("h")).orderBy("h", "doc_id").limit(bound).select("doc_id").distinct()
+    ids = least_ids(known.select("doc_id"), "lang", bound)
 
     def count_words(batches):
         for frame in batches:
@@ -207,10 +274,11 @@ class Scorer:
         self.scores = np.zeros((CACHE_WORDS // 4, prob.shape[1]))
 
     def totals(self, texts: list[str | None]) -> np.ndarray:
-        """Summed log probabilities of each text by language; NaN without a letter."""
+        """Summed log probabilities of each text by language; NaN without a letter. Long words
+        are not remembered, so that the bound on entries bounds the bytes."""
         bounded(self.cache, CACHE_WORDS)
         words = [words_of(t) for t in texts]
-        new = list({w for ws in words for w in ws if w not in self.cache})
+        new = list({w for ws in words for w in ws if w not in self.cache and len(w) <= SHORT})
         base = len(self.cache)
         while base + len(new) > len(self.scores):
             self.scores = np.vstack([self.scores, np.zeros_like(self.scores)])
@@ -220,8 +288,11 @@ class Scorer:
             self.scores[base + lo : base + lo + len(part)] = word_scores(self.pieces, self.prob, part)
         out = np.full((len(texts), self.prob.shape[1]), np.nan)
         for i, ws in enumerate(words):
-            if ws and any(w.isalpha() for w in ws):
-                out[i] = self.scores[np.fromiter(map(self.cache.__getitem__, ws), dtype=np.int64, count=len(ws))].sum(axis=0)
+            if has_letter(ws):
+                known = [self.cache[w] for w in ws if len(w) <= SHORT]
+                out[i] = self.scores[np.array(known, dtype=np.int64)].sum(axis=0)
+                if len(known) < len(ws):
+                    out[i] += word_scores(self.pieces, self.prob, [w for w in ws if len(w) > SHORT]).sum(axis=0)
         return out
 
 
