@@ -3,16 +3,23 @@
 P(grade <= k) = sigmoid(threshold[k] - w.x): one weight vector for all grades and
 ordered thresholds. A text's features are its blank-separated tokens, each hashed
 twice: its letters in lower case, and its shape (upper, lower, digit and other
-runs); x is their mean. The model is fitted on a bounded sample of graded texts by
-full-batch Adam, then gives each text its expected grade and the probability of
-reaching the grade to keep.
+runs), both of the whole token; x is their mean. The model is fitted on a bounded sample
+of graded texts by full-batch Adam, then gives each text its expected grade and the
+probability of reaching the grade to keep.
+
+The sample: at most ``SAMPLE`` texts by the hash of their id and, in that order, no more
+than ``FEATURES`` hashed features, since those come to the driver. Scores are for whole texts.
 
 The grades of the given labels are 0 (quality 0), 1 (quality 1 and toxic) and 2
-(quality 1 and not toxic); a null label of either kind leaves the row out.
+(quality 1 and not toxic); a null label of either kind leaves the row out. Of several labels
+of one id the best grade counts, of several texts the least.
 
 Null and blank texts have no feature: x = 0 and only the thresholds speak. Without
-grades below and above each threshold nothing is learnt: the model is None, the
-expected grade and tail probability are null and everything is kept.
+grades below and above each threshold (an empty table of labels or documents among that)
+nothing is learnt: the model is None, the expected grade and tail probability are null and
+everything is kept. A tail probability that equals the least one is kept. Rows repeat as
+they come; extra columns are ignored by ``grade_documents`` and kept by ``keep_good``; an
+empty table gives an empty result.
 """
 from __future__ import annotations
 
@@ -26,9 +33,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded, labelled_texts, table, worker_cache
+from .common import CACHED_CHARS, bounded, cut_lineage, labelled_texts, table, worker_cache
 
-BUCKETS, SAMPLE, ROUNDS, RATE, RIDGE = 1 << 18, 6000, 150, 0.3, 1e-7
+BUCKETS, SAMPLE, FEATURES, ROUNDS, RATE, RIDGE = 1 << 18, 6000, 20_000_000, 150, 0.3, 1e-7
 CACHE_TOKENS = 200_000
 SCHEMA = "doc_id long, expected_grade double, tail_probability double, keep boolean"
 SHAPES = ((re.compile(r"[^\W\d_]+"), lambda m: "A" if len(m[0]) > 1 and m[0].isupper() else "a"), (re.compile(r"\d+"), "9"), (re.compile(r"([^\w\s])\1+"), r"\1+"))
@@ -40,20 +47,27 @@ def graded(quality: str = "quality", toxic: str = "toxic") -> Column:
 
 
 def token_buckets(token: str) -> tuple[int, int]:
-    shape = token[:200]
+    shape = token
     for pattern, mark in SHAPES:
         shape = pattern.sub(mark, shape)
     word = "".join(c for c in token.lower() if c.isalnum())
     return zlib.crc32(b"w" + word.encode()) % BUCKETS, zlib.crc32(b"s" + shape.encode()) % BUCKETS
 
 
+def remembered(tokens: set[str], cache: dict, value) -> dict:
+    """Puts the values of new tokens into the cache; those of long ones are handed back."""
+    long = {}
+    for t in tokens:
+        if t not in cache:
+            (cache if len(t) <= CACHED_CHARS else long)[t] = value(t)
+    return long
+
+
 def features(text: str | None, cache: dict) -> tuple[np.ndarray, np.ndarray]:
     """Buckets and mean counts of a text."""
     tokens = (text or "").split()
-    for t in set(tokens):
-        if t not in cache:
-            cache[t] = token_buckets(t)
-    idx = np.array([b for t in tokens for b in cache[t]], dtype=np.int64)
+    long = remembered(set(tokens), cache, token_buckets)
+    idx = np.array([b for t in tokens for b in (cache[t] if t in cache else long[t])], dtype=np.int64)
     where, n = np.unique(idx, return_counts=True)
     return where, n / max(1, len(tokens))
 
@@ -106,8 +120,9 @@ def fit_ordinal(rows: list[np.ndarray], values: list[np.ndarray], grades: np.nda
     return Ordinal(w, np.cumsum(np.r_[free[:1], np.exp(free[1:])]))
 
 
-def fit_quality(docs: DataFrame, labels: DataFrame, grade: Column | None = None, bound: int = SAMPLE) -> Ordinal | None:
-    """The model from at most ``bound`` graded texts outside the held-out fold."""
+def fit_quality(docs: DataFrame, labels: DataFrame, grade: Column | None = None, bound: int = SAMPLE, most: int = FEATURES) -> Ordinal | None:
+    """The model from at most ``bound`` graded texts outside the held-out fold with at most
+    ``most`` features."""
     sample = labelled_texts(docs, labels, graded() if grade is None else grade, bound)
 
     def hashed(batches):
@@ -115,9 +130,17 @@ def fit_quality(docs: DataFrame, labels: DataFrame, grade: Column | None = None,
         for frame in batches:
             bounded(cache, CACHE_TOKENS)
             both = [features(t, cache) for t in frame["text"]]
-            yield pd.DataFrame({"y": frame["y"].astype("int32"), "idx": [b[0].astype("int32") for b in both], "val": [b[1].astype("float32") for b in both]})
-
-    got = sample.select("text", "y").mapInPandas(hashed, "y int, idx array<int>, val array<float>").toPandas()  # at most ``bound`` rows
+            yield pd.DataFrame({"h": frame["h"], "y": frame["y"].astype("int32"), "idx": [b[0].astype("int32") for b in both], "val": [b[1].astype("float32") for b in both]})
+
+    h = F.xxhash64(F.lit("sample"), "doc_id").alias("h")
+    held = cut_lineage(sample.select(h, "text", "y").mapInPandas(hashed, "h long, y int, idx array<int>, val array<float>"))
+    total, last = 0, None
+    for row in held.select("h", F.size("idx").alias("n")).orderBy("h").collect():  # at most ``bound`` rows
+        total += row["n"]
+        if total > most and last is not None:
+            break
+        last = row["h"]
+    got = held.where(F.col("h") <= F.lit(last)).orderBy("h").drop("h").toPandas()  # at most ``most`` features, or one text
     if not len(got):
         return None
     return fit_ordinal([np.asarray(x, dtype=np.int64) for x in got["idx"]], [np.asarray(x, dtype=float) for x in got["val"]], got["y"].to_numpy(np.int64))
@@ -134,12 +157,13 @@ class Grader:
         if not tokens:
             return 0.0
         bounded(self.cache, CACHE_TOKENS)
-        w = self.model.weights
-        for t in set(tokens):
-            if t not in self.cache:
-                a, b = token_buckets(t)
-                self.cache[t] = float(w[a] + w[b])
-        return sum(map(self.cache.__getitem__, tokens)) / len(tokens)
+        long = remembered(set(tokens), self.cache, self.weight)
+        get = self.cache.__getitem__ if not long else lambda t: long[t] if t in long else self.cache[t]
+        return sum(map(get, tokens)) / len(tokens)
+
+    def weight(self, token: str) -> float:
+        a, b = token_buckets(token)
+        return float(self.model.weights[a] + self.model.weights[b])
 
 
 def grade_documents(docs: DataFrame, model: Ordinal | None, keep_from: int = 1, least: float = 0.5, step: int = 512) -> DataFrame:
