@@ -1,14 +1,17 @@
 """Exact top-k search by tiled matrix products.
 
-Vectors become whole numbers, floor(1024 x). Candidates are dealt over shards and
-queries over blocks by hashes of their ids; each (block, shard) cell multiplies
-tiles, keeps a partial selection of k per query and tile, and the shards' lists
-merge as a tree. The query set, a hundredth of all rows, meets all rows in blocks.
+Vectors become whole numbers, floor(1024 x). Candidates are dealt over shards by a hash
+of their id, bounded by rows and by bytes, and each shard meets all queries, which stream
+past it: a batch of queries multiplies the shard tile by tile, a partial selection keeps k
+a tile and query, and the shards' lists merge as a tree. The query set, a hundredth of all
+rows, is what is copied, once for each shard; candidates move once.
 
 A product is exact: in double precision while |x|.|y| cannot reach 2^53, else in
 64-bit or unbounded integers; a score beyond 64 bits raises an error. Vectors of
 unlike lengths never meet. Rows that repeat an id count once, by their least vector;
-a query's own id is no candidate of its.
+a query's own id is no candidate of its. Ties in score go to the smaller id. Extra columns
+are ignored; an empty table of either side, or one without a usable vector, gives an
+empty result, and fewer than k candidates give as many rows.
 """
 from __future__ import annotations
 
@@ -18,10 +21,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
-from .vectors import bucket, matrix, merge_tree, parts, sized, usable
+from .vectors import bucket, distinct_queries, matrix, meet, merge_tree, parts, shards_of, to_every_shard, usable
 
 K, SCALE, TILE = 10, 1024, 4096
-SHARDS, BLOCKS = (16_384, 262_144, 64), (4096, 65_536, 16)  # least and most rows of a part, and parts aimed at
+SHARDS = (16_384, 262_144, 64)  # least and most rows of a shard, and shards aimed at
+LISTS = "query_id long, shard int, vec_id long, score long"
 
 
 def whole(m: np.ndarray, scale: int) -> np.ndarray:
@@ -64,42 +68,54 @@ def select(score: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.n
     return row[place < k], col[place < k]
 
 
+def load(dims: int, batches: list[pa.RecordBatch], scale: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and whole vectors of a shard, one row for each id; repeated rows go batch by batch."""
+    ids, rows = np.zeros(0, dtype=np.int64), np.zeros((0, dims))
+    kept = []
+    for batch in batches:
+        got = first_rows(batch.column("vec_id").to_numpy(), matrix(batch.column("embedding"), dims))
+        if ids.size and got[0].size and got[0][0] == ids[-1]:  # rows come by id: only the border can repeat
+            border = first_rows(np.r_[ids[-1:], got[0][:1]], np.r_[rows[-1:], got[1][:1]])
+            kept[-1] = (kept[-1][0][:-1], kept[-1][1][:-1])
+            got = (got[0], np.r_[border[1], got[1][1:]])
+        ids, rows = got
+        kept.append(got)
+    ids, rows = (np.concatenate(x) for x in zip(*kept))
+    return ids, whole(rows, scale)
+
+
+def best_of(qid: np.ndarray, qm: np.ndarray, cid: np.ndarray, cm: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(query ids, candidate ids, scores): the k best of a shard for each query."""
+    lowest, kept = np.iinfo(np.int64).min, []
+    for b in range(0, cid.size, TILE):
+        ids = cid[b : b + TILE]
+        s = tile_scores(qm, cm[b : b + TILE])
+        own = qid[:, None] == ids[None, :]
+        # its own id leaves its place to the next best
+        row, col = select(np.where(own, lowest, s), ids, k)
+        ok = ~own[row, col]
+        kept.append((row[ok], ids[col[ok]], s[row[ok], col[ok]]))
+    row, ids, s = (np.concatenate(x) for x in zip(*kept))
+    order = np.lexsort((ids, -s, row))
+    row, ids, s = row[order], ids[order], s[order]
+    best = np.arange(row.size) - np.searchsorted(row, row) < k
+    return qid[row[best]], ids[best], s[best]
+
+
 def top_k(queries: DataFrame, candidates: DataFrame, k: int = K, scale: int = SCALE, shard: int | None = None) -> DataFrame:
     """query_id, rank, vec_id and score over frames of vec_id and embedding."""
-    q, c = usable(queries), usable(candidates)
-    n, m = c.count(), q.count()
-    shards, blocks = parts(n, shard or sized(n, *SHARDS)), parts(m, sized(m, *BLOCKS))
-    q = q.withColumn("block", bucket(blocks, "block")).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    c = c.withColumn("shard", bucket(shards, "shard")).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-
-    def cell(left: pa.Table, right: pa.Table) -> pa.Table:
-        out: list[tuple] = []
-        if left.num_rows and right.num_rows:
-            dims, number = left.column("dims")[0].as_py(), left.column("shard")[0].as_py()
-            qid, qm = first_rows(left.column("vec_id").to_numpy(), matrix(left.column("embedding"), dims))
-            cid, cm = first_rows(right.column("vec_id").to_numpy(), matrix(right.column("embedding"), dims))
-            qm, cm = whole(qm, scale), whole(cm, scale)
-            lowest = np.iinfo(np.int64).min
-            for a in range(0, qid.size, TILE // 4):
-                kept: list[tuple] = []
-                for b in range(0, cid.size, TILE):
-                    ids = cid[b : b + TILE]
-                    s = tile_scores(qm[a : a + TILE // 4], cm[b : b + TILE])
-                    own = qid[a : a + TILE // 4, None] == ids[None, :]
-                    # its own id leaves its place to the next best
-                    row, col = select(np.where(own, lowest, s), ids, k)
-                    ok = ~own[row, col]
-                    kept.append((row[ok], ids[col[ok]], s[row[ok], col[ok]]))
-                row, ids, s = (np.concatenate(x) for x in zip(*kept))
-                order = np.lexsort((ids, -s, row))
-                row, ids, s = row[order], ids[order], s[order]
-                best = np.arange(row.size) - np.searchsorted(row, row) < k
-                out.append((qid[a : a + TILE // 4][row[best]], np.full(int(best.sum()), number), ids[best], s[best]))
-        cols = [np.concatenate(x) for x in zip(*out)] if out else [np.array([], dtype=np.int64)] * 4
-        return pa.table({n: pa.array(v, t) for n, v, t in zip(("query_id", "shard", "vec_id", "score"), cols, (pa.int64(), pa.int32(), pa.int64(), pa.int64()))})
-
-    keys = ["dims", "block", "shard"]
-    lists = q.groupBy(*keys).cogroup(c.groupBy(*keys)).applyInArrow(cell, "query_id long, shard int, vec_id long, score long")
+    c = usable(candidates)
+    shards = parts(c.count(), shard) if shard else shards_of(c, *SHARDS)
+
+    def ask(loaded, dims: int, number: int, batch: pa.RecordBatch) -> pa.RecordBatch:
+        cid, cm = loaded
+        qid, qm = batch.column("vec_id").to_numpy(), whole(matrix(batch.column("embedding"), dims), scale)
+        got = [best_of(qid[a : a + TILE // 4], qm[a : a + TILE // 4], cid, cm, k) for a in range(0, qid.size, TILE // 4)]
+        q, ids, s = (np.concatenate(x) for x in zip(*got))
+        return pa.RecordBatch.from_arrays([pa.array(q), pa.array(np.full(q.size, number, dtype=np.int32)), pa.array(ids), pa.array(s)], names=["query_id", "shard", "vec_id", "score"])
+
+    held = c.select("dims", bucket(shards, "shard").alias("shard"), "vec_id", "embedding")
+    lists = meet(held, to_every_shard(distinct_queries(usable(queries)), shards), shards, ["vec_id"], lambda dims, rows: load(dims, rows, scale), ask, LISTS)
     return merge_tree(lists, k, shards, [-F.col("score"), F.col("vec_id")])
 
 

@@ -1,17 +1,23 @@
 """Approximate nearest neighbours: one navigable small-world hierarchy per shard.
 
-A shard holds at most about 131,072 vectors, dealt by a hash of the id. Its graph is
+A shard holds at most 131,072 vectors and ``SHARD_BYTES``, dealt by a hash of the id. Its graph is
 kept as flat arrays: for every layer a (nodes, degree) table of neighbour numbers, -1
 where empty. Building inserts batches of nodes: a batch searches the layers above
 for entry points, then each of its layers with a beam, picks diverse neighbours and
 links back. Beam search runs for many queries at once over those arrays. Equal
 vectors of a shard are one node with all their ids. Shards' lists merge as a tree.
 
-The index is a DataFrame, one row of arrays per shard, kept by a reliable checkpoint;
-search joins it to blocks of queries. Every usable row is indexed. Distances are
-Euclidean in double precision on the original vectors. Null and zero vectors and
-vectors with null or non-finite components take no part; vectors of unlike lengths
-never meet; rows that repeat an id and a vector count once.
+The index is a DataFrame, one row a node (its vector, its ids and its rows of the neighbour
+tables), kept by a reliable checkpoint, so that no cell grows with a shard and lost tasks
+don't build anew. A search brings each shard's rows to one task once, and all queries stream
+past it. Every usable row is indexed. The beam grows with the square root of a shard's nodes
+beyond the least shard size; README has the recall measured up to the largest.
+
+Distances are Euclidean in double precision on the original vectors; ties go to the smaller
+id. Null and zero vectors and vectors with null or non-finite components take no part;
+vectors of unlike lengths never meet; rows that repeat an id and a vector count once; of
+several queries with one id the least vector counts. Extra columns are ignored; an empty table
+of either side gives an empty result, and fewer than k candidates give as many rows.
 """
 from __future__ import annotations
 
@@ -21,11 +27,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import cut_lineage, table
-from .vectors import bucket, matrix, merge_tree, parts, sized, usable
+from .vectors import bucket, distinct_queries, matrix, meet, merge_tree, parts, runs, shards_of, to_every_shard, usable
 
-K, SHARDS, BLOCKS = 10, (8192, 131_072, 64), (2048, 32_768, 16)  # least and most rows of a part, and parts aimed at
+K, SHARDS = 10, (8192, 131_072, 64)  # least and most rows of a shard, and shards aimed at
 DEGREE, BUILD_BEAM, SEARCH_BEAM, EXPAND, BATCH = 16, 64, 160, 4, 512
-INDEX = "dims int, shard int, nodes int, vectors binary, layers binary, shape array<int>, top array<int>, ids binary, id_starts binary"
+INDEX = "dims int, shard int, node int, entry boolean, level int, vector array<double>, ids array<long>, links array<int>"
+LISTS = "query_id long, shard int, vec_id long, score double"
 
 
 def levels_of(n: int, degree: int = DEGREE) -> np.ndarray:
@@ -190,84 +197,104 @@ def search_graph(vectors: np.ndarray, layers: list[np.ndarray], entry: int, q: n
     return beam.search(q, at, layers[0], width)[0]
 
 
-def compact(m: np.ndarray) -> np.ndarray:
-    """Single precision where that loses nothing."""
-    small = m.astype(np.float32)
-    return small if (small == m).all() else m
+def node_rows(dims: int, shard: int, batches: list[pa.RecordBatch], step: int = 2048):
+    """The index rows of a shard: its graph, cut by node."""
+    pairs, vectors = [], []
+    for batch in batches:  # repeated rows go batch by batch
+        m, at = np.unique(matrix(batch.column("embedding"), dims), axis=0, return_inverse=True)
+        both = np.unique(np.stack([at.ravel(), batch.column("vec_id").to_numpy()], axis=1), axis=0)
+        vectors.append(m[both[:, 0]])
+        pairs.append(both[:, 1])
+    m, ids = np.concatenate(vectors), np.concatenate(pairs)
+    vectors, node = np.unique(m, axis=0, return_inverse=True)
+    own = np.unique(np.stack([node.ravel(), ids], axis=1), axis=0)
+    starts = np.searchsorted(own[:, 0], np.arange(len(vectors) + 1))
+    layers, entry = build_graph(vectors)
+    present = np.stack([(x >= 0).any(axis=1) for x in layers], axis=1)
+    level = (present * np.arange(1, len(layers) + 1)).max(axis=1, initial=1)  # layers with links
+    for lo in range(0, len(vectors), step):
+        hi = min(len(vectors), lo + step)
+        flat = [np.concatenate([layers[k][i] for k in range(level[i])]) for i in range(lo, hi)]
+        sizes = np.array([x.size for x in flat])
+        lists = lambda offsets, values, kind: pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(offsets)], pa.int32()), pa.array(values, kind))
+        yield pa.RecordBatch.from_arrays(
+            [
+                pa.array(np.full(hi - lo, dims), pa.int32()), pa.array(np.full(hi - lo, shard), pa.int32()), pa.array(np.arange(lo, hi), pa.int32()), pa.array(np.arange(lo, hi) == entry), pa.array(level[lo:hi], pa.int32()),
+                lists(np.full(hi - lo, dims), vectors[lo:hi].ravel(), pa.float64()), lists(np.diff(starts[lo : hi + 1]), own[starts[lo] : starts[hi], 1], pa.int64()), lists(sizes, np.concatenate(flat), pa.int32()),
+            ],
+            names=["dims", "shard", "node", "entry", "level", "vector", "ids", "links"],
+        )
 
 
 def build_index(candidates: DataFrame, shard: int | None = None) -> tuple[DataFrame, int]:
-    """One row of arrays per shard, and the number of shards."""
+    """One row a node, and the number of shards."""
     c = usable(candidates, zero=False)
-    n = c.count()
-    shards = parts(n, shard or sized(n, *SHARDS))
-
-    def build(t: pa.Table) -> pa.Table:
-        dims, number = t.column("dims")[0].as_py(), t.column("shard")[0].as_py()
-        ids = t.column("vec_id").to_numpy()
-        m = matrix(t.column("embedding"), dims)
-        vectors, node = np.unique(m, axis=0, return_inverse=True)
-        pairs = np.unique(np.stack([node.ravel(), ids], axis=1), axis=0)
-        starts = np.searchsorted(pairs[:, 0], np.arange(len(vectors) + 1))
-        layers, entry = build_graph(vectors)
-        return pa.table(
-            {
-                "dims": pa.array([dims], pa.int32()), "shard": pa.array([number], pa.int32()), "nodes": pa.array([len(vectors)], pa.int32()),
-                "vectors": pa.array([compact(vectors).tobytes()], pa.binary()), "layers": pa.array([b"".join(x.astype(np.int32).tobytes() for x in layers)], pa.binary()),
-                "shape": pa.array([[x.shape[1] for x in layers]], pa.list_(pa.int32())), "top": pa.array([[entry]], pa.list_(pa.int32())),
-                "ids": pa.array([pairs[:, 1].astype(np.int64).tobytes()], pa.binary()), "id_starts": pa.array([starts.astype(np.int64).tobytes()], pa.binary()),
-            }
-        )
+    shards = parts(c.count(), shard) if shard else shards_of(c, *SHARDS)
+    held = c.select("dims", bucket(shards, "shard").alias("shard"), F.lit(0).alias("side"), "vec_id", "embedding")
+    dealt = held.repartition(shards, "dims", "shard").sortWithinPartitions("dims", "shard", "vec_id")
+
+    def build(batches):
+        at, waiting = None, []
+        for dims, number, _, rows in runs(batches):
+            if (dims, number) != at and at:
+                yield from node_rows(*at, waiting)
+                waiting = []
+            at = (dims, number)
+            waiting.append(rows)
+        if at:
+            yield from node_rows(*at, waiting)
+
+    return cut_lineage(dealt.mapInArrow(build, INDEX)), shards
 
-    dealt = c.withColumn("shard", bucket(shards, "shard"))
-    return cut_lineage(dealt.groupBy("dims", "shard").applyInArrow(build, INDEX)), shards
+
+class Shard:
+    """A shard's rows as flat arrays again."""
+
+    def __init__(self, dims: int, batches: list[pa.RecordBatch]):
+        self.vectors = np.concatenate([matrix(b.column("vector"), dims) for b in batches])
+        n, depth = len(self.vectors), np.concatenate([b.column("level").to_numpy() for b in batches])
+        self.entry = int(np.flatnonzero(np.concatenate([b.column("entry").to_numpy(zero_copy_only=False) for b in batches]).astype(bool))[0])
+        self.ids = np.concatenate([b.column("ids").flatten().to_numpy() for b in batches])
+        self.starts = np.r_[0, np.cumsum(np.concatenate([b.column("ids").value_lengths().to_numpy() for b in batches]))]
+        links = np.concatenate([b.column("links").flatten().to_numpy() for b in batches])
+        at = np.r_[0, np.cumsum(np.concatenate([b.column("links").value_lengths().to_numpy() for b in batches]))][:-1]
+        self.layers = []
+        for k in range(int(depth.max())):
+            wide, on = DEGREE * (2 if k == 0 else 1), np.flatnonzero(depth > k)
+            table_ = np.full((n, wide), -1, dtype=np.int64)
+            table_[on] = links[at[on][:, None] + np.arange(wide)]
+            at = at + wide
+            self.layers.append(table_)
+
+    def nearest(self, qid: np.ndarray, qm: np.ndarray, k: int, width: int) -> list[tuple[int, int, float]]:
+        """(query id, id, distance) of the k nearest found of each query."""
+        beam, out = max(k + 1, round(width * max(1.0, len(self.vectors) / SHARDS[0]) ** 0.5)), []
+        for lo in range(0, len(qm), 256):
+            for i, nodes in enumerate(search_graph(self.vectors, self.layers, self.entry, qm[lo : lo + 256], beam)):
+                nodes = nodes[nodes >= 0]
+                d = np.sqrt(((self.vectors[nodes] - qm[lo + i]) ** 2).sum(axis=1))
+                best: list[tuple[float, int]] = []
+                for j in np.argsort(d, kind="stable"):
+                    if len(best) > k and d[j] > best[k][0]:
+                        break
+                    a, b = self.starts[nodes[j]], self.starts[nodes[j] + 1]
+                    mine = self.ids[a : min(b, a + k + 1)]  # ascending: the first k but itself are enough
+                    best += [(float(d[j]), int(x)) for x in mine if x != qid[lo + i]]
+                    best.sort()
+                out += [(int(qid[lo + i]), x, s) for s, x in best[:k]]
+        return out
 
 
 def search_index(queries: DataFrame, index: DataFrame, shards: int, k: int = K, width: int = SEARCH_BEAM) -> DataFrame:
-    """query_id, rank, vec_id and score; every block of queries meets every shard. The
-    beam is ``width`` in a shard of up to ``SHARDS[0]`` nodes and grows with the root of
-    the nodes beyond."""
-    q = usable(queries, zero=False)
-    m = q.count()
-    blocks = parts(m, sized(m, *BLOCKS))
-    q = q.withColumn("block", bucket(blocks, "block")).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    index = index.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-
-    def cell(left: pa.Table, right: pa.Table) -> pa.Table:
-        out = ([], [], [], [])
-        if left.num_rows and right.num_rows:
-            row = right.to_pylist()[0]
-            dims, n = row["dims"], row["nodes"]
-            kind = np.float32 if len(row["vectors"]) == 4 * n * dims else np.float64
-            vectors = np.frombuffer(row["vectors"], dtype=kind).reshape(n, dims).astype(np.float64)
-            flat, layers, at = np.frombuffer(row["layers"], dtype=np.int32).astype(np.int64), [], 0
-            for w in row["shape"]:
-                layers.append(flat[at : at + n * w].reshape(n, w))
-                at += n * w
-            ids, starts = np.frombuffer(row["ids"], dtype=np.int64), np.frombuffer(row["id_starts"], dtype=np.int64)
-            qid = left.column("vec_id").to_numpy()
-            qm = matrix(left.column("embedding"), dims)
-            beam = max(k + 1, round(width * max(1.0, n / SHARDS[0]) ** 0.5))
-            for lo in range(0, len(qm), 256):
-                found = search_graph(vectors, layers, row["top"][0], qm[lo : lo + 256], beam)
-                for i, nodes in enumerate(found):
-                    nodes = nodes[nodes >= 0]
-                    d = np.sqrt(((vectors[nodes] - qm[lo + i]) ** 2).sum(axis=1))
-                    best: list[tuple[float, int]] = []
-                    for j in np.argsort(d, kind="stable"):
-                        if len(best) > k and d[j] > best[k][0]:
-                            break
-                        a, b = starts[nodes[j]], starts[nodes[j] + 1]
-                        mine = ids[a : min(b, a + k + 1)]  # ascending: the first k but itself are enough
-                        best += [(float(d[j]), int(x)) for x in mine if x != qid[lo + i]]
-                        best.sort()
-                    for s, x in best[:k]:
-                        for column, value in zip(out, (int(qid[lo + i]), row["shard"], x, s)):
-                            column.append(value)
-        return pa.table({n: pa.array(v, t) for n, v, t in zip(("query_id", "shard", "vec_id", "score"), out, (pa.int64(), pa.int32(), pa.int64(), pa.float64()))})
-
-    keys = ["dims", "block", "shard"]
-    lists = q.groupBy(*keys).cogroup(index.groupBy(*keys)).applyInArrow(cell, "query_id long, shard int, vec_id long, score double")
+    """query_id, rank, vec_id and score; every query meets every shard. The beam is ``width``
+    in a shard of up to ``SHARDS[0]`` nodes and grows with the root of the nodes beyond."""
+    def ask(shard: Shard, dims: int, number: int, batch: pa.RecordBatch) -> pa.RecordBatch:
+        got = shard.nearest(batch.column("vec_id").to_numpy(), matrix(batch.column("embedding"), dims), k, width)
+        q, ids, d = zip(*got) if got else ((), (), ())
+        return pa.RecordBatch.from_arrays([pa.array(q, pa.int64()), pa.array([number] * len(q), pa.int32()), pa.array(ids, pa.int64()), pa.array(d, pa.float64())], names=["query_id", "shard", "vec_id", "score"])
+
+    q = to_every_shard(distinct_queries(usable(queries, zero=False)), shards)
+    lists = meet(index, q, shards, ["node"], Shard, ask, LISTS)
     return merge_tree(lists, k, shards, [F.col("score"), F.col("vec_id")])
 
 
