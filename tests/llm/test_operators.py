@@ -11,6 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from mixaqp.llm import exact_topk, graph_search, language_id, mixing, near_duplicates, packing, quality, registry, token_counts, toxicity, url_filters
+from mixaqp.llm import vectors as vector_parts
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 LONG = "word " * 30_000
@@ -166,6 +167,72 @@ def test_forward_sums_all_segmentations():
     assert np.allclose(sizes @ counts, 3 * 4)  # every character of "▁the" is covered once a use
 
 
+def brute_log(pieces, prob, word):
+    """The same sum by a plain recursion in logarithms, for words too long to enumerate."""
+    index, marked = {p: i for i, p in enumerate(pieces.names)}, "▁" + word
+    out = np.full((len(marked) + 1, prob.shape[1]), -np.inf)
+    out[0] = 0
+    for e in range(1, len(marked) + 1):
+        for s in range(max(0, e - pieces.longest), e):
+            piece = marked[s:e]
+            if piece in index or len(piece) == 1:
+                out[e] = np.logaddexp(out[e], out[s] + np.log(prob[index[piece]] if piece in index else np.full(prob.shape[1], language_id.UNKNOWN)))
+    return out[-1]
+
+
+def test_long_words_are_summed_whole():
+    pieces = language_id.Pieces(token_counts.vocabulary_path(language_id.VOCABULARY))
+    prob = np.random.default_rng(0).dirichlet(np.ones(len(pieces.names)), 2).T
+    rng = np.random.default_rng(1)
+    words = ["".join(rng.choice(list("abcdefghñ"), n)) for n in (29, 30, 31, 60, 200, 1500)] + ["日" * 200]
+    got = language_id.word_scores(pieces, prob, words)
+    assert np.isfinite(got).all() and np.allclose(got, [brute_log(pieces, prob, w) for w in words], rtol=1e-9)
+    sizes = np.array([len(p) for p in pieces.names])
+    counts = language_id.expected_counts(pieces, prob, [words[4], "the", words[5]], np.array([2.0, 1.0, 1.0]))
+    assert np.allclose(sizes @ counts, 2 * 201 + 4 + 1501)
+    # the bound between the two ways is no bound of the result
+    short = language_id.SHORT
+    try:
+        language_id.SHORT = 3
+        assert np.allclose(language_id.word_scores(pieces, prob, words), got)
+        assert np.allclose(language_id.expected_counts(pieces, prob, ["hello", "the"], np.ones(2)), one_by_one(pieces, prob))
+    finally:
+        language_id.SHORT = short
+
+
+def one_by_one(pieces, prob):
+    keep, language_id.SHORT = language_id.SHORT, 30
+    try:
+        return language_id.expected_counts(pieces, prob, ["hello", "the"], np.ones(2))
+    finally:
+        language_id.SHORT = keep
+
+
+def test_letters_beside_number_like_signs(spark):
+    prob = np.full((len(language_id.Pieces(token_counts.vocabulary_path(language_id.VOCABULARY)).names), 2), 1e-5)
+    df = spark.createDataFrame([(1, "H₂O"), (2, "½cup"), (3, "² ½ 12"), (4, "x" * 4000), (5, "٣٤")], "doc_id long, text string")
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in language_id.identify(df, ["aa", "bb"], prob).collect()}
+    assert got == {1: ("aa", 0.5), 2: ("aa", 0.5), 3: ("und", 0.0), 4: ("aa", 0.5), 5: ("und", 0.0)}
+
+
+def test_least_ids_are_the_lowest_hashes(spark):
+    from mixaqp.llm import common
+
+    df = spark.range(3000).select((F.col("id") % 1000).alias("doc_id"))
+    want = [r["doc_id"] for r in df.distinct().orderBy(F.xxhash64(F.lit("s"), "doc_id")).limit(40).collect()]
+    assert [r["doc_id"] for r in common.least_ids(df, "s", 40).collect()] == want
+    assert common.least_ids(df, "s", 5000).count() == 1000 and common.least_ids(df.limit(0), "s", 5).count() == 0
+
+
+def test_repeated_ids_add_no_labelled_texts(spark):
+    from mixaqp.llm import common
+
+    docs = spark.createDataFrame([(k % 3, f"text {k}") for k in range(90)] + [(None, "x"), (1, None)], "doc_id long, text string")
+    labels = spark.createDataFrame([(0, 1), (1, 0), (1, 1), (2, None), (None, 1)], "doc_id long, toxic int")
+    got = {r["doc_id"]: (r["text"], r["y"]) for r in common.labelled_texts(docs, labels, F.col("toxic"), 10).collect()}
+    assert got == {k: v for k, v in {0: ("text 0", 1), 1: ("text 1", 1)}.items() if zlib.crc32(str(k).encode()) % 5}
+
+
 def test_language_held_out_accuracy(spark, docs, odd):
     langs, prob = language_id.fit_languages(docs)
     got = language_id.identify(docs, langs, prob).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").toPandas()
@@ -193,9 +260,54 @@ def test_toxicity_held_out(spark, sf01, odd):
     assert toxicity.fit_toxicity(docs.limit(0), labels)[0] == {} and toxicity.keep_clean(odd, weights, curve).columns == odd.columns
 
 
+def brute_raw(text, weights, harmless):
+    """Weight of a text by looking for every entry at every place."""
+    words = toxicity.fold(text).split()
+    line = f" {' '.join(words)} "
+    covered = set()
+    for phrase in harmless:
+        p = f" {' '.join(toxicity.fold(phrase).split())} "
+        for at in range(len(line)):
+            if line.startswith(p, at):
+                covered |= set(range(at, at + len(p) - 1))
+    total = 0.0
+    for at in range(len(line)):
+        found = [w for t, w in weights.items() if line.startswith(t, at)]
+        total += max(found) if found and at not in covered else 0.0
+    return total / math.log2(2 + line.count(" ")) if text else 0.0
+
+
+def test_toxicity_scores_equal_brute_force(spark, sf01, odd):
+    """The whole result of the query, from its lexicon and curve."""
+    docs, labels = (spark.read.parquet(f"{sf01}/{t}.parquet") for t in ("documents", "labels"))
+    weights, (a, b) = toxicity.fit_toxicity(docs, labels)
+    texts = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()] + [(i, t) for i, t, *_ in ODD]
+    texts += [(k, t) for k, t in enumerate([f"{w.strip()} trash can {w.strip()}x clown fish {w.strip()}" for w in list(weights)[:5]])]
+    got = toxicity.score_toxicity(spark.createDataFrame(texts, "doc_id long, text string"), weights, (a, b)).collect()
+    assert len(got) == len(texts) and len(weights) > 0
+    for r, (doc, text) in zip(got, texts):
+        z = a + b * brute_raw(text, weights, toxicity.HARMLESS)
+        assert r["doc_id"] == doc and r["score"] == pytest.approx(1 / (1 + math.exp(-z)), rel=1e-9) and r["predicted"] == int(r["score"] >= 0.5)
+        assert r["held_out"] == (doc is not None and zlib.crc32(str(doc).encode()) % 5 == 0)
+
+
+def test_rare_entries_are_learnt_and_copies_prove_nothing(spark):
+    """Fourteen texts of 4,000, 3 % of those of label 1, have a word of their own; another word is in
+    fourteen copies of one text."""
+    rng = np.random.default_rng(4)
+    filler = lambda: " ".join(f"f{v}" for v in rng.integers(0, 900, 12))
+    one = filler() + " copyword"
+    rows = [(k + 1, "vilepest " + filler() if k < 400 else filler(), int(k < 428)) for k in range(4000)]
+    rows[400:414] = [(k + 1, f"xenoabuse {filler()}", 1) for k in range(400, 414)]
+    rows[414:428] = [(k + 1, one, 1) for k in range(414, 428)]
+    docs = spark.createDataFrame([r[:2] for r in rows], "doc_id long, text string")
+    weights, _ = toxicity.fit_toxicity(docs, spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int"))
+    assert any(t.startswith(" vile") for t in weights) and any(t.startswith(" xeno") for t in weights) and not any(t.startswith(" copy") for t in weights)
+
+
 def test_folding_and_exceptions():
     lex = toxicity.Lexicon({" idiot ": 2.0, " foul": 1.0, " trash ": 3.0}, ("trash can",))
-    assert all(lex.raw(t) > 0 for t in ("you idiot!", "1D10T", "іdiоt", "ｉｄｉｏｔ", "idiot", "foulness", "x,trash."))
+    assert all(lex.raw(t) > 0 for t in ("you idiot!", "1D10T", "іdiоt", "ｉｄｉｏｔ", "idiot", "foulness", "x,trash.", "i\u200bdiot", "id\u00adiot", "i\u0308diot", "ïdïöt", "𝐢𝐝𝐢𝐨𝐭", "𝓘𝓓𝓘𝓞𝓣", "i.d.i.o.t", "i-d-i-o-t!", "İDİOT"))
     assert all(lex.raw(t) == 0 for t in ("idiotic", "a trash can", "a trash  can.", "", None, "afoul"))
     assert lex.raw("idiot") > lex.raw("idiot " + "calm words " * 50) > 0
 
@@ -212,6 +324,33 @@ def test_quality(spark, docs, labels, odd):
     assert none.keep.all() and none.expected_grade.isna().all()
 
 
+def test_quality_scores_equal_brute_force(spark, sf):
+    """The whole result of the query, from its weights and thresholds."""
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    model = quality.fit_quality(docs, labels)
+    texts = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()] + [(i, t) for i, t, *_ in ODD]
+    got = quality.grade_documents(spark.createDataFrame(texts, "doc_id long, text string"), model).collect()
+    assert [r["doc_id"] for r in got] == [i for i, _ in texts]
+    for r, (_, text) in zip(got, texts):
+        z, words = 0.0, (text or "").split()
+        for w in words:
+            letters = "".join(c for c in w.lower() if c.isalnum())
+            shape = quality.SHAPES[2][0].sub(r"\1+", quality.SHAPES[1][0].sub("9", quality.SHAPES[0][0].sub(quality.SHAPES[0][1], w)))
+            z += sum(model.weights[zlib.crc32(p + x.encode()) % quality.BUCKETS] for p, x in ((b"w", letters), (b"s", shape)))
+        z /= max(1, len(words))
+        tails = [1 / (1 + math.exp(min(500, t - z))) for t in model.thresholds]
+        assert r["expected_grade"] == pytest.approx(sum(tails), rel=1e-9) and r["tail_probability"] == pytest.approx(tails[0], rel=1e-9) and r["keep"] == (r["tail_probability"] >= 0.5)
+
+
+def test_quality_looks_at_whole_tokens_and_bounds_what_it_learns_from(spark, docs, labels):
+    a, b = "x" * 300 + "!!!!", "x" * 300 + "7"
+    assert quality.token_buckets(a)[1] != quality.token_buckets(b)[1] != quality.token_buckets("x" * 400)[1]
+    cache = {}
+    assert quality.features(a, cache)[0].size == 2 and a not in cache
+    held = quality.fit_quality(docs, labels, most=3000)
+    assert held is None or np.count_nonzero(held.weights) <= 3000 < np.count_nonzero(quality.fit_quality(docs, labels).weights)
+
+
 def test_ordinal_recovers_thresholds():
     rng = np.random.default_rng(0)
     x = rng.normal(size=4000)
@@ -253,6 +392,55 @@ def test_exact_search_over_many_shards_and_large_numbers(spark):
         exact_topk.tile_scores(np.array([[2**40]]), np.array([[2**40]]))
 
 
+def test_exact_search_takes_repeated_rows_once(spark):
+    """Repeats of one id span batches; the least vector counts."""
+    rows = [(k % 50, [float(k % 7), float(k // 50 % 3)], "s") for k in range(1500)]
+    df = vectors(spark, rows).repartition(5)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = exact_topk.top_k(df.where("vec_id = 0"), df, shard=400).toPandas()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    least = {}
+    for k, v, _ in rows:
+        least[k] = min(least.get(k, v), v)
+    w = {k: [int(1024 * x) for x in v] for k, v in least.items()}
+    want = sorted((-sum(a * b for a, b in zip(w[0], w[c])), c) for c in w if c)[:10]
+    assert [(-s, c) for s, c in zip(got.sort_values("rank").score, got.sort_values("rank").vec_id)] == want
+
+
+def test_shards_are_bounded_by_bytes(spark):
+    df = spark.range(100).select(F.col("id").alias("vec_id"), F.lit(1 << 20).alias("dims"))
+    assert vector_parts.shards_of(df, 16_384, 262_144, 64) == 4  # 32 vectors of 8 MB fit 256 MB
+    assert vector_parts.shards_of(df.withColumn("dims", F.lit(64)), 16_384, 262_144, 64) == 1
+    assert vector_parts.shards_of(df.limit(0), 16_384, 262_144, 64) == 1
+
+
+def recall(got, m, ids, k=10):
+    """Share of the true nearest among those found, and whether every score is the distance."""
+    hits = 0
+    for q in np.unique(got.query_id):
+        d = np.sqrt(((m - m[ids == q]) ** 2).sum(1))
+        order = np.argsort(d, kind="stable")[: k + 1]
+        want = [ids[j] for j in order if ids[j] != q][:k]
+        g = got[got.query_id == q].sort_values("rank")
+        hits += len(set(want) & set(g.vec_id))
+        assert np.allclose(g.score, [d[ids == v][0] for v in g.vec_id], rtol=1e-12) and len(g) == k
+    return hits / (k * got.query_id.nunique())
+
+
+def test_graph_search_recall_on_large_shards(spark):
+    """Two shards of over 10,000 nodes, clustered vectors of 64 dimensions, queries by id."""
+    rng = np.random.default_rng(5)
+    n = 21_000
+    m = (rng.normal(size=(50, 64)) * 1.5)[rng.integers(0, 50, n)] + rng.normal(size=(n, 64))
+    df = spark.createDataFrame(list(enumerate(m.tolist())), "vec_id long, embedding array<double>")
+    index, shards = graph_search.build_index(df, shard=10_500)
+    assert shards == 2 and index.groupBy("shard").count().agg(F.min("count")).first()[0] > 10_000
+    got = graph_search.search_index(df.where("vec_id % 100 = 0"), index, shards).toPandas()
+    assert got.query_id.nunique() == 210 and recall(got, m, np.arange(n)) >= 0.9
+
+
 def test_graph_search_recall(spark, sf01):
     df = spark.read.parquet(f"{sf01}/embeddings.parquet")
     p = df.toPandas()
@@ -461,14 +649,62 @@ def test_mined_rules_equal_brute_force(spark, sf01):
             has = [v for s, v in rows if set(combo) <= s]
             block = sum(v == "block" for v in has)
             if block >= math.ceil(0.1 * len(rows)) and block / len(has) >= 0.9 and block / len(has) / base >= url_filters.LIFT:
-                if not any(set(k) <= set(combo) and c >= block / len(has) - 1e-12 for k, c in found.items()):
+                if not any(set(k) <= set(combo) for k in found):  # whatever it matches, the shorter one does
                     found[combo] = block / len(has)
-    assert {k: pytest.approx(v) for k, v in mined.items() if len(k) <= 3} == found
+    assert {tuple(sorted(k)): pytest.approx(v) for k, v in mined.items() if len(k) <= 3} == found
+    rarity = {t: sum(t in s for s, _ in rows) for t in items}
+    assert all(rarity[k[0]] == min(rarity[t] for t in k) for k in mined)
     tokens = [r["tokens"] for r in listed.select("tokens").collect()]
     hit = [r["m"] for r in listed.select(url_filters.matches(F.col("tokens"), sorted(mined.items())).alias("m")).collect()]
     assert hit == [any(set(k) <= set(t) for k in mined) for t in tokens]
 
 
+def brute_verdicts(pages, tokens, support, confidence, most=None):
+    """Verdicts with every combination of tokens of a blocked row tried as a rule."""
+    judged = {k: brute_rule(u) for k, u in pages}
+    rows = [(frozenset(tokens[k]), j[3] == "block") for k, j in judged.items() if j[3]]
+    base, need, rules = sum(b for _, b in rows) / len(rows), math.ceil(support * len(rows)), set()
+    for held in {s for s, b in rows if b}:
+        for size in range(1, (most or len(held)) + 1):
+            for combo in map(frozenset, itertools.combinations(sorted(held), size)):
+                if combo in rules or any(r < combo for r in rules):
+                    continue
+                has = [b for s, b in rows if combo <= s]
+                if sum(has) >= need and url_filters.suffices(sum(has) / len(has), base, confidence):
+                    rules.add(combo)
+    return {k: j[3] or ("block" if any(r <= set(tokens[k]) for r in rules) else "allow") for k, j in judged.items()}
+
+
+@pytest.mark.parametrize("lattice", [url_filters.LATTICE, 0])
+def test_verdicts_equal_brute_force(spark, monkeypatch, lattice):
+    """The whole result, by FP-growth and, where that could take too long, by pairs."""
+    rng = np.random.default_rng(7)
+    hosts, segments = ["a.com", "b.com", "www.c.net", "org", "x.org", "d.io", "example.net", "example.com"], ["en", "de", "es", "fr", "7", "8"]
+    urls = [f"{rng.choice(['http', 'https'])}://{rng.choice(hosts)}/{rng.choice(segments)}/{rng.choice(segments)}{rng.choice(['', '/', '.html'])}{rng.choice(['', '?u=1', '?v=2'])}" for _ in range(160)]
+    pages = list(enumerate([*urls, *URLS]))
+    df = spark.createDataFrame(pages, "page_id long, url string")
+    url = F.col("url")
+    tokens = {r["page_id"]: r["t"] for r in df.select("page_id", url_filters.tokens_of(url, url_filters.host_of(url), url_filters.path_of(url)).alias("t")).collect()}
+    mine = url_filters.mine
+    monkeypatch.setattr(url_filters, "mine", lambda *a: mine(*a, lattice=lattice))
+    got = {r["page_id"]: r["verdict"] for r in url_filters.judge(df, support=0.05, confidence=0.85).collect()}
+    assert got == brute_verdicts(pages, tokens, 0.05, 0.85, 2 if lattice == 0 else None)
+    assert 0 < sum(v == "block" for v in got.values()) < len(got)
+
+
+def test_many_shared_query_keys_finish(spark):
+    """30 keys, each in nine of ten urls: 2^30 combinations are frequent."""
+    rng = np.random.default_rng(2)
+    pages = [(k, f"https://h{k % 7}.{'com/en' if k % 4 else 'net/de'}/p{k % 9}?" + "&".join(f"k{j}=1" for j in np.flatnonzero(rng.random(30) < 0.9))) for k in range(400)]
+    pages += [(1000, "http://x.io/en/p?k1=1&k2=2"), (1001, "http://x.io/fr/p?k1=1&k2=2")]
+    df = spark.createDataFrame(pages, "page_id long, url string")
+    url = F.col("url")
+    tokens = {r["page_id"]: r["t"] for r in df.select("page_id", url_filters.tokens_of(url, url_filters.host_of(url), url_filters.path_of(url)).alias("t")).collect()}
+    got = {r["page_id"]: r["verdict"] for r in url_filters.judge(df).collect()}
+    assert got == brute_verdicts(pages, tokens, url_filters.SUPPORT, url_filters.CONFIDENCE, 2)
+    assert got[1000] == "block" and got[1001] == "allow"
+
+
 def listed_pages(spark, marked, unlisted, blocked=20, allowed=20):
     """Listed urls, of which only the blocked ones are ``marked``, and unlisted ones."""
     urls = [f"https://{marked(k)[0]}.com/en/{marked(k)[1]}" for k in range(blocked)]
