@@ -11,17 +11,23 @@ components of links. A class id is its smallest doc_id.
    compared value by value and dropped as soon as the posterior probability that
    their similarity reaches the threshold falls below ``TOLERANCE``. Only pairs that
    would join two parts are compared, and a bucket gives a spanning forest of its
-   survivors, not its pairs.
+   survivors, not its pairs. A few bands go first; of the others only buckets count
+   that hold sets of different parts so far, so that signatures rarely move.
 3. Components of the survivors bound what must be verified: sets of a component meet
    once, are pruned the same way, and the rest are compared exactly. A set gets the
    number of rows it is linked to, and a component a spanning forest of links.
 4. Components of the exact links are the classes.
 
 Buckets and components of over ``BLOCK`` sets are cut into blocks by a hash, and a
-task takes one pair of blocks, so no task holds an unbounded group. No pair is ever
+task takes one pair of blocks, so no task holds an unbounded group. In a component that
+is cut, a set goes only to the tasks where it has a survivor: the copies of a text are
+bounded by its survivors' blocks and not by the component. No pair is ever
 written out, and none between different texts that share a band is lost but through
 the tolerance. At the threshold itself two sets miss all bands with probability 1e-7.
 
+Many copies of one text are counted before they move, and the class of a set with very many
+copies comes to them by a broadcast of such sets, of which there are ``HOT_SETS`` at most.
+
 Null and blank texts, and rows without an id, have no shingles: each is its own class
 with no links (class id null without an id). Rows that repeat an id are rows of their
 own. Extra columns are ignored; an empty table gives an empty result.
@@ -32,20 +38,20 @@ import hashlib
 import math
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from .common import bounded, cut_lineage, table, worker_cache
+from .common import CACHED_CHARS, bounded, cut_lineage, table, worker_cache
 
 WORDS, THRESHOLD, TOLERANCE = 5, 0.8, 1e-6
 BANDS, ROWS = 40, 5
+EARLY = 4  # bands whose buckets come first
 STEP = 20  # values compared between two looks at the posterior
-BLOCK = 2048
+BLOCK = 1024
 BLOCK_CHARS = 8_000_000  # of the texts of a block, on average
+HOT_SETS, HOT_LEAST = 10_000, 1000  # at most so many sets have over 1 / HOT_SETS of all rows; fewer copies are never many
 CACHE_WORDS = 200_000
 FEW_EDGES = 250_000  # edges whose components one task may find
 MULTIPLY, SHIFT = np.uint64(0xFF51AFD7ED558CCD), np.uint64(32)
@@ -67,10 +73,12 @@ def word_hash(word: str) -> int:
 def shingles(text: str | None, cache: dict) -> np.ndarray:
     """Sorted distinct 64-bit shingle hashes of a text."""
     words = (text or "").split()
+    long = {}
     for w in set(words):
         if w not in cache:
-            cache[w] = word_hash(w)
-    h = np.fromiter(map(cache.__getitem__, words), dtype=np.uint64, count=len(words))
+            (cache if len(w) <= CACHED_CHARS else long)[w] = word_hash(w)
+    get = cache.__getitem__ if not long else lambda w: long[w] if w in long else cache[w]
+    h = np.fromiter(map(get, words), dtype=np.uint64, count=len(words))
     if not h.size:
         return h
     wide = min(WORDS, h.size)
@@ -156,10 +164,10 @@ def alike(one: np.ndarray, many: np.ndarray, stages: list[tuple[int, int]]) -> n
     return left
 
 
-def forest_of_survivors(ids: np.ndarray, sig: np.ndarray, own: np.ndarray | None, stages: list[tuple[int, int]]) -> list[tuple[int, int]]:
+def forest_of_survivors(ids: np.ndarray, sig: np.ndarray, part: np.ndarray, own: np.ndarray | None, stages: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Edges that connect all surviving pairs of a bucket; with ``own`` (two blocks)
-    only pairs across blocks count. Pairs already connected aren't compared."""
-    parent = np.arange(len(ids))
+    only pairs across blocks count. Pairs of one ``part``, connected already, aren't compared."""
+    parent = np.unique(part, return_inverse=True)[1]
     edges = []
 
     for i in range(len(ids)):
@@ -174,18 +182,14 @@ def forest_of_survivors(ids: np.ndarray, sig: np.ndarray, own: np.ndarray | None
     return edges
 
 
-def blocked(df: DataFrame, size: str, item: str, chars: str | None = None) -> DataFrame:
-    """Rows dealt to tasks (i, j) of their group: one task for a group of up to ``BLOCK`` rows
-    and ``BLOCK_CHARS`` of text, else one for each pair of its blocks; ``part`` is the row's
-    own block."""
-    blocks = F.ceil(F.col(size) / BLOCK).cast("int")
-    if chars:
-        blocks = F.greatest(blocks, F.least(F.col(size), F.ceil(F.col(chars) / BLOCK_CHARS)).cast("int"))
-    pair = F.transform(
-        F.sequence(F.lit(0), blocks - 1),
-        lambda other: F.struct(F.least(other, F.col("part")).alias("i"), F.greatest(other, F.col("part")).alias("j")),
-    )
-    return df.withColumn("part", F.pmod(F.xxhash64(item), blocks).cast("int")).withColumn("task", F.explode(pair)).select("*", "task.i", "task.j").drop("task")
+def block_of(item: str, blocks: Column) -> Column:
+    return F.pmod(F.xxhash64(item), blocks).cast("int")
+
+
+def dealt_to_pairs(df: DataFrame, others: Column) -> DataFrame:
+    """Rows with ``part``, their own block, dealt to the task (i, j) of each of the ``others``."""
+    pair = F.transform(others, lambda o: F.struct(F.least(o, F.col("part")).alias("i"), F.greatest(o, F.col("part")).alias("j")))
+    return df.withColumn("task", F.explode(pair)).select("*", "task.i", "task.j").drop("task")
 
 
 def own_blocks(i: int, j: int, part: np.ndarray) -> np.ndarray | None:
@@ -287,60 +291,99 @@ def bit_table(owner: np.ndarray, code: np.ndarray, n: int, first: int, wide: int
 # --- the operator -----------------------------------------------------------
 
 
-def classes(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
-    """doc_id, a hash of the text, class_id and n_links (rows of similarity >= threshold) of
-    every row."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = cut_lineage(sign(rows))
-    sets = (
-        signed.where(F.col("set_id").isNotNull())
-        .groupBy("set_id").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature"), F.max("chars").alias("chars"))
-    )
-    # a node is a set: its least id, or a hash where ids repeat under several texts
-    first = F.row_number().over(Window.partitionBy("rep").orderBy("set_id")) == 1
-    sets = cut_lineage(sets.withColumn("node", F.when(first, F.col("rep")).otherwise(-F.abs(F.xxhash64("set_id")))))
-    stages = least_agreements(threshold, tolerance)
+def bands_of(sets: DataFrame, first: int, last: int) -> DataFrame:
+    """(node, band) of the bands first..last-1 of every set."""
+    named = F.transform(F.sequence(F.lit(first), F.lit(last - 1)), lambda b: F.concat(F.lpad(F.hex(b), 2, "0"), F.hex(F.substring("signature", b * ROWS + 1, F.lit(ROWS)))))
+    return sets.select("node", F.explode(named).alias("band")).select("node", F.conv("band", 16, 10).cast("long").alias("band"))
+
 
-    # bands that two or more sets share
-    bands = sets.select(
-        "node",
-        F.explode(
-            F.transform(
-                F.sequence(F.lit(0), F.lit(BANDS - 1)),
-                lambda b: F.concat(F.lpad(F.hex(b), 2, "0"), F.hex(F.substring("signature", b * ROWS + 1, F.lit(ROWS)))),
-            )
-        ).alias("band"),
-    ).select("node", F.conv("band", 16, 10).cast("long").alias("band"))
-    shared = bands.groupBy("band").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+def bucket_forests(sets: DataFrame, bands: DataFrame, parts: DataFrame | None, stages: list[tuple[int, int]]) -> DataFrame:
+    """(a, b): edges that connect the surviving pairs of every bucket, but for pairs that
+    ``parts`` (node, root) has together already."""
+    rows = bands.withColumn("root", F.col("node")) if parts is None else bands.join(parts, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    shared = rows.groupBy("band").agg(F.count(F.lit(1)).alias("members"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     # a set's buckets, at most BANDS, come to its signature, not the signature to each band
-    met = bands.join(shared, "band").groupBy("node").agg(F.collect_list(F.struct("band", "members")).alias("buckets"))
-    bucketed = met.join(sets.select("node", "signature"), "node").select("node", "signature", F.explode("buckets").alias("x"))
-    dealt = blocked(bucketed.select("node", "signature", "x.band", "x.members"), "members", "node")
+    met = rows.join(shared.select("band", "members"), "band").groupBy("node", "root").agg(F.collect_list(F.struct("band", "members")).alias("buckets"))
+    bucketed = met.join(sets.select("node", "signature"), "node").select("node", "root", "signature", F.explode("buckets").alias("x")).select("node", "root", "signature", "x.band", "x.members")
+    blocks = F.ceil(F.col("members") / BLOCK).cast("int")
+    dealt = dealt_to_pairs(bucketed.withColumn("part", block_of("node", blocks)), F.sequence(F.lit(0), blocks - 1))
 
     def survivors(t: pa.Table) -> pa.Table:
         ids = t.column("node").to_numpy()
         sig = np.frombuffer(b"".join(t.column("signature").to_pylist()), dtype=np.uint8).reshape(len(ids), -1)
         own = own_blocks(t.column("i")[0].as_py(), t.column("j")[0].as_py(), t.column("part").to_numpy())
-        edges = forest_of_survivors(ids, sig, own, stages)
+        edges = forest_of_survivors(ids, sig, t.column("root").to_numpy(), own, stages)
         return pa.table({"a": pa.array([e[0] for e in edges], pa.int64()), "b": pa.array([e[1] for e in edges], pa.int64())})
 
-    candidates = components(dealt.groupBy("band", "i", "j").applyInArrow(survivors, "a long, b long"))
-    candidates = cut_lineage(candidates)
+    return dealt.groupBy("band", "i", "j").applyInArrow(survivors, "a long, b long")
+
 
-    # sets of a component meet, with the text of their least id
-    wanted = candidates.join(sets.select("node", "rep", "copies", "set_id", "chars"), "node")
+def candidate_parts(sets: DataFrame, stages: list[tuple[int, int]]) -> DataFrame:
+    """(node, root) of all sets with a surviving pair: components of the buckets' forests."""
+    early = components(bucket_forests(sets, bands_of(sets, 0, EARLY), None, stages))
+    early = cut_lineage(early)
+    late = bucket_forests(sets, bands_of(sets, EARLY, BANDS), early, stages)
+    return cut_lineage(components(early.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(late)))
+
+
+def tasks_of(wanted: DataFrame, bands: DataFrame) -> DataFrame:
+    """``wanted`` (node, root, chars and more) dealt to the tasks (i, j) of its component: one
+    task for a component of up to ``BLOCK`` sets and ``BLOCK_CHARS`` of text; else those
+    pairs of blocks where the set shares a band with a set of the other block."""
     size = wanted.groupBy("root").agg(F.count(F.lit(1)).alias("members"), F.sum("chars").alias("all_chars"))
-    wanted = wanted.drop("chars").join(size, "root")
-    texts = rows.join(wanted.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi").select(F.col("doc_id").alias("rep"), "text")
-    tied = blocked(wanted.join(texts, "rep").drop("rep"), "members", "node", "all_chars")
+    blocks = F.greatest(F.ceil(F.col("members") / BLOCK), F.least(F.col("members"), F.ceil(F.col("all_chars") / BLOCK_CHARS))).cast("int")
+    sized = wanted.join(size.select("root", blocks.alias("blocks")), "root").withColumn("part", block_of("node", F.col("blocks")))
+    cut = sized.where("blocks > 1").select("node", "root", "part")
+    near = bands.join(cut, "node")
+    reach = near.groupBy("root", "band").agg(F.collect_set("part").alias("reach"))
+    others = near.join(reach, ["root", "band"]).groupBy("node").agg(F.array_distinct(F.flatten(F.collect_list("reach"))).alias("others"))
+    whole = sized.where("blocks = 1").withColumn("others", F.array(F.lit(0)))
+    return dealt_to_pairs(whole.unionByName(sized.where("blocks > 1").join(others, "node")), F.col("others")).drop("others", "blocks", "chars")
+
+
+def once(batches):
+    """Rows without those that repeat an earlier row's task and node in the partition."""
+    seen = set()
+    for batch in batches:
+        keep = []
+        for k, key in enumerate(zip(*(batch.column(n).to_pylist() for n in ("node", "i", "j")))):
+            if key not in seen:
+                seen.add(key)
+                keep.append(k)
+        yield batch if len(keep) == batch.num_rows else batch.take(pa.array(keep, pa.int64()))
+
+
+def classes(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """doc_id, a hash of the text, class_id and n_links (rows of similarity >= threshold) of
+    every row."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    signed = cut_lineage(sign(rows))
+    placed = signed.where(F.col("set_id").isNotNull())
+    sets = cut_lineage(
+        placed.groupBy("set_id")
+        .agg(F.min(F.struct("doc_id", "text_key")).alias("r"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature"), F.max("chars").alias("chars"))
+        .select("set_id", F.col("r.doc_id").alias("rep"), F.col("r.text_key").alias("text_key"), "copies", "signature", "chars")
+    )
+    # a node is a set: its least id, or a hash where that id has several texts
+    several = cut_lineage(sets.groupBy("rep").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("rep", F.lit(True).alias("several")))
+    sets = sets.join(several, "rep", "left").withColumn("node", F.when(F.col("several"), -F.abs(F.xxhash64("set_id"))).otherwise(F.col("rep"))).drop("several")
+    stages = least_agreements(threshold, tolerance)
+    candidates = candidate_parts(sets, stages)
+
+    # sets of a component meet, each with a text of its own
+    wanted = candidates.join(sets.select("node", "rep", "text_key", "copies", "set_id", "chars"), "node")
+    tasks = tasks_of(wanted, bands_of(sets, 0, BANDS)).withColumnRenamed("rep", "doc_id")
+    tied = tasks.join(rows.withColumn("text_key", F.xxhash64("text")), ["doc_id", "text_key"])
+    tied = tied.select("node", "root", "i", "j", "part", "copies", "set_id", "text")
+    tied = tied.mapInArrow(once, tied.schema)
 
     def verify(t: pa.Table) -> pa.Table:
         cache: dict = {}
         family = hash_family(BANDS * ROWS)
         keep, found, seen = [], [], set()
         for k, (node, text, meant) in enumerate(zip(t.column("node").to_pylist(), t.column("text").to_pylist(), t.column("set_id").to_pylist())):
-            s = shingles(text, cache)
-            if node not in seen and set_digest(s) == meant:  # ids may repeat, with this text or others
+            s = shingles(text, cache) if node not in seen else None
+            if s is not None and set_digest(s) == meant:  # rows may repeat
                 seen.add(node)
                 keep.append(k)
                 found.append(s)
@@ -359,10 +402,15 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TO
     roots = components(verified.where(F.col("b").isNotNull()).select("a", "b"))
     nodes = sets.select("set_id", "node", "rep", "copies").join(linked, "node", "left").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = nodes.groupBy("root").agg(F.min("rep").alias("class_id"))
-    of_set = nodes.join(least, "root").select("set_id", "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    with_set = signed.where(F.col("set_id").isNotNull()).select("doc_id", "text_key", "set_id").join(of_set, "set_id").select("doc_id", "text_key", "class_id", "n_links")
+    of_set = cut_lineage(nodes.join(least, "root").select("set_id", "copies", "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links")))
+    # sets with so many copies that these must not meet in one task are few
+    many = max(HOT_LEAST, (of_set.agg(F.sum("copies")).first()[0] or 0) // HOT_SETS)
+    hot, rest = of_set.where(F.col("copies") > many).drop("copies"), of_set.where(F.col("copies") <= many).drop("copies")
+    here = placed.select("doc_id", "text_key", "set_id")
+    of_hot = here.join(F.broadcast(hot), "set_id")
+    of_rest = here.join(F.broadcast(hot.select("set_id")), "set_id", "left_anti").join(rest, "set_id")
     alone = signed.where(F.col("set_id").isNull()).select("doc_id", "text_key", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"))
-    return with_set.unionByName(alone)
+    return of_hot.unionByName(of_rest).select("doc_id", "text_key", "class_id", "n_links").unionByName(alone)
 
 
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
