@@ -16,10 +16,12 @@ of at most ``capacity`` counts, whatever the number of documents:
 
 The plan is a bounded list of runs (length, ranks lo..hi, first sequence, offset);
 a piece finds its run by its rank among pieces of its length. Ranks come from a
-window over (length, salt), so that no length meets in one task.
+window over (length, salt), the salt being a hash of the checkpointed partition that holds
+the piece: neither a common length nor rows that repeat an id meet in one task.
 
 Null text counts as empty (only the end id); extra columns are ignored; repeated
-rows are separate documents; an empty table gives an empty result.
+rows and rows without an id are separate documents; texts of any length are encoded
+whole; an empty table gives an empty result.
 """
 from __future__ import annotations
 
@@ -38,7 +40,7 @@ from .token_counts import vocabulary_path
 
 CAPACITY, END_ID = 1024, 2
 TWIN = "byte_bpe_50k.tiktoken"
-PER_SALT = 200_000
+SALTS, PER_SALT = 256, 1_000_000  # at least so many salts, one more for so many pieces
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -275,8 +277,9 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     checkpoint, since ranks and plan must see the same rows."""
     pieces = cut_lineage(pieces)
     n = pieces.count()
-    salts = max(1, math.ceil(n / PER_SALT))
-    salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "start"), F.lit(salts)))
+    salts = max(SALTS, math.ceil(n / PER_SALT))
+    # a partition of a checkpoint is the same whenever it is read
+    salted = pieces.withColumn("salt", F.pmod(F.xxhash64(F.spark_partition_id()), F.lit(salts)))
     counts = salted.groupBy("length", "salt").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
     starts = cut_lineage(counts.select("length", "salt", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first"), "n"))
@@ -300,7 +303,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
                 offset[mine] = run[at, 3]
             yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(sequence), pa.array(offset)], names=[*batch.schema.names[:5], "sequence_id", "offset"])
 
-    inside = Window.partitionBy("length", "salt").orderBy("doc_id", "piece", "start")
+    inside = Window.partitionBy("length", "salt").orderBy("doc_id", "piece", "start", "ids_crc32")  # rows equal in all may trade places
     ranked = salted.join(starts.drop("n"), ["length", "salt"]).select(
         "doc_id", "piece", "start", "length", "ids_crc32", (F.col("first") + F.row_number().over(inside) - 1).alias("rank")
     )
