@@ -7,7 +7,7 @@ merged symbol always has a later rank than the merge that made the symbol, so
 rounds give what one-at-a-time merging gives.
 
 Texts are cut at single blanks, where the pre-tokenizer always cuts as well, and
-the count of each piece is remembered within a bounded cache. A text with
+the count of each short piece is remembered within a bounded cache. A text with
 neighbouring white space is pre-tokenized whole.
 
 Null text counts as empty: 0 bytes, 0 tokens. Any other column is ignored; rows
@@ -25,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded, table, worker_cache
+from .common import CACHED_CHARS, bounded, table, worker_cache
 
 VOCABULARY = "byte_bpe_50k.json"
 CACHE_PIECES = 400_000
@@ -110,13 +110,16 @@ class Counter:
         self.table = MergeTable(path, pattern)
         self.cache: dict[str, int] = {}
 
-    def learn(self, pieces: set[str]) -> None:
+    def learn(self, pieces: set[str]) -> dict[str, int]:
+        """Counts new pieces into the cache, and long ones, which it doesn't keep, for the caller."""
         new = [p for p in pieces if p not in self.cache]
         words: dict[str, int] = {}
         cut = [[words.setdefault(w, len(words)) for w in self.table.pattern.findall(p)] for p in new]
         n = self.table.counts([w.encode() for w in words]).tolist()
+        long: dict[str, int] = {}
         for p, ws in zip(new, cut):
-            self.cache[p] = sum(n[w] for w in ws)
+            (self.cache if len(p) <= CACHED_CHARS else long)[p] = sum(n[w] for w in ws)
+        return long
 
     def count(self, texts: list[str]) -> list[int]:
         bounded(self.cache, CACHE_PIECES)
@@ -135,8 +138,8 @@ class Counter:
                     pieces.append(head)
                     pieces += [" " + r for r in rest]
             parts.append(pieces)
-        self.learn(set().union(*parts) if parts else set())
-        get = self.cache.__getitem__
+        long = self.learn(set().union(*parts) if parts else set())
+        get = self.cache.__getitem__ if not long else lambda p: long[p] if p in long else self.cache[p]
         return [sum(map(get, p)) + s for p, s in zip(parts, specials)]
 
 
