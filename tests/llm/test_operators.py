@@ -108,6 +108,35 @@ def test_packing_without_the_twin_gives_the_same(spark, docs):
     same(a, b)
 
 
+def test_encoders_agree_on_random_unicode(tokenizer):
+    """The faster library gives the ids of the one that the contract names: all white space, marks,
+    unassigned and private code points, long runs, and special strings."""
+    from mixaqp import _tokenizer_assets
+
+    path = token_counts.vocabulary_path()
+    encoder = packing.Encoder(path, token_counts.vocabulary_path(packing.TWIN), _tokenizer_assets.PATTERN)
+    rng = np.random.default_rng(12)
+    blanks = [chr(c) for c in range(0x110000) if chr(c).isspace()]
+    odd = ["\u0301", "\u200d", "\u0378", "\ue000", "\U000e0001", "\U0001f468", "\ufeff", "\ufffd", "\x00", "\x7f", "'s", "'LL", "²", "½", "٣", "<|endoftext|>", "ß", "İ", "ǅ", "日", "한"]
+    pick = lambda: (chr(rng.integers(1, 0xD800)) if (kind := rng.integers(0, 6)) == 0 else chr(rng.integers(0xE000, 0x110000)) if kind == 1 else rng.choice(blanks) if kind == 2 else rng.choice(odd) if kind == 3 else chr(rng.integers(32, 127)))
+    texts = ["".join(str(pick()) * int(rng.integers(1, 4)) for _ in range(rng.integers(0, 30))) for _ in range(4000)]
+    texts += [c * n for c in ("a", " ", "\n", "0", "!", "é", "\u3000") for n in (1, 7, 1000, 20_000)]
+    for t in texts:
+        assert np.frombuffer(encoder.encode(t), dtype="<u4").tolist() == tokenizer.encode(t, add_special_tokens=False).ids, t
+    counter = token_counts.Counter(path, _tokenizer_assets.PATTERN)
+    assert counter.count(texts) == [len(tokenizer.encode(t, add_special_tokens=False).ids) for t in texts]
+
+
+def test_ranks_do_not_meet_on_one_key(spark):
+    """Rows of one id and one length, in many partitions, are dealt by partition."""
+    df = spark.range(0, 6000, 1, 12).select(F.lit(None).cast("long").alias("doc_id"), F.lit(0).alias("piece"), F.lit(0).cast("long").alias("start"), F.lit(7).cast("long").alias("length"), F.lit(1).cast("long").alias("ids_crc32"))
+    got = packing.pack(df)
+    assert "hashpartitioning(length" in got._jdf.queryExecution().toString()
+    p = got.toPandas()
+    check_sequences(p)
+    assert len(p) == 6000 and len(p[["sequence_id", "offset"]].drop_duplicates()) == 6000 and p.sequence_id.nunique() == math.ceil(6000 / (1024 // 7))
+
+
 def test_packing_is_close_to_the_bound(spark, docs):
     got = packing.pack_documents(docs).toPandas()
     check_sequences(got)
@@ -542,6 +571,40 @@ def test_one_of_each_takes_an_id_under_two_texts_as_two(spark):
     assert sorted(r["lang"] for r in got.collect()) == ["m", "n", "x", "y"]
 
 
+def test_hot_copies_and_repeated_rows(spark, monkeypatch):
+    """A third of all rows are one text, another third one id under many texts."""
+    monkeypatch.setattr(near_duplicates, "HOT_SETS", 4)
+    monkeypatch.setattr(near_duplicates, "HOT_LEAST", 50)
+    monkeypatch.setattr(near_duplicates, "BLOCK", 16)
+    rng = np.random.default_rng(9)
+    base = [f"w{v}" for v in rng.integers(0, 500, 60)]
+    rows = [(k if k % 7 else 0, " ".join(base)) for k in range(150)]
+    for k in range(60):
+        t = list(base)
+        t[rng.integers(0, 60)] = f"n{k}"
+        rows.append((5000, " ".join(t)))
+    rows += [(6000 + k, " ".join(f"u{v}" for v in rng.integers(0, 500, 40))) for k in range(60)]
+    got = near_duplicates.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(6))
+    assert sorted(((r["doc_id"], r["class_id"], r["n_links"]) for r in got.collect()), key=repr) == brute(rows)
+
+
+def test_a_set_of_a_cut_component_goes_where_it_has_neighbours(spark, monkeypatch):
+    """A long chain of neighbours: its sets must not travel to every block."""
+    monkeypatch.setattr(near_duplicates, "BLOCK", 4)
+    n = 64
+    sets = [(k, 0, 100, [k // 4, 100 + (k + 1) // 4]) for k in range(n)]
+    wanted = spark.createDataFrame([s[:3] for s in sets], "node long, root long, chars long")
+    bands = spark.createDataFrame([(s[0], b) for s in sets for b in s[3]], "node long, band long")
+    got = near_duplicates.tasks_of(wanted, bands).toPandas()
+    assert set(got.node) == set(range(n)) and got.part.nunique() > 4 and len(got) < n * 8  # 16 blocks each otherwise
+    place = dict(zip(got.node, got.part))
+    for a, _, _, x in sets:
+        for b, _, _, y in sets:
+            if set(x) & set(y):
+                both = (min(place[a], place[b]), max(place[a], place[b]))
+                assert all(((got.node == v) & (got.i == both[0]) & (got.j == both[1])).any() for v in (a, b))
+
+
 def test_pruning_keeps_pairs_at_the_threshold():
     """The chance that a pair of similarity 0.8 is dropped anywhere stays tiny."""
     stages = near_duplicates.least_agreements()
@@ -588,6 +651,37 @@ def test_mixing_meets_targets(spark, docs):
     assert drawn.columns == docs.columns and 0 < drawn.count() < docs.count()
 
 
+def test_raking_equals_numpy_and_needs_no_single_task(spark, monkeypatch):
+    """Cells that share few values: raked one by one, with the windows of many partitions."""
+    monkeypatch.setattr(mixing, "SMALL", 0)
+    rng = np.random.default_rng(3)
+    t = rng.integers(1, 400, (6, 3, 2)).astype(float)
+    t[0, 0, 0] = 1e7  # one cell holds most
+    t[5, 2, 1] = 1e-3
+    df = spark.createDataFrame([(f"s{i}", f"l{j}", f"t{k}", float(t[i, j, k])) for i in range(6) for j in range(3) for k in range(2)], "mix_source string, mix_lang string, mix_topic string, t double")
+    got = mixing.rake(df, rounds=200).toPandas()
+    w = t.copy()
+    for _ in range(200):
+        for axis, m in enumerate(mixing.MARGINS):
+            others = tuple(x for x in range(3) if x != axis)
+            share = (t.sum(axis=others) / t.sum()) ** mixing.POWERS[m]
+            goal = share / share.sum() * t.sum()
+            w *= np.expand_dims(goal / w.sum(axis=others), others)
+    for r in got.itertuples():
+        i, j, k = int(r.mix_source[1:]), int(r.mix_lang[1:]), int(r.mix_topic[1:])
+        assert r.weight == pytest.approx(w[i, j, k] / t[i, j, k], rel=1e-8)
+    assert (got.probability * got.t).sum() == pytest.approx(mixing.BUDGET * t.sum(), rel=1e-9) and got.probability.between(0, 1).all()
+    plan = mixing.rake(df, rounds=1)._jdf.queryExecution().toString()
+    assert "SinglePartition" not in plan
+
+
+def test_words_are_runs_of_non_blanks(spark):
+    texts = ["", " ", "a", " a", "a ", " a  b\n\tc ", "a\x0bb\x0cc", "\n", "ñ 日 x", "a\u00a0b"]
+    df = spark.createDataFrame(list(enumerate(texts)), "k long, text string")
+    got = {r["k"]: r["n"] for r in df.select("k", mixing.words(F.col("text")).alias("n")).collect()}
+    assert got == {k: len([w for w in __import__("re").split("[ \t\n\r\f\v]+", t) if w]) for k, t in enumerate(texts)}
+
+
 def test_mixing_is_native(docs):
     plan = mixing.mix(docs)._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
