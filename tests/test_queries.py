@@ -186,3 +186,34 @@ def test_updates_are_tracked_over_19_batches(spark, sf01, monkeypatch, key):
     got = QUERIES[key](spark, sf01)
     assert taken == {"ft": 19, "full": 19, "scaled": 19}
     assert sorted(r[0] for r in got.where("method = 'full'").select("batch_id").collect()) == list(range(19))
+
+
+def test_the_rest_works_without_the_optional_part(tmp_path):
+    """The entry imports from a copy without the training-data operators, and lists all else."""
+    import os
+    import shutil
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.abspath(entry.__file__))
+    away = shutil.ignore_patterns("llm", "corpus_pipeline.py", ".git", "__pycache__")
+    shutil.copytree(root, tmp_path / "copy", ignore=away)
+    os.makedirs(tmp_path / "copy/mixaqp/llm/__pycache__")  # what a deletion may leave behind
+    code = "import __spark_entry__ as e, mixaqp.queries as q; assert set(e.queries()) == set(q.QUERIES) and set(e.oracle_sql()) == set(q.SQL); print(len(e.queries()))"
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path / "copy", env={**os.environ, "PYTHONPATH": str(tmp_path / "copy")}, capture_output=True, text=True)
+    assert done.returncode == 0 and int(done.stdout) == len(QUERIES), done.stderr
+
+
+def test_errors_inside_the_optional_part_are_seen(tmp_path):
+    import os
+    import shutil
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.abspath(entry.__file__))
+    shutil.copytree(root, tmp_path / "copy", ignore=shutil.ignore_patterns(".git", "__pycache__"))
+    os.makedirs(tmp_path / "copy/mixaqp/llm", exist_ok=True)
+    (tmp_path / "copy/mixaqp/llm/__init__.py").write_text("")
+    (tmp_path / "copy/mixaqp/llm/registry.py").write_text("import no_such_module\n")
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__"], cwd=tmp_path / "copy", env={**os.environ, "PYTHONPATH": str(tmp_path / "copy")}, capture_output=True, text=True)
+    assert done.returncode != 0 and "no_such_module" in done.stderr
