@@ -353,6 +353,17 @@ def test_quality(spark, docs, labels, odd):
     assert none.keep.all() and none.expected_grade.isna().all()
 
 
+def brute_tails(model, text):
+    """P(grade > k) of a text, token by token."""
+    z, words = 0.0, (text or "").split()
+    for w in words:
+        letters = "".join(c for c in w.lower() if c.isalnum())
+        shape = quality.SHAPES[2][0].sub(r"\1+", quality.SHAPES[1][0].sub("9", quality.SHAPES[0][0].sub(quality.SHAPES[0][1], w)))
+        z += sum(model.weights[zlib.crc32(p + x.encode()) % quality.BUCKETS] for p, x in ((b"w", letters), (b"s", shape)))
+    z /= max(1, len(words))
+    return [1 / (1 + math.exp(min(500, t - z))) for t in model.thresholds]
+
+
 def test_quality_scores_equal_brute_force(spark, sf):
     """The whole result of the query, from its weights and thresholds."""
     docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
@@ -361,13 +372,7 @@ def test_quality_scores_equal_brute_force(spark, sf):
     got = quality.grade_documents(spark.createDataFrame(texts, "doc_id long, text string"), model).collect()
     assert [r["doc_id"] for r in got] == [i for i, _ in texts]
     for r, (_, text) in zip(got, texts):
-        z, words = 0.0, (text or "").split()
-        for w in words:
-            letters = "".join(c for c in w.lower() if c.isalnum())
-            shape = quality.SHAPES[2][0].sub(r"\1+", quality.SHAPES[1][0].sub("9", quality.SHAPES[0][0].sub(quality.SHAPES[0][1], w)))
-            z += sum(model.weights[zlib.crc32(p + x.encode()) % quality.BUCKETS] for p, x in ((b"w", letters), (b"s", shape)))
-        z /= max(1, len(words))
-        tails = [1 / (1 + math.exp(min(500, t - z))) for t in model.thresholds]
+        tails = brute_tails(model, text)
         assert r["expected_grade"] == pytest.approx(sum(tails), rel=1e-9) and r["tail_probability"] == pytest.approx(tails[0], rel=1e-9) and r["keep"] == (r["tail_probability"] >= 0.5)
 
 
@@ -849,13 +854,22 @@ def test_pipeline_stages(spark, sf01):
         assert out.columns == docs.columns
         kept[name] = (docs.toPandas(), out.toPandas())
         docs = spark.createDataFrame(kept[name][1], docs.schema)
+    labels_df = spark.read.parquet(f"{sf01}/labels.parquet")
     before, after = kept["toxicity"]
+    weights, (a, b) = toxicity.fit_toxicity(spark.read.parquet(f"{sf01}/documents.parquet"), labels_df)
+    assert list(after.doc_id) == [i for i, t in zip(before.doc_id, before.text) if a + b * brute_raw(t, weights, toxicity.HARMLESS) < 0]
     lost = set(before.doc_id) - set(after.doc_id)
     clean = set(labels.index[labels.toxic == 0])
     assert len(lost) > 20 and len(lost & clean) <= 0.03 * len(clean)
     before, after = kept["quality"]
+    model = quality.fit_quality(spark.createDataFrame(before, docs.schema), labels_df)
+    assert list(after.doc_id) == [i for i, t in zip(before.doc_id, before.text) if brute_tails(model, t)[0] >= 0.5]
     lost, good = set(before.doc_id) - set(after.doc_id), set(labels.index[(labels.quality == 1)])
     assert len(lost) > 20 and len(lost & good) <= 0.03 * len(good)
+    before, after = kept["mixing"]
+    con = duckdb.connect()
+    con.register("documents", before)
+    assert sorted(after.doc_id) == sorted(con.execute(f"SELECT doc_id FROM ({mixing.op4_sql()}) m WHERE sampled").fetchdf().doc_id)
     before, after = kept["near_duplicates"]
     rows = [(int(i), t) for i, t in zip(before.doc_id, before.text)]
     assert set(after.doc_id) == {i for i, c, _ in brute(rows) if i == c}
@@ -864,7 +878,52 @@ def test_pipeline_stages(spark, sf01):
     check_sequences(packed)
 
 
-def test_pipeline_runs_through(spark, sf):
+def odd_folder(spark, path, rows, labels):
+    """documents and labels with clashing extra columns."""
+    extra = [F.lit("other").alias(n) for n in ("salt", "band", "mix_row", "mix_tokens", "keep", "class_id", "gone_id", "text_key", "rank")]
+    spark.createDataFrame(rows, DOCS).select("*", *extra).write.parquet(f"{path}/documents.parquet")
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").select("*", F.lit("t").alias("text")).write.parquet(f"{path}/labels.parquet")
+
+
+def test_pipeline_on_odd_tables(spark, tmp_path, tokenizer):
+    """Nulls everywhere, empty and long texts, repeated rows and ids, clashing names, no labels of use."""
+    import corpus_pipeline as C
+
+    rows = [*ODD, (11, LONG, "en", "a", 1), (12, "one two three four five six", None, None, None), (13, "one two three four five six", "en", "a", 1)]
+    odd_folder(spark, tmp_path / "odd", rows, [(1, None, None), (None, 1, 0), (2, 1, None), (4, None, 1)])
+    got = C.run(spark, str(tmp_path / "odd")).toPandas()
+    check_sequences(got)
+    # 11 copies 6 and 13 copies 12; 5 copies 4, twice: no classifier was learnt, and mixing draws from the rest
+    ids = set(got.doc_id.dropna().astype(int))
+    assert ids <= {1, 2, 3, 4, 6, 7, 8, 9, 10, 12} and {1, 2, 3} <= ids and got.doc_id.isna().any()
+    for doc, text, *_ in rows:
+        if doc in ids:
+            want = len(tokenizer.encode(text or "", add_special_tokens=False).ids) + 1
+            assert got[got.doc_id == doc].length.sum() == want
+    stages = [docs_of(spark, C, name, str(tmp_path / "odd")) for name in ("toxicity", "quality", "near_duplicates", "mixing")]
+    assert all(out.columns == before.columns for before, out in stages)
+
+
+def docs_of(spark, pipeline, name, folder):
+    before = spark.read.parquet(f"{folder}/documents.parquet")
+    return before, dict(pipeline.STAGES)[name](spark, before, folder)
+
+
+def test_pipeline_on_empty_tables(spark, tmp_path):
+    import corpus_pipeline as C
+
+    odd_folder(spark, tmp_path / "empty", [], [])
+    assert C.run(spark, str(tmp_path / "empty")).count() == 0
+    odd_folder(spark, tmp_path / "unlabelled", [(1, "a b c", "en", "a", 3)], [])
+    assert C.run(spark, str(tmp_path / "unlabelled")).count() <= 1
+
+
+def test_pipeline_leaves_one_folder(spark, sf, tmp_path, monkeypatch):
+    import os
+
     import corpus_pipeline as C
 
-    assert C.run(spark, sf).count() > 0
+    monkeypatch.setattr(C, "shared_folder", lambda spark: str(tmp_path))
+    got = C.run(spark, sf)
+    (folder,) = os.listdir(tmp_path)
+    assert os.listdir(tmp_path / folder) == ["4-packing"] and got.count() > 0
