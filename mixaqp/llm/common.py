@@ -7,7 +7,7 @@ import sys
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..sources.lineage import cut_lineage, shared_folder  # noqa: F401 - used by the operators
+from ..sources.lineage import cut_lineage, stored  # noqa: F401 - used by the operators
 
 CACHED_CHARS = 64  # longer strings are not kept in caches, whose bounds count entries
 SHIFT = 48  # bits of a hash below its bucket's: 65,536 buckets

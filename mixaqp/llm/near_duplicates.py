@@ -11,15 +11,14 @@ components of links. A class id is its smallest doc_id.
    compared value by value and dropped as soon as the posterior probability that
    their similarity reaches the threshold falls below ``TOLERANCE``. Only pairs that
    would join two parts are compared, and a bucket gives a spanning forest of its
-   survivors, not its pairs. A few bands go first; of the others only buckets count
-   that hold sets of different parts so far, so that signatures rarely move.
+   survivors, not its pairs. Bands move once, and signatures only where a bucket is shared.
 3. Components of the survivors bound what must be verified: sets of a component meet
    once, are pruned the same way, and the rest are compared exactly. A set gets the
    number of rows it is linked to, and a component a spanning forest of links.
 4. Components of the exact links are the classes.
 
-Buckets and components of over ``BLOCK`` sets are cut into blocks by a hash, and a
-task takes one pair of blocks, so no task holds an unbounded group. In a component that
+Buckets of over ``BUCKET`` sets and components of over ``BLOCK`` are cut into blocks by a
+hash, and a task takes one pair of blocks, so no task holds an unbounded group. In a component that
 is cut, a set goes only to the tasks where it has a survivor: the copies of a text are
 bounded by its survivors' blocks and not by the component. No pair is ever
 written out, and none between different texts that share a band is lost but through
@@ -43,14 +42,14 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import CACHED_CHARS, bounded, cut_lineage, table, worker_cache
+from .common import CACHED_CHARS, bounded, cut_lineage, stored, table, worker_cache
 
 WORDS, THRESHOLD, TOLERANCE = 5, 0.8, 1e-6
 BANDS, ROWS = 40, 5
-EARLY = 4  # bands whose buckets come first
 STEP = 20  # values compared between two looks at the posterior
-BLOCK = 1024
+BUCKET, BLOCK = 4096, 1024  # signatures are smaller than texts
 BLOCK_CHARS = 8_000_000  # of the texts of a block, on average
+FEW_TASKS = 250_000  # places of sets, about 100 bytes each, that a broadcast may hold
 HOT_SETS, HOT_LEAST = 10_000, 1000  # at most so many sets have over 1 / HOT_SETS of all rows; fewer copies are never many
 CACHE_WORDS = 200_000
 FEW_EDGES = 250_000  # edges whose components one task may find
@@ -164,10 +163,10 @@ def alike(one: np.ndarray, many: np.ndarray, stages: list[tuple[int, int]]) -> n
     return left
 
 
-def forest_of_survivors(ids: np.ndarray, sig: np.ndarray, part: np.ndarray, own: np.ndarray | None, stages: list[tuple[int, int]]) -> list[tuple[int, int]]:
+def forest_of_survivors(ids: np.ndarray, sig: np.ndarray, own: np.ndarray | None, stages: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Edges that connect all surviving pairs of a bucket; with ``own`` (two blocks)
-    only pairs across blocks count. Pairs of one ``part``, connected already, aren't compared."""
-    parent = np.unique(part, return_inverse=True)[1]
+    only pairs across blocks count. Pairs already connected aren't compared."""
+    parent = np.arange(len(ids))
     edges = []
 
     for i in range(len(ids)):
@@ -291,42 +290,34 @@ def bit_table(owner: np.ndarray, code: np.ndarray, n: int, first: int, wide: int
 # --- the operator -----------------------------------------------------------
 
 
-def bands_of(sets: DataFrame, first: int, last: int) -> DataFrame:
-    """(node, band) of the bands first..last-1 of every set."""
-    named = F.transform(F.sequence(F.lit(first), F.lit(last - 1)), lambda b: F.concat(F.lpad(F.hex(b), 2, "0"), F.hex(F.substring("signature", b * ROWS + 1, F.lit(ROWS)))))
-    return sets.select("node", F.explode(named).alias("band")).select("node", F.conv("band", 16, 10).cast("long").alias("band"))
+def bands_of(sets: DataFrame, *more: str) -> DataFrame:
+    """(more..., node, band) for every band of every set."""
+    named = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda b: F.concat(F.lpad(F.hex(b), 2, "0"), F.hex(F.substring("signature", b * ROWS + 1, F.lit(ROWS)))))
+    bands = sets.select(*more, "node", F.explode(named).alias("band")).select(*more, "node", F.conv("band", 16, 10).cast("long").alias("band"))
+    return bands.where("node IS NOT NULL AND band IS NOT NULL")  # never null; said here, no join's own filter tells two readers apart
 
 
-def bucket_forests(sets: DataFrame, bands: DataFrame, parts: DataFrame | None, stages: list[tuple[int, int]]) -> DataFrame:
-    """(a, b): edges that connect the surviving pairs of every bucket, but for pairs that
-    ``parts`` (node, root) has together already."""
-    rows = bands.withColumn("root", F.col("node")) if parts is None else bands.join(parts, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    shared = rows.groupBy("band").agg(F.count(F.lit(1)).alias("members"), F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
+def bucket_forests(sets: DataFrame, stages: list[tuple[int, int]]) -> DataFrame:
+    """(a, b): edges that connect the surviving pairs of every bucket."""
+    rows = bands_of(sets).repartition("band")  # one exchange for the counts and for the buckets, as both read the node
+    shared = rows.groupBy("band").agg(F.count("node").alias("members")).where("members > 1")
     # a set's buckets, at most BANDS, come to its signature, not the signature to each band
-    met = rows.join(shared.select("band", "members"), "band").groupBy("node", "root").agg(F.collect_list(F.struct("band", "members")).alias("buckets"))
-    bucketed = met.join(sets.select("node", "signature"), "node").select("node", "root", "signature", F.explode("buckets").alias("x")).select("node", "root", "signature", "x.band", "x.members")
-    blocks = F.ceil(F.col("members") / BLOCK).cast("int")
+    met = rows.join(shared, "band").groupBy("node").agg(F.collect_list(F.struct("band", "members")).alias("buckets"))
+    bucketed = met.join(sets.select("node", "signature"), "node").select("node", "signature", F.explode("buckets").alias("x")).select("node", "signature", "x.band", "x.members")
+    blocks = F.ceil(F.col("members") / BUCKET).cast("int")
     dealt = dealt_to_pairs(bucketed.withColumn("part", block_of("node", blocks)), F.sequence(F.lit(0), blocks - 1))
 
     def survivors(t: pa.Table) -> pa.Table:
         ids = t.column("node").to_numpy()
         sig = np.frombuffer(b"".join(t.column("signature").to_pylist()), dtype=np.uint8).reshape(len(ids), -1)
         own = own_blocks(t.column("i")[0].as_py(), t.column("j")[0].as_py(), t.column("part").to_numpy())
-        edges = forest_of_survivors(ids, sig, t.column("root").to_numpy(), own, stages)
+        edges = forest_of_survivors(ids, sig, own, stages)
         return pa.table({"a": pa.array([e[0] for e in edges], pa.int64()), "b": pa.array([e[1] for e in edges], pa.int64())})
 
     return dealt.groupBy("band", "i", "j").applyInArrow(survivors, "a long, b long")
 
 
-def candidate_parts(sets: DataFrame, stages: list[tuple[int, int]]) -> DataFrame:
-    """(node, root) of all sets with a surviving pair: components of the buckets' forests."""
-    early = components(bucket_forests(sets, bands_of(sets, 0, EARLY), None, stages))
-    early = cut_lineage(early)
-    late = bucket_forests(sets, bands_of(sets, EARLY, BANDS), early, stages)
-    return cut_lineage(components(early.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(late)))
-
-
-def tasks_of(wanted: DataFrame, bands: DataFrame) -> DataFrame:
+def tasks_of(wanted: DataFrame, sets: DataFrame) -> DataFrame:
     """``wanted`` (node, root, chars and more) dealt to the tasks (i, j) of its component: one
     task for a component of up to ``BLOCK`` sets and ``BLOCK_CHARS`` of text; else those
     pairs of blocks where the set shares a band with a set of the other block."""
@@ -334,8 +325,9 @@ def tasks_of(wanted: DataFrame, bands: DataFrame) -> DataFrame:
     blocks = F.greatest(F.ceil(F.col("members") / BLOCK), F.least(F.col("members"), F.ceil(F.col("all_chars") / BLOCK_CHARS))).cast("int")
     sized = wanted.join(size.select("root", blocks.alias("blocks")), "root").withColumn("part", block_of("node", F.col("blocks")))
     cut = sized.where("blocks > 1").select("node", "root", "part")
-    near = bands.join(cut, "node")
-    reach = near.groupBy("root", "band").agg(F.collect_set("part").alias("reach"))
+    near = bands_of(sets.select("node", "signature").join(cut, "node"), "root", "part").repartition("root", "band")
+    reach = near.groupBy("root", "band").agg(F.collect_set("part").alias("reach"), F.count("node").alias("n"))  # the node, for one exchange
+    reach = reach.where("n > 0").drop("n")
     others = near.join(reach, ["root", "band"]).groupBy("node").agg(F.array_distinct(F.flatten(F.collect_list("reach"))).alias("others"))
     whole = sized.where("blocks = 1").withColumn("others", F.array(F.lit(0)))
     return dealt_to_pairs(whole.unionByName(sized.where("blocks > 1").join(others, "node")), F.col("others")).drop("others", "blocks", "chars")
@@ -357,23 +349,26 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TO
     """doc_id, a hash of the text, class_id and n_links (rows of similarity >= threshold) of
     every row."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = cut_lineage(sign(rows))
+    signed = stored(sign(rows))
     placed = signed.where(F.col("set_id").isNotNull())
-    sets = cut_lineage(
+    sets = stored(
         placed.groupBy("set_id")
         .agg(F.min(F.struct("doc_id", "text_key")).alias("r"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature"), F.max("chars").alias("chars"))
         .select("set_id", F.col("r.doc_id").alias("rep"), F.col("r.text_key").alias("text_key"), "copies", "signature", "chars")
     )
     # a node is a set: its least id, or a hash where that id has several texts
-    several = cut_lineage(sets.groupBy("rep").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("rep", F.lit(True).alias("several")))
-    sets = sets.join(several, "rep", "left").withColumn("node", F.when(F.col("several"), -F.abs(F.xxhash64("set_id"))).otherwise(F.col("rep"))).drop("several")
+    several = stored(sets.groupBy("rep").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("rep", F.lit(True).alias("several")))
+    if several.isEmpty():
+        sets = sets.withColumn("node", F.col("rep"))
+    else:
+        sets = stored(sets.join(several, "rep", "left").withColumn("node", F.when(F.col("several"), -F.abs(F.xxhash64("set_id"))).otherwise(F.col("rep"))).drop("several"))
     stages = least_agreements(threshold, tolerance)
-    candidates = candidate_parts(sets, stages)
+    candidates = cut_lineage(components(bucket_forests(sets, stages)))
 
     # sets of a component meet, each with a text of its own
     wanted = candidates.join(sets.select("node", "rep", "text_key", "copies", "set_id", "chars"), "node")
-    tasks = tasks_of(wanted, bands_of(sets, 0, BANDS)).withColumnRenamed("rep", "doc_id")
-    tied = tasks.join(rows.withColumn("text_key", F.xxhash64("text")), ["doc_id", "text_key"])
+    tasks = cut_lineage(tasks_of(wanted, sets).withColumnRenamed("rep", "doc_id"))
+    tied = (F.broadcast(tasks) if tasks.count() <= FEW_TASKS else tasks).join(rows.withColumn("text_key", F.xxhash64("text")), ["doc_id", "text_key"])
     tied = tied.select("node", "root", "i", "j", "part", "copies", "set_id", "text")
     tied = tied.mapInArrow(once, tied.schema)
 

@@ -551,7 +551,9 @@ def copies(seed=0, n=120):
 @pytest.mark.parametrize("block", [2048, 8])
 def test_near_duplicates_equal_brute_force(spark, monkeypatch, block):
     monkeypatch.setattr(near_duplicates, "BLOCK", block)
+    monkeypatch.setattr(near_duplicates, "BUCKET", block)
     monkeypatch.setattr(near_duplicates, "FEW_EDGES", 1000 if block > 100 else 0)
+    monkeypatch.setattr(near_duplicates, "FEW_TASKS", 1000 if block > 100 else 0)
     monkeypatch.setattr(near_duplicates, "BLOCK_CHARS", 8_000_000 if block > 100 else 3000)
     rows = copies() + [(i, t) for i, t, *_ in ODD]
     got = near_duplicates.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))
@@ -597,10 +599,10 @@ def test_a_set_of_a_cut_component_goes_where_it_has_neighbours(spark, monkeypatc
     """A long chain of neighbours: its sets must not travel to every block."""
     monkeypatch.setattr(near_duplicates, "BLOCK", 4)
     n = 64
-    sets = [(k, 0, 100, [k // 4, 100 + (k + 1) // 4]) for k in range(n)]
+    sets = [(k, 0, 100, [k // 4, 100 + (k + 1) // 4, *[(b << 16) + k for b in range(2, near_duplicates.BANDS)]]) for k in range(n)]
     wanted = spark.createDataFrame([s[:3] for s in sets], "node long, root long, chars long")
-    bands = spark.createDataFrame([(s[0], b) for s in sets for b in s[3]], "node long, band long")
-    got = near_duplicates.tasks_of(wanted, bands).toPandas()
+    signed = spark.createDataFrame([(s[0], b"".join(b.to_bytes(near_duplicates.ROWS, "big") for b in s[3])) for s in sets], "node long, signature binary")
+    got = near_duplicates.tasks_of(wanted, signed).toPandas()
     assert set(got.node) == set(range(n)) and got.part.nunique() > 4 and len(got) < n * 8  # 16 blocks each otherwise
     place = dict(zip(got.node, got.part))
     for a, _, _, x in sets:
