@@ -26,7 +26,8 @@ def groups_of(t: QueryTemplate, q: AqpQuery) -> list[str]:
 def aggregate_of(q: AqpQuery, scale: Column | float = 1.0) -> Column:
     v = F.col(q.of)
     return {
-        "count": F.count(F.lit(1)) * scale, "sum": F.sum(v) * scale, "avg": F.avg(v), "variance": F.var_pop(v), "stddev": F.stddev_pop(v),
+        "count": F.count(F.lit(1)) * scale, "count_of": F.count(v) * scale, "sum": F.sum(v) * scale, "avg": F.avg(v),
+        "variance": F.var_pop(v), "stddev": F.stddev_pop(v), "var_samp": F.var_samp(v), "stddev_samp": F.stddev_samp(v),
     }[q.af].cast("double").alias("estimate")
 
 

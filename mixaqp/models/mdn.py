@@ -83,6 +83,22 @@ def nll_grad(params: list[np.ndarray], x: np.ndarray, y: np.ndarray) -> tuple[fl
     return float(-(top + np.log(total)).mean()), grads
 
 
+class Adam:
+    """Moments of the gradients; weight matrices decay apart from them."""
+
+    def __init__(self, params: list[np.ndarray], decay: float):
+        self.decay, self.t = decay, 0
+        self.m1, self.m2 = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params]
+
+    def step(self, params: list[np.ndarray], grads: list[np.ndarray], lr: float) -> None:
+        self.t += 1
+        for k, g in enumerate(grads):
+            self.m1[k] = 0.9 * self.m1[k] + 0.1 * g
+            self.m2[k] = 0.999 * self.m2[k] + 0.001 * g * g
+            keep = 1 - lr * self.decay if k in (0, 2, 4) else 1.0
+            params[k] = keep * params[k] - lr * (self.m1[k] / (1 - 0.9**self.t)) / (np.sqrt(self.m2[k] / (1 - 0.999**self.t)) + 1e-8)
+
+
 def as_matrix(x: np.ndarray) -> np.ndarray:
     x = np.asarray(x, float)
     return x[:, None] if x.ndim == 1 else x
@@ -120,21 +136,15 @@ class MixtureNetwork:
         held = order[: len(y) // 10] if len(y) >= 200 else order[:0]
         train = order[len(held) :]
         best, kept, waited = np.inf, None, 0
-        m1, m2 = [np.zeros_like(p) for p in self.params], [np.zeros_like(p) for p in self.params]
-        t, size = 0, int(np.clip(len(train) // 40, 32, self.cfg.batch))
+        adam = Adam(self.params, self.cfg.decay)
+        size = int(np.clip(len(train) // 40, 32, self.cfg.batch))
         epochs = max(epochs, min(10 * epochs, -(-self.cfg.least_steps * size // max(1, len(train)))))
         for epoch in range(epochs):
             lr = rate * (0.01 + 0.99 * 0.5 * (1 + math.cos(math.pi * epoch / epochs)))
             rng.shuffle(train)
             for lo in range(0, len(train), size):
                 part = train[lo : lo + size]
-                _, grads = nll_grad(self.params, x[part], y[part])
-                t += 1
-                for k, g in enumerate(grads):
-                    m1[k] = 0.9 * m1[k] + 0.1 * g
-                    m2[k] = 0.999 * m2[k] + 0.001 * g * g
-                    keep = 1 - lr * self.cfg.decay if k in (0, 2, 4) else 1.0
-                    self.params[k] = keep * self.params[k] - lr * (m1[k] / (1 - 0.9**t)) / (np.sqrt(m2[k] / (1 - 0.999**t)) + 1e-8)
+                adam.step(self.params, nll_grad(self.params, x[part], y[part])[1], lr)
             if len(held):
                 loss = nll(self.params, x[held], y[held])
                 if loss < best - 1e-5:
@@ -147,20 +157,20 @@ class MixtureNetwork:
             self.params = kept
 
     def tuned(self, x: np.ndarray, y: np.ndarray, rate: float, epochs: int = 5) -> MixtureNetwork:
-        """A copy trained further on new rows; this network and its scales stay."""
+        """A copy trained further on new rows by the optimiser of training, at a steady rate; this
+        network and its scales stay."""
         new = MixtureNetwork([p.copy() for p in self.params], self.x_mean, self.x_scale, self.y_mean, self.y_scale, self.cfg)
         x, y = as_matrix(x), np.asarray(y, float)
         ok = np.isfinite(y) & np.isfinite(x).all(axis=1)
         if ok.any():
             kept_cfg = new.cfg
             xs, ys = (x[ok] - self.x_mean) / self.x_scale, (y[ok] - self.y_mean) / self.y_scale
-            rng = np.random.default_rng(kept_cfg.seed)
+            rng, adam = np.random.default_rng(kept_cfg.seed), Adam(new.params, kept_cfg.decay)
             for _ in range(epochs):
                 order = rng.permutation(len(ys))
                 for lo in range(0, len(ys), kept_cfg.batch):
                     part = order[lo : lo + kept_cfg.batch]
-                    _, grads = nll_grad(new.params, xs[part], ys[part])
-                    new.params = [p - rate * g for p, g in zip(new.params, grads)]
+                    adam.step(new.params, nll_grad(new.params, xs[part], ys[part])[1], rate)
         return new
 
     # --- prediction

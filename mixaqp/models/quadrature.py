@@ -61,7 +61,7 @@ def mixture_pdf(points: np.ndarray, w: np.ndarray, mu: np.ndarray, sigma: np.nda
     return out.astype(np.float64)
 
 
-def combine(n: np.ndarray, mass: np.ndarray, first: np.ndarray, second: np.ndarray) -> dict[str, np.ndarray]:
-    """COUNT, SUM and second moment of each key from its frequency and integrals; these
-    three add up over keys, and AVG and VARIANCE follow from their sums."""
-    return {"cnt": n * mass, "total": n * first, "square": n * second}
+def combine(rows: np.ndarray, values: np.ndarray, mass: np.ndarray, first: np.ndarray, second: np.ndarray) -> dict[str, np.ndarray]:
+    """Rows, rows with a value, their sum and their squares, of each key from its counts and
+    integrals; these add up over keys, and AVG and VARIANCE follow from their sums."""
+    return {"cnt": rows * mass, "base": values * mass, "total": values * first, "square": values * second}

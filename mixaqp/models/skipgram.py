@@ -15,22 +15,24 @@ SIZE, EPOCHS, NEGATIVES, RATE, SEED, PAIR_CAP = 20, 30, 5, 0.05, 42, 10_000_000
 
 
 def descend(target: np.ndarray, context: np.ndarray, weight: np.ndarray, size: int, epochs: int = EPOCHS, negatives: int = NEGATIVES, rate: float = RATE, seed: int = SEED) -> np.ndarray:
-    """Target vectors; pairs in the given order, negatives by context counts to the 3/4."""
+    """Target vectors. An epoch draws as many pairs as there are, by their weights, so that a
+    heavy pair is met as often as it occurs; negatives by context counts to the 3/4."""
     rng = np.random.default_rng(seed)
     nt, nc = int(target.max()) + 1, int(context.max()) + 1
     u, c = rng.normal(0, 0.1, (nt, size)), rng.normal(0, 0.1, (nc, size))
     share = np.bincount(context, weight, minlength=nc) ** 0.75
     share = np.cumsum(share / share.sum())
-    scale = np.minimum(weight / weight.mean(), 5.0)
+    often = np.cumsum(weight / weight.sum())
     gu, gc = np.full((nt, 1), 1e-8), np.full((nc, 1), 1e-8)
     for _ in range(epochs):
-        order = rng.permutation(len(target))
-        for part in np.array_split(order, max(1, len(order) // 4096)):
-            t, k, s = target[part], context[part], scale[part]
+        # systematic draws: every pair within one of its expected number of times
+        drawn = np.minimum(np.searchsorted(often, (np.arange(len(target)) + rng.random()) / len(target)), len(target) - 1)
+        for part in np.array_split(rng.permutation(drawn), max(1, len(drawn) // 4096)):
+            t, k = target[part], context[part]
             neg = np.minimum(np.searchsorted(share, rng.random((len(part), negatives))), nc - 1)
             ut, ck, cn = u[t], c[k], c[neg]
-            pos = (1 - 1 / (1 + np.exp(-np.clip((ut * ck).sum(1), -30, 30)))) * s
-            off = -1 / (1 + np.exp(-np.clip(np.einsum("ij,ikj->ik", ut, cn), -30, 30))) * s[:, None]
+            pos = (1 - 1 / (1 + np.exp(-np.clip((ut * ck).sum(1), -30, 30))))
+            off = -1 / (1 + np.exp(-np.clip(np.einsum("ij,ikj->ik", ut, cn), -30, 30)))
             du = pos[:, None] * ck + np.einsum("ik,ikj->ij", off, cn)
             step_u, step_c = np.zeros_like(u), np.zeros_like(c)
             np.add.at(step_u, t, du)
@@ -44,11 +46,9 @@ def descend(target: np.ndarray, context: np.ndarray, weight: np.ndarray, size: i
 
 
 def fit_skipgram(pairs: DataFrame, size: int = SIZE, epochs: int = EPOCHS, seed: int = SEED) -> DataFrame:
-    """(attr, value, vec) from (target, context, weight); one task for each target attribute,
-    refused above a cap of distinct pairs."""
+    """(attr, value, vec) from (target, context, weight); one task for each target attribute.
+    ``fits_one_task`` tells whether that does."""
     def fit(frame: pd.DataFrame) -> pd.DataFrame:
-        if len(frame) > PAIR_CAP:
-            raise MemoryError(f"over {PAIR_CAP} distinct pairs: use the word2vec backend")
         frame = frame.sort_values(["target", "context"])
         tokens, t = np.unique(frame["target"].to_numpy(str), return_inverse=True)
         _, c = np.unique(frame["context"].to_numpy(str), return_inverse=True)
@@ -59,6 +59,11 @@ def fit_skipgram(pairs: DataFrame, size: int = SIZE, epochs: int = EPOCHS, seed:
     return pairs.groupBy("attr").applyInPandas(fit, "attr string, value string, vec array<double>")
 
 
+def fits_one_task(pairs: DataFrame) -> bool:
+    """No attribute has over ``PAIR_CAP`` distinct pairs; beyond, Word2Vec shards them."""
+    return (pairs.groupBy("attr").count().agg(F.max("count")).first()[0] or 0) <= PAIR_CAP
+
+
 def with_attr(pairs: DataFrame, columns: list[str]) -> DataFrame:
     """Pairs with the attribute their target belongs to; longer names first."""
     attr = F.coalesce(*[F.when(F.startswith("target", F.lit(c + "_")), F.lit(c)) for c in sorted(columns, key=len, reverse=True)])
@@ -70,10 +75,11 @@ def fit_word2vec(pairs: DataFrame, columns: list[str], size: int = SIZE, seed: i
     in steps of a share of the mean, at most ``per_pair`` times."""
     from pyspark.ml.feature import Word2Vec
 
+    parts = max(1, min(64, pairs.count() // 1_000_000))
     mean = pairs.agg(F.avg("weight").alias("mean"))
     times = F.least(F.lit(per_pair), F.greatest(F.lit(1), F.round(F.col("weight") / F.col("mean") * 2))).cast("int")
     sentences = pairs.crossJoin(F.broadcast(mean)).select(F.explode(F.array_repeat(F.array("target", "context"), times)).alias("s"))
-    model = Word2Vec(vectorSize=size, minCount=1, windowSize=1, numPartitions=1, seed=seed, inputCol="s", outputCol="v").fit(sentences)
+    model = Word2Vec(vectorSize=size, minCount=1, windowSize=1, numPartitions=parts, seed=seed, inputCol="s", outputCol="v").fit(sentences)
     from pyspark.ml.functions import vector_to_array
 
     got = model.getVectors().select(F.col("word").alias("target"), vector_to_array("vector").alias("vec"))

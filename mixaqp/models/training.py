@@ -2,7 +2,8 @@
 
 Mode A trains each network in one executor task on the bounded sample, density and
 regression (and all configurations of a grid) in parallel. Mode B is for samples
-beyond one task: rounds of local descent on the sample's partitions, averaged.
+beyond one task (``TrainConfig.one_task`` rows): rounds of local descent on the sample's
+partitions, averaged.
 """
 from __future__ import annotations
 
@@ -14,16 +15,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.encoders import bins_width, dictionary, encode, value_pairs
-from ..operators.frequency import LEAST_SUPPORT, ft_exact, ft_from_sample
+from ..operators.frequency import COUNTS, LEAST_SUPPORT, ft_counts
 from ..operators.sampling import SEED, reservoir_sample
 from ..plans.template import QueryTemplate, resolve
 from ..sources.lineage import cut_lineage
 from .axis import Axis, fit_axis, spread_values
 from .mdn import MixtureNetwork, NetConfig
-from .skipgram import SIZE, fit_skipgram, fit_word2vec, with_attr
+from .skipgram import SIZE, fit_skipgram, fit_word2vec, fits_one_task, with_attr
 
 BINS = 10
 KEYS_A_TASK = 4096
+ONE_TASK = 500_000  # sampled rows that one task trains on
+PART = 100_000  # rows of a partition beyond
+GRID = ((5, 10, 15, 20), (15, 20, 25, 30, 35))  # components and vector sizes
 ROLES = ("density", "regression")
 
 
@@ -35,6 +39,7 @@ class TrainConfig:
     ft: str = "sample"  # sample, exact or auto
     net: NetConfig = field(default_factory=NetConfig)
     seed: int = SEED
+    one_task: int = ONE_TASK
 
 
 @dataclass
@@ -56,6 +61,7 @@ class ModelSet:
     ft_kind: str = "sample"
     version: int = 0
     coded: DataFrame | None = None  # the frequency table with its vectors, made on first use
+    few: pd.DataFrame | None = None  # the same in memory, of at most KEYS_A_TASK keys
 
     def features(self) -> DataFrame:
         if self.coded is None:
@@ -64,13 +70,19 @@ class ModelSet:
             self.coded = cut_lineage(encode(self.ft, self.template.keys, self.vectors).coalesce(tasks))
         return self.coded
 
+    def near(self) -> pd.DataFrame | None:
+        """The coded table in memory beside the networks; None where it has many keys."""
+        if self.few is None and self.features().limit(KEYS_A_TASK + 1).count() <= KEYS_A_TASK:
+            self.few = self.coded.toPandas()  # at most KEYS_A_TASK rows
+        return self.few
+
     def model_bytes(self) -> int:
         """Networks, axis and vectors; the frequency table is reported apart."""
         n = self.vectors.agg(F.sum(F.size("vec"))).first()[0] if self.template.keys else 0
         return self.density.bytes() + self.regression.bytes() + self.axis.bytes() + 4 * int(n or 0)
 
     def ft_bytes(self) -> int:
-        return self.ft.count() * 8 * (len(self.template.keys) + 1)
+        return self.ft.count() * 8 * (len(self.template.keys) + len(COUNTS))
 
 
 def fit_vectors(sample: DataFrame, template: QueryTemplate, cfg: TrainConfig) -> DataFrame:
@@ -86,8 +98,10 @@ def fit_vectors(sample: DataFrame, template: QueryTemplate, cfg: TrainConfig) ->
     for c in ("x", "y"):
         lo, hi = ends[c] if ends[c] else (0.0, 1.0)
         binned = binned.withColumn(f"{c}_bin", bins_width(sample, c, lo, max(hi, lo + 1e-9), BINS))
-    pairs = with_attr(value_pairs(binned, [*keys, "x_bin", "y_bin"], keys), keys)
-    return fit_word2vec(pairs.drop("attr"), keys, cfg.size, cfg.seed) if cfg.encoder == "word2vec" else fit_skipgram(pairs, cfg.size, seed=cfg.seed)
+    pairs = cut_lineage(with_attr(value_pairs(binned, [*keys, "x_bin", "y_bin"], keys), keys))
+    if cfg.encoder == "word2vec" or not fits_one_task(pairs):
+        return fit_word2vec(pairs.drop("attr"), keys, cfg.size, cfg.seed)
+    return fit_skipgram(pairs, cfg.size, seed=cfg.seed)
 
 
 def training_rows(sample: DataFrame, template: QueryTemplate, vectors: DataFrame) -> DataFrame:
@@ -131,12 +145,17 @@ def fit_models(df: DataFrame, template: QueryTemplate, cfg: TrainConfig = TrainC
     if ft_kind == "auto":
         groups = sample.select(*template.group).distinct().count() if template.group else 1
         ft_kind = "exact" if sampled < groups * LEAST_SUPPORT else "sample"
-    ft = cut_lineage(ft_exact(view, template.keys) if ft_kind == "exact" else ft_from_sample(sample, template.keys, rows, sampled))
+    ft = cut_lineage(ft_counts(view, template.keys) if ft_kind == "exact" else ft_counts(sample, template.keys, rows / max(1, sampled)))
     vectors = cut_lineage(fit_vectors(sample, template, cfg))
     axis = fit_axis(sample, template.axis, template.spread, sampled)
-    got = fit_networks(training_rows(sample, template, vectors), template, axis, {"only": cfg.net}) if sampled else None
+    learn = training_rows(sample, template, vectors)
+    nets: dict[str, MixtureNetwork] = {}
+    if sampled > cfg.one_task:
+        nets = {role: fit_distributed(learn, template, axis, role, cfg.net, parts=-(-sampled // PART)) for role in ROLES}
+    elif sampled:
+        got = fit_networks(learn, template, axis, {"only": cfg.net})
+        nets = {r["role"]: MixtureNetwork.from_row(r["meta"], r["data"]) for _, r in got.iterrows()}
     ends = sample.agg(F.min("x"), F.max("x")).first()
-    nets = {r["role"]: MixtureNetwork.from_row(r["meta"], r["data"]) for _, r in got.iterrows()} if got is not None and len(got) else {}
     blank = MixtureNetwork.fit(np.zeros((0, 1)), np.zeros(0), cfg.net)
     return ModelSet(name or template.name, template, cfg, rows, sampled, ft, vectors, nets.get("density", blank), nets.get("regression", blank), ends[0] if ends[0] is not None else 0.0, ends[1] if ends[1] is not None else 0.0, axis, ft_kind)
 
@@ -145,7 +164,7 @@ def grid_search(df: DataFrame, template: QueryTemplate, components: list[int], s
     """(size, components, role, loss, weights) over the grid, every fit a task of its own."""
     view = resolve(template, df).project(df, "row_key")
     sample = cut_lineage(reservoir_sample(view, cfg.sample, cfg.seed))
-    axis = fit_axis(sample, template.axis, template.spread, cfg.sample)
+    axis = fit_axis(sample, template.axis, template.spread, sample.count())
     out = []
     for size in sizes:
         vectors = fit_vectors(sample, template, replace(cfg, size=size))
@@ -156,6 +175,15 @@ def grid_search(df: DataFrame, template: QueryTemplate, components: list[int], s
     return pd.concat(out, ignore_index=True)
 
 
+def best_of_grid(df: DataFrame, template: QueryTemplate, components: tuple[int, ...] = GRID[0], sizes: tuple[int, ...] = GRID[1], cfg: TrainConfig = TrainConfig()) -> TrainConfig:
+    """``cfg`` with the components and the vector size of the least summed loss of both roles on
+    a sample that one task holds; ties go to the smaller."""
+    got = grid_search(df, template, list(components), list(sizes), replace(cfg, sample=min(cfg.sample, cfg.one_task)))
+    loss = got.groupby(["components", "size"])["loss"].sum()
+    m, k = min(loss.index, key=lambda at: (loss[at], at))
+    return replace(cfg, size=int(k), net=replace(cfg.net, components=int(m)))
+
+
 def fit_distributed(rows: DataFrame, template: QueryTemplate, axis: Axis, role: str, cfg: NetConfig, rounds: int = 5, parts: int = 4) -> MixtureNetwork:
     """Mode B: every round each partition descends for one epoch from the same weights
     and the weights are averaged by rows. What returns is a few small records a round."""

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 # Fewer sampled rows in a group than this, on average, and the table is counted exactly.
 LEAST_SUPPORT = 100
+COUNTS = ("n", "nx", "ny", "nxy")
 
 
 def ft_exact(df: DataFrame, keys: tuple[str, ...]) -> DataFrame:
@@ -18,9 +19,19 @@ def ft_from_sample(sample: DataFrame, keys: tuple[str, ...], rows: int, sampled:
     return sample.groupBy(*keys).agg((F.count(F.lit(1)) * (rows / max(1, sampled))).alias("n"))
 
 
+def ft_counts(df: DataFrame, keys: tuple[str, ...], scale: float = 1.0) -> DataFrame:
+    """What the models need of each key of a view: all rows (n), rows with x (nx), with y (ny),
+    and with both (nxy). A range holds no row without x, and a sum none without y."""
+    x, y = F.col("x").isNotNull(), F.col("y").isNotNull()
+    kinds = {"n": F.count(F.lit(1)), "nx": F.count_if(x), "ny": F.count_if(y), "nxy": F.count_if(x & y)}
+    return df.groupBy(*keys).agg(*[(c * float(scale)).alias(k) for k, c in kinds.items()])
+
+
 def update_ft(ft: DataFrame, batch: DataFrame, keys: tuple[str, ...], sign: int = 1) -> DataFrame:
-    """The table after an insert (or, with sign -1, a delete) of ``batch``."""
-    return ft.unionByName(ft_exact(batch, keys).withColumn("n", F.col("n") * sign)).groupBy(*keys).agg(F.sum("n").alias("n"))
+    """The table after an insert (or, with sign -1, a delete) of ``batch``, whatever counts it has."""
+    counts = [c for c in COUNTS if c in ft.columns]
+    new = ft_exact(batch, keys) if counts == ["n"] else ft_counts(batch, keys)
+    return ft.unionByName(new.withColumns({c: F.col(c) * sign for c in counts})).groupBy(*keys).agg(*[F.sum(c).alias(c) for c in counts])
 
 
 def restrict(ft: DataFrame, equals: dict[str, object]) -> DataFrame:

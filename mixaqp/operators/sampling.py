@@ -1,8 +1,9 @@
 """Uniform, stratified and split samples, all by hashes of a row key.
 
 Taking the rows of least hash is a uniform sample without replacement that doesn't
-depend on row order or on retries. Up to ``TOP`` rows are taken by one top-n; beyond,
-a hash threshold thins the table and bucket counts find the exact cut.
+depend on row order or on retries. A small share of a table is taken by a hash threshold, which
+thins it in one scan, and bucket counts, which find the exact cut: what meets in a task is
+one bucket, whatever the number of partitions.
 """
 from __future__ import annotations
 
@@ -14,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-SEED, TOP, BUCKETS = 42, 100_000, 4096
+SEED, TOP, BUCKETS, SHARE = 42, 100_000, 4096, 4
 
 
 def sample_key(seed: int = SEED, key: str = "row_key") -> Column:
@@ -22,26 +23,30 @@ def sample_key(seed: int = SEED, key: str = "row_key") -> Column:
 
 
 def reservoir_sample(df: DataFrame, n: int, seed: int = SEED, key: str = "row_key", rows: int | None = None) -> DataFrame:
-    """``n`` rows with their sample_key; ``rows``, the table's count, is needed beyond TOP.
-    There, counts of hash buckets tell which buckets are taken whole, and only the one
-    where the cut falls is ordered: no task holds the sample."""
+    """``n`` rows with their sample_key; ``rows`` is the table's count if that is known. A sample
+    of over 1 / ``SHARE`` of the table, up to ``TOP`` rows, is one top-n, which then moves no more than
+    the table. Else counts of hash buckets tell which are taken whole, and only the one
+    where the cut falls is ordered."""
     keyed = df.withColumn("sample_key", sample_key(seed, key))
-    if n <= TOP:
-        return keyed.orderBy("sample_key").limit(n)
     total = df.count() if rows is None else rows
     if n >= total:
         return keyed
+    if n <= TOP and total <= SHARE * n:
+        return keyed.orderBy("sample_key").limit(n)
     most = min(2**32, int((n + 6 * math.sqrt(n) + 10) / total * 2**32) + 1)
     number = F.conv(F.substring("sample_key", 1, 8), 16, 10).cast("bigint")
-    bucket = F.floor(number * BUCKETS / most)
-    thin = keyed.where(number < most)
-    taken, cut = 0, BUCKETS
-    for row in thin.groupBy(bucket.alias("b")).count().orderBy("b").collect():  # at most BUCKETS rows
-        if taken + row["count"] > n:
-            cut = row["b"]
-            break
-        taken += row["count"]
-    return thin.where(bucket < cut).unionByName(thin.where(bucket == cut).orderBy("sample_key").limit(n - taken))
+    while True:
+        bucket = F.floor(number * BUCKETS / most)
+        thin = keyed.where(number < most)
+        taken, cut = 0, None
+        for row in thin.groupBy(bucket.alias("b")).count().orderBy("b").collect():  # at most BUCKETS rows
+            if taken + row["count"] >= n:
+                cut = row["b"]
+                break
+            taken += row["count"]
+        if cut is not None:
+            return thin.where(bucket < cut).unionByName(thin.where(bucket == cut).orderBy("sample_key").limit(n - taken))
+        most = min(2**32, 4 * most)  # rows that share a key can leave the threshold short
 
 
 def bernoulli(df: DataFrame, fraction: float, seed: int = SEED, key: str = "row_key") -> DataFrame:

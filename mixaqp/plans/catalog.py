@@ -2,6 +2,7 @@
 from __future__ import annotations
 
 import json
+import uuid
 from collections import OrderedDict
 from dataclasses import asdict
 
@@ -11,34 +12,32 @@ from pyspark.sql import functions as F
 from ..models.axis import Axis
 from ..models.mdn import MixtureNetwork, NetConfig
 from ..models.training import ModelSet, TrainConfig
-from .engine import AqpQuery
+from ..sources.lineage import exists
 from .template import QueryTemplate
 
 
 class ModelIndex:
-    """(view, x, y) to the model sets that could answer; a set fits if it has all keys."""
+    """(view, x, y) to the model sets that could answer, by hash; a set fits if it has all keys.
+    A set stands under its own columns, under none for a query without a range or without a
+    value, and under x as the value."""
 
     def __init__(self):
-        self.by_columns: dict[tuple[str, str, str], list[tuple[frozenset, str]]] = {}
+        self.held: dict[tuple, dict[str, frozenset]] = {}
 
     def add(self, t: QueryTemplate, name: str) -> None:
-        held = self.by_columns.setdefault((t.view, t.x, t.y), [])
-        held[:] = [h for h in held if h[1] != name] + [(frozenset(t.keys), name)]
+        self.drop(name)
+        for x in (t.x, None):
+            for y in {t.y, t.x, None}:
+                self.held.setdefault((t.view, x, y), {})[name] = frozenset(t.keys)
 
     def drop(self, name: str) -> None:
-        for held in self.by_columns.values():
-            held[:] = [h for h in held if h[1] != name]
+        for sets in self.held.values():
+            sets.pop(name, None)
 
     def lookup(self, view: str, x: str | None, y: str | None, keys: set[str]) -> str | None:
         """The set with the fewest keys that has all of ``keys``; None is a miss. A missing
         x (no range) or y (COUNT only) matches any."""
-        fits = [
-            (len(k), name)
-            for (v, mx, my), held in self.by_columns.items()
-            if v == view and (x is None or x == mx) and (y is None or y in (mx, my))
-            for k, name in held
-            if keys <= k
-        ]
+        fits = [(len(k), name) for name, k in self.held.get((view, x, y), {}).items() if keys <= k]
         return min(fits)[1] if fits else None
 
 
@@ -72,15 +71,21 @@ class ModelContainer:
 MODEL_ROWS = "model_id string, template string, role string, version int, config string, data binary, bytes bigint"
 
 
+MANIFEST = "seq bigint, model_id string, version int, folder string, template string, stream string, batch_id bigint"
+
+
 class ModelStore:
-    """Model sets as Parquet: one folder for each version, never changed once written,
-    and a manifest row that makes a version visible after its files are complete."""
+    """Model sets as Parquet: a folder of its own for each save, never changed once written,
+    and a manifest row that makes it visible after its files are complete. A save that broke
+    off leaves a folder that no row names. One writer at a time; later rows win."""
 
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path.rstrip("/")
 
-    def save(self, m: ModelSet) -> None:
-        base = f"{self.path}/{m.name}/v{m.version}"
+    def save(self, m: ModelSet, stream: str | None = None, batch_id: int | None = None) -> None:
+        """Stores a version, with the stream's batch that made it if there is one."""
+        folder = f"{m.name}/v{m.version}-{uuid.uuid4().hex[:12]}"
+        base = f"{self.path}/{folder}"
         rows = []
         for role, net in (("density", m.density), ("regression", m.regression)):
             meta, data = net.to_row()
@@ -90,21 +95,50 @@ class ModelStore:
         self.spark.createDataFrame(rows, MODEL_ROWS).coalesce(1).write.parquet(f"{base}/models")
         m.ft.write.parquet(f"{base}/ft")
         m.vectors.write.parquet(f"{base}/vectors")
-        self.spark.createDataFrame([(m.name, m.version)], "model_id string, version int").coalesce(1).write.mode("append").parquet(f"{self.path}/_manifest")
+        self._note(m.name, m.version, folder, json.dumps(asdict(m.template)), stream, batch_id)
+
+    def drop(self, name: str) -> None:
+        """Hides all versions of a set from now on; their files stay."""
+        self._note(name, -1, None, None, None, None)
+
+    def _note(self, *row) -> None:
+        seq = (self.manifest().agg(F.max("seq")).first()[0] or 0) + 1
+        self.spark.createDataFrame([(seq, *row)], MANIFEST).coalesce(1).write.mode("append").parquet(f"{self.path}/_manifest")
 
     def manifest(self) -> DataFrame:
-        return self.spark.read.schema("model_id string, version int").parquet(f"{self.path}/_manifest")
+        """All rows ever noted; none for a store that doesn't exist yet."""
+        if not exists(self.spark, f"{self.path}/_manifest"):
+            return self.spark.createDataFrame([], MANIFEST)
+        return self.spark.read.schema(MANIFEST).parquet(f"{self.path}/_manifest")
+
+    def live(self) -> DataFrame:
+        """Manifest rows of the sets that are not dropped, since they were last dropped."""
+        rows = self.manifest()
+        gone = rows.where("folder IS NULL").groupBy(F.col("model_id").alias("dropped")).agg(F.max("seq").alias("until"))
+        after = rows.join(gone, rows["model_id"] == gone["dropped"], "left").where("folder IS NOT NULL AND (until IS NULL OR seq > until)")
+        return after.drop("dropped", "until")
+
+    def catalog(self) -> dict[str, QueryTemplate]:
+        """Names and templates of all live sets; as many rows as sets."""
+        got = self.live().groupBy("model_id").agg(F.max_by("template", "seq").alias("template")).collect()
+        return {r["model_id"]: template_of(json.loads(r["template"])) for r in got}
+
+    def last_batch(self, name: str, stream: str) -> int | None:
+        """The highest batch of a stream that a live version of the set has taken."""
+        return self.live().where((F.col("model_id") == name) & (F.col("stream") == stream)).agg(F.max("batch_id")).first()[0]
 
     def load(self, name: str, version: int | None = None) -> ModelSet | None:
-        rows = self.manifest().where((F.col("model_id") == name) & (F.lit(version is None) | (F.col("version") == F.lit(version))))
-        latest = rows.agg(F.max("version")).first()[0]
-        if latest is None:
+        rows = self.live().where((F.col("model_id") == name) & (F.lit(version is None) | (F.col("version") == F.lit(version))))
+        found = rows.agg(F.max_by("folder", "seq").alias("folder"), F.max_by("version", "seq").alias("version")).first()
+        if found["folder"] is None:
             return None
-        base = f"{self.path}/{name}/v{latest}"
+        base = f"{self.path}/{found['folder']}"
         got = {r["role"]: r for r in self.spark.read.schema(MODEL_ROWS).parquet(f"{base}/models").collect()}
         about = json.loads(got["about"]["config"])
-        tpl = about["template"]
-        template = QueryTemplate(**{**tpl, "group": tuple(tpl["group"]), "equals": tuple(tpl["equals"])})
         train = TrainConfig(**{**about["train"], "net": NetConfig(**about["train"]["net"])})
         nets = {r: MixtureNetwork.from_row(got[r]["config"], bytes(got[r]["data"])) for r in ("density", "regression")}
-        return ModelSet(name, template, train, about["rows"], about["sampled"], self.spark.read.parquet(f"{base}/ft"), self.spark.read.parquet(f"{base}/vectors"), nets["density"], nets["regression"], *about["x"], Axis(**about["axis"]), about["ft"], latest)
+        return ModelSet(name, template_of(about["template"]), train, about["rows"], about["sampled"], self.spark.read.parquet(f"{base}/ft"), self.spark.read.parquet(f"{base}/vectors"), nets["density"], nets["regression"], *about["x"], Axis(**about["axis"]), about["ft"], found["version"])
+
+
+def template_of(fields: dict) -> QueryTemplate:
+    return QueryTemplate(**{**fields, "group": tuple(fields["group"]), "equals": tuple(fields["equals"])})

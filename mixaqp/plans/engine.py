@@ -11,28 +11,38 @@ from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
 from ..models.quadrature import POINTS, combine, mixture_mass, mixture_pdf, nodes
 from ..models.training import ModelSet
 from ..operators.encoders import encode
 
 CHUNK = 512  # keys whose curves are in memory at once
-# Each aggregate from the three sums; an empty range has COUNT and SUM 0 and no average.
-_VARIANCE = "greatest(0.0D, square / cnt - (total / cnt) * (total / cnt))"
+SUMS = ("cnt", "base", "total", "square")
+# Each aggregate from the four sums: rows, rows with a value, their sum and their squares. An
+# empty range has COUNT and SUM 0 and no average. ``variance`` and ``stddev`` are the
+# population's; the sample forms, which SQL means by VARIANCE and STDDEV, need two rows.
+_VARIANCE = "greatest(0.0D, square / base - (total / base) * (total / base))"
 ESTIMATES = {
     "count": "greatest(0.0D, cnt)",
+    "count_of": "greatest(0.0D, base)",
     "sum": "total",
-    "avg": "CASE WHEN cnt > 1e-9D THEN total / cnt END",
-    "variance": f"CASE WHEN cnt > 1e-9D THEN {_VARIANCE} END",
-    "stddev": f"CASE WHEN cnt > 1e-9D THEN sqrt({_VARIANCE}) END",
+    "avg": "CASE WHEN base > 1e-9D THEN total / base END",
+    "variance": f"CASE WHEN base > 1e-9D THEN {_VARIANCE} END",
+    "stddev": f"CASE WHEN base > 1e-9D THEN sqrt({_VARIANCE}) END",
+    "var_samp": f"CASE WHEN base > 1 + 1e-9D THEN {_VARIANCE} * base / (base - 1) END",
+    "stddev_samp": f"CASE WHEN base > 1 + 1e-9D THEN sqrt({_VARIANCE} * base / (base - 1)) END",
 }
 
 
 @dataclass(frozen=True)
 class AqpQuery:
-    """An aggregate of y (or of x) over a range of x, by groups, under equalities."""
+    """An aggregate of y (or of x) over a range of x, by groups, under equalities. ``count`` counts
+    rows, ``count_of`` those whose y (or x) is not null."""
 
     template: str
     af: str
@@ -104,12 +114,18 @@ def integrals(k: Keys, q: AqpQuery, points: int, rule: str, on: np.ndarray | sli
     return (mass * adjust)[on], ((d * mean).sum(1) * adjust)[on], ((d * (var + mean * mean)).sum(1) * adjust)[on]
 
 
+def held_counts(q: AqpQuery) -> tuple[str, str]:
+    """The counts of a key that a query's rows and values are shares of. A range holds only rows
+    with x."""
+    if q.lo is None and q.hi is None:
+        return "n", "nx" if q.of == "x" else "ny"
+    return "nx", "nx" if q.of == "x" else "nxy"
+
+
 def answer_keys(model: ModelSet, queries: list[AqpQuery], points: int = POINTS, rule: str = "trapezoid", parallelism: int | None = None, ft: DataFrame | None = None, renorm: bool = True) -> DataFrame:
-    """(keys..., qid, cnt, total, square) for each key of the frequency table."""
+    """(keys..., qid, cnt, base, total, square) for each key of the frequency table. Few keys are
+    answered where the models are, many in parallel tasks."""
     keys = model.template.keys
-    coded = model.features() if ft is None else encode(ft, keys, model.vectors)
-    if parallelism:
-        coded = coded.repartition(parallelism, *keys) if keys else coded.coalesce(1)
     slim = _slim(model)
 
     def infer(batches):
@@ -122,12 +138,21 @@ def answer_keys(model: ModelSet, queries: list[AqpQuery], points: int = POINTS,
                     for c, v in q.equals.items():
                         on &= part[c].isin(list(v) if isinstance(v, (list, tuple, set)) else [v]).to_numpy()
                     if on.any():
-                        got = combine(part["n"].to_numpy(float)[on], *integrals(shared, q, points, rule, on))
+                        rows, values = (part[c].to_numpy(float)[on] for c in held_counts(q))
+                        got = combine(rows, values, *integrals(shared, q, points, rule, on))
                         yield part.loc[on, list(keys)].assign(qid=np.int32(q.qid), **got)
 
-    kinds = {f.name: f.dataType.simpleString() for f in coded.schema}
-    types = ", ".join(f"`{k}` {kinds[k]}" for k in keys)
-    return coded.mapInPandas(infer, f"{types}{', ' if keys else ''}qid int, cnt double, total double, square double")
+    kinds = {f.name: f.dataType for f in (model.ft if ft is None else ft).schema}
+    schema = StructType([*[StructField(k, kinds[k]) for k in keys], StructField("qid", IntegerType()), *[StructField(c, DoubleType()) for c in SUMS]])
+    near = model.near() if ft is None and parallelism is None else None
+    if near is not None:
+        got = list(infer([near]))
+        frame = pd.concat(got, ignore_index=True) if got else pd.DataFrame({f.name: [] for f in schema.fields})
+        return model.ft.sparkSession.createDataFrame(pa.Table.from_pandas(frame[schema.names], schema=to_arrow_schema(schema), preserve_index=False), schema)
+    coded = model.features() if ft is None else encode(ft, keys, model.vectors)
+    if parallelism:
+        coded = coded.repartition(parallelism, *keys) if keys else coded.coalesce(1)
+    return coded.mapInPandas(infer, schema)
 
 
 class _Slim:
@@ -146,7 +171,7 @@ def finish(per_key: DataFrame, queries: list[AqpQuery], group: tuple[str, ...],
     are the keys, then the aggregate. An empty range has
     COUNT and SUM 0 and no average."""
     whole = keys is not None and set(group) == set(keys) and len(keys) > 0
-    sums = per_key if whole else per_key.groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in ("cnt", "total", "square")])
+    sums = per_key if whole else per_key.groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in SUMS])
     cases = {}
     for q in queries:
         cases.setdefault(q.af, []).append(str(q.qid))
@@ -193,9 +218,9 @@ def answer_with_spread(model: ModelSet, q: AqpQuery, z: float = 1.96, **how) ->
     in the range from the mixtures, and what a sampled frequency table alone adds, by
     the binomial law of the group's share. An indication, not an interval with a guarantee."""
     group = q.group_by if q.group_by is not None else model.template.group
-    sums = answer_keys(model, [q], **how).groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in ("cnt", "total", "square")])
-    mean = F.col("total") / F.nullif(F.col("cnt"), F.lit(0.0))
-    deviation = F.sqrt(F.greatest(F.lit(0.0), F.col("square") / F.nullif(F.col("cnt"), F.lit(0.0)) - mean * mean))
+    sums = answer_keys(model, [q], **how).groupBy(*group, "qid").agg(*[F.sum(c).alias(c) for c in SUMS])
+    mean = F.col("total") / F.nullif(F.col("base"), F.lit(0.0))
+    deviation = F.sqrt(F.greatest(F.lit(0.0), F.col("square") / F.nullif(F.col("base"), F.lit(0.0)) - mean * mean))
     n = model.ft.groupBy(*group).agg(F.sum("n").alias("n"))
     both = sums.join(n, list(group)) if group else sums.crossJoin(n)
     share = F.col("n") / max(1, model.rows)

@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..models.mdn import NetConfig
-from ..models.training import ModelSet, TrainConfig, fit_models
+from ..models.training import ONE_TASK, ModelSet, TrainConfig, best_of_grid, fit_models
 from . import updates
 from .catalog import ModelContainer, ModelIndex, ModelStore
 from .engine import AqpQuery, answer, answer_keys, finish
@@ -23,7 +23,9 @@ class Engine:
         self.store = ModelStore(spark, store) if store else None
         self.index = ModelIndex()
         self.container = ModelContainer(load=self.store.load if self.store else None)
-        self.names: dict[str, QueryTemplate] = {}
+        self.names: dict[str, QueryTemplate] = self.store.catalog() if self.store else {}  # what earlier sessions made
+        for name, template in self.names.items():
+            self.index.add(template, name)
 
     # --- models
 
@@ -39,6 +41,13 @@ class Engine:
         self.index.add(model.template, model.name)
         self.names[model.name] = model.template
 
+    def drop_model(self, name: str) -> None:
+        if self.store and name in self.names:
+            self.store.drop(name)
+        self.container.evict(name)
+        self.index.drop(name)
+        self.names.pop(name, None)
+
     def update(self, name: str, batch: DataFrame, method: str = "ft") -> ModelSet:
         model = updates.insert(self.container.get(name), batch, method)
         self._publish(model)
@@ -55,9 +64,7 @@ class Engine:
             self._create(node)
             return self.models().where(F.col("model") == node.name)
         if isinstance(node, DropModel):
-            self.container.evict(node.name)
-            self.index.drop(node.name)
-            self.names.pop(node.name, None)
+            self.drop_model(node.name)
             return self.models()
         if isinstance(node, ShowModels):
             return self.models()
@@ -73,9 +80,11 @@ class Engine:
     def _create(self, node: CreateModel) -> None:
         o = node.options
         net = NetConfig(components=int(o.get("m", 10)), epochs=int(o.get("epochs", 30)))
-        cfg = TrainConfig(sample=int(o.get("sample", 50_000)), encoder=o.get("encoder", "skipgram"), size=int(o.get("k", 20)), ft=o.get("ft", "sample"), net=net)
-        kind = o.get("kind", "continuous")
-        self.create_model(QueryTemplate(node.name, node.view, node.x, node.y, node.group, node.equals, x_kind=kind), cfg, node.name)
+        cfg = TrainConfig(sample=int(o.get("sample", 50_000)), encoder=o.get("encoder", "skipgram"), size=int(o.get("k", 20)), ft=o.get("ft", "sample"), net=net, one_task=int(o.get("one_task", ONE_TASK)))
+        template = QueryTemplate(node.name, node.view, node.x, node.y, node.group, node.equals, x_kind=o.get("kind", "continuous"))
+        if o.get("grid"):  # the best of the grid is what is kept
+            cfg = best_of_grid(self.tables[node.view], template, cfg=cfg)
+        self.create_model(template, cfg, node.name)
 
     def _lookup(self, s: AqpSelect) -> str | None:
         """One model set for all aggregates of the statement, else the exact path."""

@@ -1,8 +1,9 @@
 """Inserts: the frequency table always, the networks if asked, as a new version.
 
 ``ft`` refreshes the table only. ``full`` also trains copies of the networks on the
-batch at the base rate; ``scaled`` does so at a rate cut by batch over sample, which
-keeps what the old data taught. The old version is never changed. New rows are
+batch with the optimiser and at the rate that they were trained with; ``scaled`` does so at
+that rate cut by batch over sample, a hundredth for batches of a hundredth of the sample,
+which keeps what the old data taught. The old version is never changed. New rows are
 encoded by the old dictionary; an unseen value has its attribute's mean vector.
 """
 from __future__ import annotations
@@ -21,10 +22,9 @@ from ..operators.sampling import sample_key
 from ..sources.lineage import cut_lineage
 
 METHODS = ("ft", "full", "scaled")
-BASE_RATE = 0.05
 
 
-def rate_of(method: str, batch: int, sample: int, base: float = BASE_RATE) -> float:
+def rate_of(method: str, batch: int, sample: int, base: float) -> float:
     return base if method == "full" else base * min(1.0, batch / max(1, sample))
 
 
@@ -38,14 +38,14 @@ def insert(model: ModelSet, batch: DataFrame, method: str = "ft") -> ModelSet:
     n = view.count()
     if not n:
         return model
-    new = replace(model, ft=cut_lineage(update_ft(model.ft, view, t.keys)), rows=model.rows + n, version=model.version + 1, coded=None)
+    new = replace(model, ft=cut_lineage(update_ft(model.ft, view, t.keys)), rows=model.rows + n, version=model.version + 1, coded=None, few=None)
     ends = view.agg(F.min("x"), F.max("x")).first()
     if ends[0] is not None:
         new.x_min, new.x_max = min(model.x_min, ends[0]), max(model.x_max, ends[1])
     if method != "ft":
         axis = model.axis
         nets = {"density": model.density, "regression": model.regression}
-        rate = rate_of(method, n, model.sampled)
+        rate = rate_of(method, n, model.sampled, model.cfg.net.rate)
 
         def tune(frame: pd.DataFrame) -> pd.DataFrame:
             role = frame["role"].iloc[0]
@@ -64,7 +64,7 @@ def delete(model: ModelSet, batch: DataFrame) -> ModelSet:
     """Deletes lower the frequency table; the networks have no way to unlearn."""
     view = model.template.project(batch)
     ft = cut_lineage(update_ft(model.ft, view, model.template.keys, sign=-1))
-    return replace(model, ft=ft, version=model.version + 1, coded=None)
+    return replace(model, ft=ft, rows=model.rows - batch.count(), version=model.version + 1, coded=None, few=None)
 
 
 def unlearn(model: ModelSet, batch: DataFrame) -> ModelSet:

@@ -61,17 +61,24 @@ def stream_ft(events: DataFrame, keys: list[str]) -> DataFrame:
 
 
 class FineTuner:
-    """foreachBatch sink that keeps a model set up to date. A batch id that was taken before
-    is skipped, so a replay after a failure changes nothing."""
+    """foreachBatch sink that keeps a model set up to date. A batch that was taken before is
+    skipped, so a replay after a failure changes nothing: with a store each version is saved
+    with its batch, and a new process goes on from there; without one, memory lasts as long
+    as the process. Spark replays only the last batch, hence the highest id tells."""
 
-    def __init__(self, model, method: str = "scaled"):
-        self.model, self.method, self.done = model, method, set()
+    def __init__(self, model, method: str = "scaled", store=None, stream: str = "inserts"):
+        self.method, self.store, self.stream = method, store, stream
+        self.model, self.last = model, None
+        if store is not None:
+            self.model, self.last = store.load(model.name) or model, store.last_batch(model.name, stream)
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id in self.done:
+        if self.last is not None and batch_id <= self.last:
             return
         self.model = U.insert(self.model, batch, self.method)
-        self.done.add(batch_id)
+        if self.store is not None:
+            self.store.save(self.model, self.stream, batch_id)
+        self.last = batch_id
 
 
 class DriftState(StatefulProcessor):

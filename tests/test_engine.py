@@ -101,6 +101,30 @@ def test_odd_tables(spark):
     assert answer(lone, AqpQuery("lone", "count")).first()["estimate"] == pytest.approx(1)
 
 
+NULLS = "g string, x double, y double, row_key string"
+
+
+def with_nulls(n=2000):
+    """Half of x null, a quarter of y null, in part in the same rows."""
+    return [("ab"[k % 3 == 0], None if k % 2 else float(k % 100), None if k % 4 == 1 else 1.0 + k % 5, str(k)) for k in range(n)]
+
+
+@pytest.mark.parametrize("kind", ["exact", "sample"])
+def test_nulls_count_as_in_sql(spark, kind):
+    """Rows without x are in no range, rows without y in no sum; also after an insert."""
+    t = QueryTemplate("null", "null", "x", "y", ("g",))
+    rows = with_nulls()
+    m = fit_models(spark.createDataFrame(rows, NULLS), t, TrainConfig(sample=5000, ft=kind, net=NetConfig(epochs=30)))
+    more = [(g, x, y, f"m{k}") for g, x, y, k in rows[:600]]
+    for model, held in ((m, rows), (U.insert(m, spark.createDataFrame(more, NULLS)), rows + more)):
+        df = spark.createDataFrame(held, NULLS)
+        for lo, hi in ((None, None), (0.0, 100.0), (0.0, None)):
+            for af, of, bound in (("count", "y", 1e-6), ("count_of", "y", 1e-6), ("count_of", "x", 1e-6), ("sum", "y", 0.05), ("avg", "y", 0.05), ("sum", "x", 0.1), ("var_samp", "y", 0.4)):
+                q = AqpQuery("null", af, lo, hi, of=of)
+                got, want = values(answer(model, q), "g"), values(exact_answer(df, t, q), "g")
+                assert got.keys() == want.keys() and all(got[g] == pytest.approx(want[g], rel=bound) for g in want), (q, got, want)
+
+
 def test_group_outside_the_sample_is_answered_through_the_exact_table(spark):
     rows = [("a", float(k), 1.0, str(k)) for k in range(50)] + [("rare", 5.0, 1.0, "r")]
     df = spark.createDataFrame(rows, "g string, x double, y double, row_key string")
@@ -131,7 +155,8 @@ def test_updates(spark, sf01, t01):
         assert (new.density is t01.density) == (method == "ft")
     assert U.insert(t01, df.limit(0)) is t01
     assert total(U.delete(U.insert(t01, df), df)) == pytest.approx(total(t01))
-    assert U.rate_of("scaled", 100, 10_000) == pytest.approx(U.BASE_RATE / 100)
+    base = t01.cfg.net.rate
+    assert U.rate_of("scaled", 100, 10_000, base) == pytest.approx(base / 100) and U.rate_of("full", 100, 10_000, base) == base
     with pytest.raises(NotImplementedError):
         U.unlearn(t01, df)
     with pytest.raises(ValueError):
@@ -168,6 +193,10 @@ def test_parser():
 def test_engine_statements(spark, sf01, tmp_path):
     e = Engine(spark, {"lineitem": view(spark, sf01, "lineitem")}, str(tmp_path / "store"))
     e.sql("CREATE MODEL m FROM lineitem TARGET l_extendedprice RANGE ship_day BY l_returnflag WITH (sample=2000, epochs=2, kind='discrete')")
+    forms = "SELECT VARIANCE(l_extendedprice) AS v, VAR_POP(l_extendedprice) AS p, STDDEV(l_extendedprice) AS s, COUNT(l_extendedprice) AS n FROM lineitem WHERE ship_day BETWEEN 100 AND 102"
+    a, b = e.sql(forms).first(), e._exact(forms).first()
+    assert a["source"] == "model" and a["v"] / a["p"] == pytest.approx(a["n"] / (a["n"] - 1)) and a["s"] == pytest.approx(a["v"] ** 0.5)
+    assert b["v"] / b["p"] == pytest.approx(b["n"] / (b["n"] - 1))
     text = "SELECT l_returnflag, COUNT(*) AS n, AVG(l_extendedprice) AS a FROM lineitem WHERE ship_day BETWEEN 100 AND 900 GROUP BY l_returnflag"
     got = e.sql(text)
     assert {r["source"] for r in got.collect()} == {"model"} and e.explain(text)["path"] == "model"
@@ -182,6 +211,79 @@ def test_engine_statements(spark, sf01, tmp_path):
     assert e.sql("DROP MODEL m").count() == 0 and e.explain(text)["path"] == "exact"
 
 
+def test_a_new_session_finds_the_store(spark, sf01, tmp_path):
+    """Index and names come from the store; a broken save is invisible; DROP lasts."""
+    tables = {"lineitem": view(spark, sf01, "lineitem")}
+    store = str(tmp_path / "store")
+    a = Engine(spark, tables, store)
+    make = "CREATE MODEL m FROM lineitem TARGET l_extendedprice RANGE ship_day BY l_returnflag WITH (sample=1000, epochs=1, kind='discrete')"
+    a.sql(make)
+    text = "SELECT l_returnflag, COUNT(*) AS n FROM lineitem WHERE ship_day BETWEEN 100 AND 900 GROUP BY l_returnflag"
+    want = values(a.sql(text), v="n")
+    (tmp_path / "store/m/v1-broken/models").mkdir(parents=True)
+    b = Engine(spark, tables, store)
+    assert b.explain(text)["path"] == "model" and values(b.sql(text), v="n") == want and b.models().count() == 1
+    b.update("m", tables["lineitem"].limit(50))
+    assert Engine(spark, tables, store).container.get("m").version == 1
+    b.sql("DROP MODEL m")
+    c = Engine(spark, tables, store)
+    assert c.explain(text)["path"] == "exact" and c.models().count() == 0 and c.store.load("m") is None
+    c.sql(make)
+    assert Engine(spark, tables, store).container.get("m").version == 0
+
+
+def test_a_replayed_batch_changes_nothing_after_a_restart(spark, sf01, tmp_path, t01):
+    from mixaqp.streaming.inserts import FineTuner
+
+    store = ModelStore(spark, str(tmp_path / "store"))
+    store.save(t01)
+    batch = view(spark, sf01, "lineitem").limit(40)
+    first = FineTuner(t01, "ft", store)
+    first(batch, 0)
+    first(batch, 1)
+    again = FineTuner(t01, "ft", ModelStore(spark, str(tmp_path / "store")))
+    assert again.model.version == 2 and again.last == 1 and again.model.rows == t01.rows + 80
+    again(batch, 1)
+    assert again.model.version == 2
+    again(batch, 2)
+    assert again.model.version == 3 and store.load("T01").rows == t01.rows + 120
+    assert FineTuner(t01, "ft", store, stream="other").last is None
+
+
+def test_large_samples_train_by_parts(spark, sf01):
+    """Averaged rounds reach the losses of one task within 0.1."""
+    from dataclasses import replace
+
+    from mixaqp.models.training import ROLES, matrices, training_rows
+
+    df, cfg = view(spark, sf01, "line_parts"), TrainConfig(sample=30_000, net=NetConfig(epochs=15))
+    one = fit_models(df, TEMPLATES["T04"], cfg)
+    many = fit_models(df, TEMPLATES["T04"], replace(cfg, one_task=10_000))
+    t = TEMPLATES["T04"]
+    s = reservoir_sample(t.project(df, "row_key"), 5000, seed=7)
+    for role in ROLES:
+        loss = []
+        for m in (one, many):
+            x, y = matrices(training_rows(s, t, m.vectors).toPandas(), t, one.axis, role)
+            loss.append(getattr(m, role).loss(x, y))
+        assert loss[1] < loss[0] + 0.1, (role, loss)
+
+
+def test_the_best_of_the_grid_is_kept(spark, sf01):
+    e = Engine(spark, {"lineitem": view(spark, sf01, "lineitem")})
+    import mixaqp.plans.session as session
+
+    seen = []
+    keep = session.best_of_grid
+    session.best_of_grid = lambda df, t, cfg: seen.append(keep(df, t, (5, 10), (15, 20), cfg)) or seen[-1]
+    try:
+        e.sql("CREATE MODEL g FROM lineitem TARGET l_extendedprice RANGE ship_day BY l_returnflag WITH (sample=1000, epochs=1, kind='discrete', grid=1)")
+    finally:
+        session.best_of_grid = keep
+    m = e.container.get("g")
+    assert m.cfg == seen[0] and m.cfg.net.components in (5, 10) and m.vectors.selectExpr("size(vec) AS k").first()["k"] == m.cfg.size
+
+
 def test_index_and_container():
     i = ModelIndex()
     i.add(TEMPLATES["T04"], "wide")
@@ -189,6 +291,9 @@ def test_index_and_container():
     assert i.lookup("line_parts", "l_quantity", "line_value", {"l_returnflag"}) == "narrow"
     assert i.lookup("line_parts", "l_quantity", "line_value", {"l_linestatus"}) == "wide"
     assert i.lookup("line_parts", "l_tax", "line_value", set()) is None
+    assert i.lookup("line_parts", None, None, set()) == "narrow" and i.lookup("line_parts", "l_quantity", "l_quantity", {"l_linestatus"}) == "wide"
+    i.drop("narrow")
+    assert i.lookup("line_parts", "l_quantity", None, {"l_returnflag"}) == "wide" and i.lookup("lineitem", None, None, set()) is None
     c = ModelContainer(most_bytes=10)
     c.put("a", "A", 6)
     c.put("b", "B", 6)
@@ -269,11 +374,16 @@ def test_large_bottom_k_takes_the_threshold_path(spark, monkeypatch):
     from mixaqp.operators import sampling as S
 
     df = spark.range(5000).withColumn("row_key", F.col("id").cast("string"))
-    small = {r["id"] for r in S.reservoir_sample(df, 600).collect()}
-    monkeypatch.setattr(S, "TOP", 100)
-    got = S.reservoir_sample(df, 600).collect()
-    assert {r["id"] for r in got} == small and len(got) == 600
+    for n in (1, 60, 600, 3000):
+        least = {r["id"] for r in df.withColumn("k", S.sample_key()).orderBy("k").limit(n).collect()}
+        for top in (100_000, 0):
+            monkeypatch.setattr(S, "TOP", top)
+            got = S.reservoir_sample(df, n).collect()
+            assert {r["id"] for r in got} == least and len(got) == n
     assert S.reservoir_sample(df, 6000).count() == 5000
+    # a third of the rows share one key: the threshold widens until it holds enough
+    hot = df.withColumn("row_key", F.when(F.col("id") % 3 == 0, "hot").otherwise(F.col("row_key")))
+    assert all(S.reservoir_sample(hot, n).count() == n for n in (10, 500, 2000))
 
 
 def test_keys_without_any_value(spark):

@@ -76,7 +76,7 @@ def test_fine_tuner_ignores_a_replayed_batch(monkeypatch):
 
     calls = []
     monkeypatch.setattr(I.U, "insert", lambda m, b, how: calls.append(b) or m)
-    t = I.FineTuner("model")
+    t = I.FineTuner("model")  # without a store, in one process
     t("rows", 3)
     t("rows", 3)
     t("more", 4)
