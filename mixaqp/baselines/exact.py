@@ -37,6 +37,23 @@ def exact_answer(df: DataFrame, t: QueryTemplate, q: AqpQuery) -> DataFrame:
     return got.select(*groups_of(t, q), F.lit(q.qid).alias("qid"), "estimate")
 
 
+def answers(df: DataFrame, t: QueryTemplate, queries: list[AqpQuery], scale: float = 1.0, project: bool = True) -> DataFrame:
+    """(group..., qid, estimate) of several queries of the same groups in one pass: conditional
+    aggregates per group, then a row for each query that has rows there."""
+    group = groups_of(t, queries[0])
+    if any(groups_of(t, q) != group for q in queries):
+        raise ValueError("queries of one call share their groups")
+    source = t.project(df) if project else df
+    aggregates = []
+    for k, q in enumerate(queries):
+        inside, v = in_range(q), F.col(q.of)
+        held = F.when(inside, v)
+        est = {"count": F.count_if(inside) * scale, "count_of": F.count(held) * scale, "sum": F.sum(held) * scale, "avg": F.avg(held), "variance": F.var_pop(held), "stddev": F.stddev_pop(held), "var_samp": F.var_samp(held), "stddev_samp": F.stddev_samp(held)}[q.af]
+        aggregates += [F.count_if(inside).alias(f"_n{k}"), est.cast("double").alias(f"_e{k}")]
+    rows = F.array(*[F.struct(F.lit(q.qid).alias("qid"), F.col(f"_e{k}").alias("estimate"), F.col(f"_n{k}").alias("n")) for k, q in enumerate(queries)])
+    return source.groupBy(*group).agg(*aggregates).select(*group, F.explode(rows).alias("r")).where("r.n > 0").select(*group, "r.qid", "r.estimate")
+
+
 def sample_answer(sample: DataFrame, t: QueryTemplate, q: AqpQuery, rows: int, sampled: int) -> DataFrame:
     """The sample's answer, COUNT and SUM scaled. ``sample`` has the keys, x and y."""
     got = sample.where(in_range(q)).groupBy(*groups_of(t, q)).agg(aggregate_of(q, rows / max(1, sampled)))

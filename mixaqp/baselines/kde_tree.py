@@ -1,5 +1,6 @@
 """The predecessor's design: for each group value a kernel density of x and boosted
-regression trees of y on x. One model per group, which is its cost."""
+regression trees of y on x. One model per group, which is its cost: time grows with the
+groups, which tasks share out."""
 from __future__ import annotations
 
 import numpy as np
@@ -11,7 +12,7 @@ from ..models.quadrature import nodes
 from ..plans.engine import AqpQuery
 from ..plans.template import QueryTemplate
 
-GRID, TREES, RATE, MOST_GROUPS = 256, 40, 0.2, 300
+GRID, TREES, RATE = 256, 40, 0.2
 
 
 def kernel_density(x: np.ndarray, grid: int = GRID) -> tuple[np.ndarray, np.ndarray]:
@@ -63,8 +64,6 @@ def kde_tree_answer(sample: DataFrame, t: QueryTemplate, queries: list[AqpQuery]
     group = list(t.group)
     scale = rows / max(1, sampled)
     half = t.step / 2 if t.x_kind == "discrete" else 0.0
-    if group and sample.select(*group).distinct().limit(MOST_GROUPS + 1).count() > MOST_GROUPS:
-        raise MemoryError(f"over {MOST_GROUPS} groups: one model each does not scale")
 
     def fit(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values(["x", "y"])

@@ -2,7 +2,8 @@
 
 Learnt on a bounded sample in one task. Columns that hardly depend on each other split
 into a product; else rows split by 2-means into a sum; small row sets and single
-columns end in leaves: value frequencies, or equal-width histograms with bin means. A
+columns end in leaves: value frequencies (of columns that group or are fixed, and of those with
+up to ``BINS`` values), or equal-width histograms with bin means. A
 conjunctive query is answered bottom-up with the probability of the predicates and
 the expectation of y under them, for all group keys at once.
 """
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 from ..plans.engine import AqpQuery
 from ..plans.template import QueryTemplate
 
-MIN_ROWS, DEPENDENCE, BINS, MOST_VALUES = 1000, 0.1, 64, 5000
+MIN_ROWS, DEPENDENCE, BINS = 1000, 0.1, 64
 
 
 @dataclass
@@ -90,20 +91,19 @@ def dependence(a: pd.Series, b: pd.Series) -> float:
 def independent_parts(df: pd.DataFrame, threshold: float) -> list[list[str]]:
     """Connected components of the columns under dependence above the threshold."""
     left, parts = list(df.columns), []
-    few = df if len(df) <= 5000 else df.iloc[:: len(df) // 5000]
     while left:
         part, todo = [left[0]], [left.pop(0)]
         while todo:
             c = todo.pop()
-            near = [d for d in left if dependence(few[c], few[d]) > threshold]
+            near = [d for d in left if dependence(df[c], df[d]) > threshold]
             part, todo = part + near, todo + near
             left = [d for d in left if d not in near]
         parts.append(part)
     return parts
 
 
-def leaf(s: pd.Series) -> dict:
-    if s.dtype.kind in "if" and s.nunique() > min(MOST_VALUES, BINS):
+def leaf(s: pd.Series, keys: frozenset = frozenset()) -> dict:
+    if s.name not in keys and s.dtype.kind in "if" and s.nunique() > BINS:
         v = s.to_numpy(float)
         lo, hi = float(v.min()), float(v.max())
         at = np.minimum(((v - lo) / (hi - lo) * BINS).astype(int), BINS - 1)
@@ -132,24 +132,26 @@ def two_means(df: pd.DataFrame, seed: int, rounds: int = 12) -> tuple[np.ndarray
     return side, centre.tolist(), list(df.columns)
 
 
-def learn(df: pd.DataFrame, min_rows: int = MIN_ROWS, threshold: float = DEPENDENCE, seed: int = 0) -> dict:
+def learn(df: pd.DataFrame, min_rows: int = MIN_ROWS, threshold: float = DEPENDENCE, seed: int = 0, keys: frozenset = frozenset()) -> dict:
     if df.shape[1] == 1:
-        return leaf(df.iloc[:, 0])
+        return leaf(df.iloc[:, 0], keys)
+    flat = lambda: {"kind": "product", "children": [leaf(df[c], keys) for c in df.columns]}
     if len(df) < min_rows:
-        return {"kind": "product", "children": [leaf(df[c]) for c in df.columns]}
+        return flat()
     parts = independent_parts(df, threshold)
     if len(parts) > 1:
-        return {"kind": "product", "children": [learn(df[p], min_rows, threshold, seed + 1) for p in parts]}
+        return {"kind": "product", "children": [learn(df[p], min_rows, threshold, seed + 1, keys) for p in parts]}
     side, _, _ = two_means(df, seed)
     if side.min() == side.max():
-        return {"kind": "product", "children": [leaf(df[c]) for c in df.columns]}
-    return {"kind": "sum", "count": [float((side == k).sum()) for k in (0, 1)], "children": [learn(df[side == k], min_rows, threshold, seed + 1 + k) for k in (0, 1)]}
+        return flat()
+    return {"kind": "sum", "count": [float((side == k).sum()) for k in (0, 1)], "children": [learn(df[side == k], min_rows, threshold, seed + 1 + k, keys) for k in (0, 1)]}
 
 
-def fit_spn(sample: DataFrame, columns: list[str], rows: int, min_rows: int = MIN_ROWS, threshold: float = DEPENDENCE) -> Spn:
-    """One task learns on the bounded sample; null rows of a column set stay out."""
+def fit_spn(sample: DataFrame, columns: list[str], rows: int, min_rows: int = MIN_ROWS, threshold: float = DEPENDENCE, keys: tuple[str, ...] = ()) -> Spn:
+    """One task learns on the bounded sample; null rows of a column set stay out. ``keys`` are the
+    columns that queries group by or fix."""
     def fit(frame: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame({"spn": [Spn(learn(frame[columns].dropna().reset_index(drop=True), min_rows, threshold), columns, rows).to_text()]})
+        return pd.DataFrame({"spn": [Spn(learn(frame[columns].dropna().reset_index(drop=True), min_rows, threshold, keys=frozenset(keys)), columns, rows).to_text()]})
 
     row = sample.select(*columns).withColumn("one", F.lit(1)).groupBy("one").applyInPandas(fit, "spn string").first()
     return Spn.from_text(row["spn"])
@@ -209,19 +211,26 @@ def evaluate(node: dict, keys: dict[str, np.ndarray], fixed: dict, x: str, lo: f
     return np.full(n, (count * cover).sum() / total), (np.full(n, (sums * cover).sum() / total) if c == y else None)
 
 
-def spn_answer(spn: Spn, groups: DataFrame, t: QueryTemplate, q: AqpQuery, x: str = "x", y: str = "y") -> DataFrame:
-    """(group..., qid, estimate) for the given distinct groups, in parallel over them."""
-    group = list(t.group if q.group_by is None else q.group_by)
+def spn_answer(spn: Spn, groups: DataFrame, t: QueryTemplate, q: AqpQuery | list[AqpQuery], x: str = "x", y: str = "y") -> DataFrame:
+    """(group..., qid, estimate) for the given distinct groups, in parallel over them; several
+    queries of the same groups in one pass."""
+    queries = [q] if isinstance(q, AqpQuery) else list(q)
+    group = list(t.group if queries[0].group_by is None else queries[0].group_by)
     half = t.step / 2 if t.x_kind == "discrete" else 0.0
-    lo, hi = -np.inf if q.lo is None else q.lo - half, np.inf if q.hi is None else q.hi + half
 
     def run(batches):
         for frame in batches:
             n = len(frame)
-            p, e = evaluate(spn.root, {c: frame[c].to_numpy() for c in group}, q.equals, x, lo, hi, y, n)
-            cnt, total = spn.rows * p, spn.rows * (e if e is not None else np.zeros(n))
-            est = {"count": cnt, "sum": total, "avg": np.where(cnt > 1e-9, total / np.maximum(cnt, 1e-12), np.nan)}[q.af]
-            yield frame[group].assign(qid=np.int32(q.qid), estimate=est)
+            for q in queries:
+                lo, hi = -np.inf if q.lo is None else q.lo - half, np.inf if q.hi is None else q.hi + half
+                p, e = evaluate(spn.root, {c: frame[c].to_numpy() for c in group}, q.equals, x, lo, hi, y, n)
+                cnt, total = spn.rows * p, spn.rows * (e if e is not None else np.zeros(n))
+                est = {"count": cnt, "sum": total, "avg": np.where(cnt > 1e-9, total / np.maximum(cnt, 1e-12), np.nan)}[q.af]
+                on = np.ones(n, dtype=bool)
+                for c, v in q.equals.items():
+                    if c in group:
+                        on &= frame[c].isin(list(v) if isinstance(v, (list, tuple, set)) else [v]).to_numpy()
+                yield frame.loc[on, group].assign(qid=np.int32(q.qid), estimate=est[on])
 
     types = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in groups.select(*group).schema)
     source = groups.select(*group) if group else groups.sparkSession.range(1).select(F.lit(1).alias("one"))

@@ -21,15 +21,35 @@ def range_join(data: DataFrame, ranges: DataFrame, x: str, width: float) -> Data
     return met.where(F.col(x).between(F.col("lo"), F.col("hi"))).drop("_bin")
 
 
+SHORT_HISTORY, SPANS = 10_000, 256
+
+
 def asof(left: DataFrame, right: DataFrame, at: str, since: str, values: list[str]) -> DataFrame:
-    """``left`` with the right row in force at ``at``. A short history becomes one sorted array
-    that each row searches; no order over the whole table is needed."""
+    """``left`` with the right row in force at ``at``. A history of up to ``SHORT_HISTORY`` rows
+    becomes one sorted array that each row searches; a longer one is cut into spans of time, see
+    ``asof_spans``."""
+    if right.limit(SHORT_HISTORY + 1).count() > SHORT_HISTORY:
+        return asof_spans(left, right, at, since, values)
     rows = F.sort_array(F.collect_list(F.struct(F.col(since), *[F.col(v) for v in values])))
     history = right.agg(rows.alias("_history"))
     met = left.crossJoin(F.broadcast(history)).withColumn("_row", F.element_at(F.filter("_history", lambda r: r[since] <= F.col(at)), -1))
     return met.withColumns({v: F.col("_row")[v] for v in values}).drop("_history", "_row")
 
 
+def asof_spans(left: DataFrame, right: DataFrame, at: str, since: str, values: list[str], spans: int = SPANS) -> DataFrame:
+    """The same for long histories without a key: quantiles of the history cut time into spans,
+    each a key of its own, and a span starts with the last row of the spans before it."""
+    cuts = right.agg(F.percentile_approx(since, [k / spans for k in range(1, spans)], 10_000).alias("c")).first()["c"] or []
+    edges = F.array(*[F.lit(c) for c in sorted(set(cuts))]) if cuts else F.array().cast("array<double>")
+    span = lambda c: F.size(F.filter(edges, lambda e: e <= F.col(c)))
+    r = right.select(since, *values, span(since).alias("_span"))
+    # the last row of each span, carried into all later ones until another takes over: spans of them
+    last = r.groupBy("_span").agg(F.max(F.struct(F.col(since), *values)).alias("_last"))
+    carried = last.select((F.col("_span") + 1).alias("_first"), "_last", F.coalesce(F.lead("_span").over(Window.orderBy("_span")), F.lit(len(set(cuts)))).alias("_until"))
+    carried = carried.where("_first <= _until").select(F.explode(F.sequence("_first", "_until")).alias("_span"), "_last").select("_last.*", "_span")
+    return asof_keyed(left.withColumn("_span", span(at)), r.unionByName(carried), "_span", at, since, values).drop("_span")
+
+
 def asof_keyed(left: DataFrame, right: DataFrame, key: str, at: str, since: str, values: list[str]) -> DataFrame:
     """The same per key for long histories: both sides in one order per key, the last right
     row carried forward."""

@@ -3,8 +3,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..baselines.exact import exact_answer
-from ..measures.workloads import as_table, as_values, random_queries
+from ..baselines.exact import answers, exact_answer
+from ..measures.workloads import as_values, by_template, random_queries
 from ..plans.engine import AqpQuery
 from ..plans.template import TEMPLATES
 from ..sources.tables import view
@@ -48,8 +48,15 @@ def _register(key: str, q: AqpQuery) -> None:
 for _key, _q in ASKED.items():
     _register(_key, _q)
 
-WORKLOAD = random_queries(["T01", "T05", "T06"])
-_PARTS = " UNION ALL ".join(f"SELECT '{t}' AS template, CAST({TEMPLATES[t].group[0]} AS VARCHAR) AS grp, x, y FROM ({frame_sql(t)}) f" for t in ("T01", "T05", "T06"))
+W1 = ("T01", "T02", "T03", "T04", "T05")
+WORKLOAD = random_queries(list(W1))
+
+
+def _group_sql(t: str) -> str:
+    return "concat_ws('|', " + ", ".join(f"CAST({g} AS VARCHAR)" for g in TEMPLATES[t].group) + ")"
+
+
+_PARTS = " UNION ALL ".join(f"SELECT '{t}' AS template, {_group_sql(t)} AS grp, x, y FROM ({frame_sql(t)}) f" for t in W1)
 
 
 @query(
@@ -59,14 +66,13 @@ SELECT q.qid, q.template, q.af, d.grp, round(CASE q.af WHEN 'count' THEN CAST(co
 FROM q JOIN d ON q.template = d.template AND d.x BETWEEN q.lo AND q.hi GROUP BY q.qid, q.template, q.af, d.grp""",
 )
 def exact_w1_workload(spark, sf_dir):
-    """All queries of a workload in one pass of each table: the query list is a small
-    constant, joined by its ranges."""
-    data = None
-    for t in ("T01", "T05", "T06"):
-        part = frame(spark, sf_dir, t).select(F.lit(t).alias("template"), F.col(TEMPLATES[t].group[0]).cast("string").alias("grp"), "x", "y")
-        data = part if data is None else data.unionByName(part)
-    q = F.broadcast(as_table(spark, WORKLOAD).drop("eq"))
-    met = data.join(q, (data["template"] == q["template"]) & data["x"].between(q["lo"], q["hi"])).drop(data["template"])
-    got = met.groupBy("qid", "template", "af", "grp").agg(F.count(F.lit(1)).cast("double").alias("n"), F.sum("y").alias("s"), F.avg("y").alias("m"))
-    est = F.when(F.col("af") == "count", F.col("n")).when(F.col("af") == "sum", F.col("s")).otherwise(F.col("m"))
-    return got.select("qid", "template", "af", "grp", F.round(est, 3).alias("estimate"))
+    """All 30 queries of W1, each template's in one pass of its table: the aggregates of a group
+    are conditional on the ranges, so that rows are never multiplied."""
+    out = None
+    for t, queries in by_template(WORKLOAD).items():
+        af = F.create_map(*[x for q in queries for x in (F.lit(q.qid), F.lit(q.af))])
+        grp = F.concat_ws("|", *[F.col(g).cast("string") for g in TEMPLATES[t].group])
+        part = answers(frame(spark, sf_dir, t), TEMPLATES[t], queries, project=False)
+        part = part.select("qid", F.lit(t).alias("template"), af[F.col("qid")].alias("af"), grp.alias("grp"), F.round("estimate", 3).alias("estimate"))
+        out = part if out is None else out.unionByName(part)
+    return out

@@ -5,14 +5,15 @@ survey.
 """
 from __future__ import annotations
 
+import statistics
 import time
 
 from pyspark.sql import functions as F
 
-from ..baselines.exact import exact_answer, groups_of, sample_answer
 from ..baselines import spn
+from ..baselines.exact import answers, groups_of
 from ..measures import errors as M
-from ..measures.workloads import random_queries, simple_queries
+from ..measures.workloads import by_template, random_queries, simple_queries
 from ..models.training import TrainConfig, grid_search
 from ..operators import sampling as S
 from ..plans.engine import AqpQuery, answer
@@ -23,60 +24,58 @@ from .base import query
 from .models import CFG, NET, model, source, spn_of, track
 
 ROW = "engine string, template string, af string, mean_error double, seconds double, bytes bigint"
+TIMED = 5  # runs of a single query, after one that warms up
 
 
-def fitting(groups, q: AqpQuery):
-    """The groups that a query's equalities leave."""
-    for c, v in q.equals.items():
-        if c in groups.columns:
-            groups = groups.where(F.col(c) == v)
-    return groups
+def by_groups(t, queries: list[AqpQuery]) -> list[list[AqpQuery]]:
+    """Queries that share their groups."""
+    out: dict[tuple, list[AqpQuery]] = {}
+    for q in queries:
+        out.setdefault(tuple(groups_of(t, q)), []).append(q)
+    return list(out.values())
+
+
+def response(ask, q: AqpQuery) -> float:
+    """Median seconds until the answer of one query is here, warm."""
+    seconds = []
+    for _ in range(TIMED + 1):
+        t0 = time.perf_counter()
+        ask([q]).toArrow()  # an answer's rows, one a group
+        seconds.append(time.perf_counter() - t0)
+    return statistics.median(seconds[1:])
 
 
 def compare(spark, sf_dir, tid: str, queries: list[AqpQuery], engines: tuple[str, ...], sample: int, cfg: TrainConfig = CFG) -> list[tuple]:
-    """(engine, template, af, mean error, seconds a query, bytes) on one template."""
+    """(engine, template, af, mean error, seconds a query, bytes) on one template. All queries of
+    the same groups are answered in one pass; the time is a single query's."""
     t, df = source(spark, sf_dir, tid)
     rows = df.count()
     n = min(sample, rows)
     drawn = cut_lineage(S.reservoir_sample(t.project(df, "row_key"), n, rows=rows))
     groups = cut_lineage(df.select(*t.group).distinct())
-    exact = {q.qid: cut_lineage(exact_answer(df, t, q)) for q in queries}
+    af = F.create_map(*[x for q in queries for x in (F.lit(q.qid), F.lit(q.af))])
+    batches = by_groups(t, queries)
+    exact = [cut_lineage(answers(df, t, b)) for b in batches]
     out = []
     for name in engines:
-        errors: dict[str, list[float]] = {}
-        began = 0.0
         if name.startswith("light"):
             m = model(spark, sf_dir, tid, TrainConfig(sample=sample, encoder=cfg.encoder, size=cfg.size, ft="exact" if name == "light+ft" else "sample", net=cfg.net))
             size = m.model_bytes()
-            ask = lambda q: answer(m, q)
+            ask = lambda qs: answer(m, qs)
         elif name.startswith("spn"):
             net = spn_of(spark, sf_dir, tid, name == "spn-universal", sample)
             size = net.bytes()
-            ask = lambda q: spn.spn_answer(net, fitting(groups, q), t, q)
+            ask = lambda qs: spn.spn_answer(net, groups, t, qs)
         else:
             size = n * 8 * (len(t.keys) + 2)
-            ask = lambda q: sample_answer(drawn, t, q, rows, n)
-        for q in queries:
-            t0 = time.perf_counter()
-            got = cut_lineage(ask(q).drop("qid"))
-            began += time.perf_counter() - t0
-            g = groups_of(t, q)
-            keys = g or ["one"]
-            a, b = exact[q.qid].drop("qid"), got
-            if not g:
-                a, b = a.withColumn("one", F.lit(1)), b.withColumn("one", F.lit(1))
-            e = M.relative_error(a, b, keys).agg(F.avg("rel_err")).first()[0]
-            if e is not None:
-                errors.setdefault(q.af, []).append(e)
-        for af, es in sorted(errors.items()):
-            out.append((name, tid, af, sum(es) / len(es), began / len(queries), int(size)))
-    return out
-
-
-def by_template(queries: list[AqpQuery]) -> dict[str, list[AqpQuery]]:
-    out: dict[str, list[AqpQuery]] = {}
-    for q in queries:
-        out.setdefault(q.template, []).append(q)
+            ask = lambda qs: answers(drawn, t, qs, rows / max(1, n), project=False)
+        errors = None
+        for batch, truth in zip(batches, exact):
+            e = M.relative_error(truth, ask(batch), [*groups_of(t, batch[0]), "qid"]).groupBy("qid").agg(F.avg("rel_err").alias("e"))
+            errors = e if errors is None else errors.unionByName(e)
+        seconds = response(ask, queries[0])
+        for r in errors.where("e IS NOT NULL").groupBy(af[F.col("qid")].alias("af")).agg(F.avg("e").alias("e")).orderBy("af").collect():
+            out.append((name, tid, r["af"], r["e"], seconds, int(size)))
     return out
 
 
@@ -94,6 +93,18 @@ def x1(spark, sf_dir):
     return spark.createDataFrame(rows, ROW)
 
 
+DEPENDENT = ["T04", "T08", "T14"]  # templates whose columns depend on each other
+
+
+@query("exp_x1_dependent")
+def x1_dependent(spark, sf_dir):
+    """X1 and X2 where columns depend on each other: 30 queries over three templates."""
+    rows = []
+    for tid, queries in by_template(random_queries(DEPENDENT, 30)).items():
+        rows += compare(spark, sf_dir, tid, queries, ("light", "light+ft", "spn-universal", "spn-compact", "sample"), 10_000)
+    return spark.createDataFrame(rows, ROW)
+
+
 @query("exp_x2_compact")
 def x2(spark, sf_dir):
     """The product network on the template's columns only, on W1."""
@@ -123,7 +134,10 @@ def x4(spark, sf_dir):
     rows = []
     for tid, queries in (w1() | by_template(random_queries(["W4"], 30)) | by_template(random_queries(["T11"], 30))).items():
         for kind in ("skipgram", "onehot", "binary", "ordinal"):
-            got = compare(spark, sf_dir, tid, queries, ("light",), 10_000, TrainConfig(encoder=kind, net=NET))
+            try:
+                got = compare(spark, sf_dir, tid, queries, ("light",), 10_000, TrainConfig(encoder=kind, net=NET))
+            except MemoryError:  # one-hot refuses a vocabulary: a result of its own, without an error
+                got = [("light", tid, "refused", None, None, None)]
             rows += [(kind, *rest) for _, *rest in got]
     return spark.createDataFrame(rows, ROW.replace("engine", "encoder"))
 

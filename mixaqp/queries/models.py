@@ -11,7 +11,7 @@ import tempfile
 from pyspark.sql import functions as F
 
 from ..baselines import kde_tree, spn
-from ..baselines.exact import exact_answer
+from ..baselines.exact import answers, exact_answer
 from ..functions.columns import dot
 from ..measures import errors as M
 from ..models import skipgram
@@ -201,10 +201,7 @@ def mdn_all_templates(spark, sf_dir):
         df = view(spark, sf_dir, t.view)
         lo, hi = (m.x_min + s * (m.x_max - m.x_min) for s in (0.1, 0.8))
         queries = [AqpQuery(name, af, lo, hi, qid=k) for k, af in enumerate(("count", "sum", "avg"))]
-        got, exact = answer(m, queries), None
-        for q in queries:
-            e = exact_answer(df, t, q)
-            exact = e if exact is None else exact.unionByName(e)
+        got, exact = answer(m, queries), answers(df, t, queries)
         err = M.relative_error(exact, got, [*t.group, "qid"]).groupBy("qid").agg(F.avg("rel_err").alias("e"))
         by = {r["qid"]: r["e"] for r in err.collect()}
         rows.append((name, m.ft_kind, by.get(0), by.get(1), by.get(2), m.model_bytes()))
@@ -344,7 +341,7 @@ def spn_of(spark, sf_dir, tid: str, universal: bool, sample: int = 20_000):
         others = [c for c in UNIVERSAL if c in df.columns and c not in (t.x, t.y)] if universal else list(t.keys)
         cols = list(dict.fromkeys([*t.keys, *others, "x", "y"]))
         s = S.reservoir_sample(df.select(*cols, "row_key"), sample)
-        _MADE[key] = spn.fit_spn(s, cols, df.count())
+        _MADE[key] = spn.fit_spn(s, cols, df.count(), keys=t.keys)
     return _MADE[key]
 
 
@@ -469,11 +466,7 @@ def track(spark, sf_dir, methods=("ft", "full", "scaled"), batches: int = 19, ea
     rows, models = None, {m: base_model(spark, sf_dir, drift) for m in methods}
     for b in range(batches):
         seen = cut_lineage(t.project(p1.unionByName(inserts.where(F.col("batch_id") <= b).drop("batch_id", "sample_key"))).withColumnsRenamed({"x": t.x, "y": t.y}))
-        exact = None
-        for q in queries:
-            e = exact_answer(seen, t, q)
-            exact = e if exact is None else exact.unionByName(e)
-        exact = cut_lineage(exact)
+        exact = cut_lineage(answers(seen, t, queries))
         for m in methods:
             models[m] = U.insert(models[m], inserts.where(F.col("batch_id") == b).drop("batch_id", "sample_key"), m)
             e = M.relative_error(exact, answer(models[m], queries), ["l_returnflag", "qid"]).agg(F.avg("rel_err").alias("rel_err"))

@@ -3,7 +3,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..baselines.exact import exact_answer, online_sample_answer, sample_answer, sample_error, stratified_answer
+from ..baselines.exact import answers, online_sample_answer, sample_answer, sample_error, stratified_answer
 from ..measures import errors as M
 from ..operators import encoders as E
 from ..operators import frequency as FT
@@ -223,15 +223,13 @@ ERR_Q = [AqpQuery("T03", af, lo, hi, qid=k) for k, (af, lo, hi) in enumerate((a,
 
 
 def sampling_errors(spark, sf_dir, n: int = N):
-    """Errors of the sample's answers on T03: (qid, af, l_suppkey, exact, estimate, rel_err)."""
+    """Errors of the sample's answers on T03: (qid, af, l_suppkey, exact, estimate, rel_err). One
+    pass of the table for the truth and one of the sample for all queries."""
     t = TEMPLATES["T03"]
     s, rows, k = sampled(spark, sf_dir, "T03", n)
-    out = None
-    for q in ERR_Q:
-        e = M.relative_error(exact_answer(view(spark, sf_dir, t.view), t, q), sample_answer(s, t, q, rows, k), ["l_suppkey"])
-        e = e.select(F.lit(q.qid).alias("qid"), F.lit(q.af).alias("af"), "l_suppkey", "exact", "estimate", "rel_err")
-        out = e if out is None else out.unionByName(e)
-    return out
+    e = M.relative_error(answers(view(spark, sf_dir, t.view), t, ERR_Q), answers(s, t, ERR_Q, rows / max(1, k), project=False), ["qid", "l_suppkey"])
+    af = F.create_map(*[x for q in ERR_Q for x in (F.lit(q.qid), F.lit(q.af))])
+    return e.select("qid", af[F.col("qid")].alias("af"), "l_suppkey", "exact", "estimate", "rel_err")
 
 
 def errors_sql(n: int = N) -> str:

@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from mixaqp.baselines import kde_tree, spn
-from mixaqp.baselines.exact import exact_answer, sample_answer
+from mixaqp.baselines.exact import answers, exact_answer, sample_answer
 from mixaqp.measures.errors import error_summary, ratios, relative_error, speedup, worst_groups
 from mixaqp.measures.workloads import as_table, random_queries, simple_queries
 from mixaqp.models.mdn import NetConfig
@@ -328,6 +328,41 @@ def test_dependent_columns_make_sum_nodes():
     assert node["kind"] == "sum" and any(n["kind"] == "bins" for n in spn._walk(node))
 
 
+def test_numeric_keys_keep_their_values(spark, sf01):
+    """100 suppliers are no histogram: their counts are the sample's own."""
+    t, df = TEMPLATES["T03"], view(spark, sf01, "lineitem")
+    s = t.project(df, "row_key")
+    net = spn.fit_spn(s, ["l_suppkey", "x", "y"], 60_000, keys=t.keys)
+    assert next(n for n in spn._walk(net.root) if n.get("column") == "l_suppkey")["kind"] == "values"
+    q = [AqpQuery("T03", af, None, None, qid=k) for k, af in enumerate(("count", "sum"))]
+    got = relative_error(answers(df, t, q), spn.spn_answer(net, df.select("l_suppkey").distinct(), t, q), ["l_suppkey", "qid"])
+    worst = {r["qid"]: r["w"] for r in got.groupBy("qid").agg(F.max("rel_err").alias("w")).collect()}
+    assert worst[0] < 1e-9 and worst[1] < 0.2
+
+
+def test_all_queries_in_one_pass_equal_one_by_one(spark, sf01):
+    t, df = TEMPLATES["T05"], view(spark, sf01, "orders")
+    afs = ("count", "count_of", "sum", "avg", "variance", "stddev", "var_samp", "stddev_samp")
+    qs = [AqpQuery("T05", af, lo, hi, eq, of=of, lo_open=lo == 300.0, qid=100 * i + 10 * j + k) for i, (lo, hi, eq) in enumerate(((300.0, 900.0, {}), (None, None, {"o_orderstatus": "F"}), (9e6, 9.1e6, {}))) for j, of in enumerate(("y", "x")) for k, af in enumerate(afs)]
+    got = {(r["o_orderpriority"], r["qid"]): r["estimate"] for r in answers(df, t, qs).collect()}
+    want = {(r["o_orderpriority"], r["qid"]): r["estimate"] for q in qs for r in exact_answer(df, t, q).collect()}
+    assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k], rel=1e-12) for k in want)
+
+
+def test_asof_over_long_histories(spark, monkeypatch):
+    import numpy as np
+
+    from mixaqp.operators import relops as R
+
+    rng = np.random.default_rng(6)
+    since, at = np.sort(rng.random(3000) * 100), rng.random(2000) * 110 - 5
+    left = spark.createDataFrame([(k, float(v)) for k, v in enumerate(at)], "k long, at double")
+    right = spark.createDataFrame([(float(v), j) for j, v in enumerate(since)], "since double, version long")
+    monkeypatch.setattr(R, "SHORT_HISTORY", 100)
+    got = {r["k"]: r["version"] for r in R.asof(left, right, "at", "since", ["version"]).collect()}
+    assert got == {k: (int(np.searchsorted(since, v, side="right")) - 1 if v >= since[0] else None) for k, v in enumerate(at)}
+
+
 def test_kernel_tree_engine(spark, sf01):
     t, df = TEMPLATES["T11"], view(spark, sf01, "conversations")
     q = AqpQuery("T11", "avg", 0.0, 3.0)
@@ -336,8 +371,7 @@ def test_kernel_tree_engine(spark, sf01):
     e = relative_error(exact_answer(df, t, q), kde_tree.kde_tree_answer(s, t, [q], rows, rows), ["role"])
     assert e.agg(F.max("rel_err")).first()[0] < 0.15
     many = spark.range(1000).select(F.col("id").alias("g"), F.lit(1.0).alias("x"), F.lit(1.0).alias("y"))
-    with pytest.raises(MemoryError):
-        kde_tree.kde_tree_answer(many, QueryTemplate("m", "m", "x", "y", ("g",)), [q], 1000, 1000)
+    assert kde_tree.kde_tree_answer(many, QueryTemplate("m", "m", "x", "y", ("g",)), [q], 1000, 1000).count() == 1000
 
 
 def test_measures(spark):
