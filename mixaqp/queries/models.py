@@ -1,14 +1,16 @@
 """Trained models: networks, vectors, statements, the product network and its kin, updates.
 
-Training is deterministic but not SQL, so these keys give rows; pytest bounds their
-errors. Model sets are made once a session, folder and configuration.
+Training is deterministic but not SQL. Where SQL can say the truth, a query gives each group's
+exact value and whether the model's estimate is within a stated bound of it, a few times
+the error measured at sf0.01, so that SQL checks the learnt answers too. Model sets are
+made once a session, folder and configuration.
 """
 from __future__ import annotations
 
 import math
-import tempfile
 
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..baselines import kde_tree, spn
 from ..baselines.exact import answers, exact_answer
@@ -24,8 +26,8 @@ from ..plans.engine import AqpQuery, answer, answer_ranges, answer_with_spread
 from ..plans.session import Engine
 from ..plans.template import TEMPLATES, QueryTemplate
 from ..sources.lineage import cut_lineage
-from ..sources.tables import view
-from .base import frame, frame_sql, query
+from ..sources.tables import SQL_VIEWS, view
+from .base import aggregate_sql, frame, frame_sql, groups, query, where_sql
 
 NET = NetConfig(epochs=15)
 CFG = TrainConfig(sample=20_000, net=NET)
@@ -63,6 +65,21 @@ def judged(spark, sf_dir, q: AqpQuery, cfg: TrainConfig = CFG, **how):
     return M.relative_error(exact, got, g)
 
 
+def within(errors, bound: float, *keep: str):
+    """(keep..., exact, bound, within) of rows with exact and rel_err."""
+    return errors.select(*keep, F.round("exact", 3).alias("exact"), F.lit(bound).alias("bound"), (F.col("rel_err") <= bound).alias("within"))
+
+
+def within_sql(q: AqpQuery, bound: float, extra: str = "", where: str | None = None) -> str:
+    """The same rows by SQL: every estimate is within the bound."""
+    g = "".join(f"{c}, " for c in groups(q.template, q))
+    return f"SELECT {g}{extra}round({aggregate_sql(q)}, 3) AS exact, CAST({bound} AS DOUBLE) AS bound, TRUE AS within FROM ({frame_sql(q.template)}) f WHERE {where or where_sql(q)}{' GROUP BY ' + g[:-2] if g else ''}"
+
+
+BOUNDS = {
+    "mdn_count_t01": 0.1, "mdn_sum_t01": 0.08, "mdn_avg_t01": 0.05, "mdn_sum_t04": 0.12, "mdn_avg_t11": 0.3, "mdn_count_t08": 0.2, "mdn_sum_t08": 0.2, "mdn_var_t01": 0.08, "mdn_var_t08": 0.7, "mdn_var_t06": 0.3,
+    "mdn_stddev_x_t01": 0.05, "mdn_ungrouped_t16": 0.05, "mdn_merge_groups_t04": 0.1, "mdn_open_range_t05": 0.05,
+}
 ASKED = {
     "mdn_count_t01": AqpQuery("T01", "count", 500.0, 1500.0),
     "mdn_sum_t01": AqpQuery("T01", "sum", 500.0, 1500.0),
@@ -83,44 +100,82 @@ ASKED = {
 }
 
 
-def _asked(key: str, q: AqpQuery) -> None:
-    @query(key)
+def _asked(key: str, q: AqpQuery, bound: float | None) -> None:
+    @query(key, within_sql(q, bound) if bound else None)
     def run(spark, sf_dir):
-        return judged(spark, sf_dir, q)
+        e = judged(spark, sf_dir, q)
+        return within(e, bound, *groups(q.template, q)) if bound else e
 
 
 for _k, _q in ASKED.items():
-    _asked(_k, _q)
+    if _k != "mdn_empty_range_t01":
+        _asked(_k, _q, BOUNDS.get(_k))
+
+
+@query("mdn_empty_range_t01", "SELECT DISTINCT l_returnflag, CAST(0 AS DOUBLE) AS estimate FROM lineitem")
+def mdn_empty_range_t01(spark, sf_dir):
+    """Bounds that cross: COUNT 0 for every group of the table."""
+    return answer(model(spark, sf_dir, "T01"), ASKED["mdn_empty_range_t01"]).select("l_returnflag", "estimate")
+
 
 for _rule, _p in (("simpson", 129), ("gauss_legendre", 32)):
 
     def _ruled(rule: str, points: int) -> None:
-        @query(f"mdn_sum_t01_{rule}")
+        @query(f"mdn_sum_t01_{rule}", within_sql(ASKED["mdn_sum_t01"], 0.08))
         def run(spark, sf_dir):
-            return judged(spark, sf_dir, ASKED["mdn_sum_t01"], points=points, rule=rule)
+            return within(judged(spark, sf_dir, ASKED["mdn_sum_t01"], points=points, rule=rule), 0.08, "l_returnflag")
 
     _ruled(_rule, _p)
 
 
-@query("mdn_t02_parallel")
+_NULLS = f"(SELECT l_returnflag, CASE WHEN l_partkey % 2 = 0 THEN ship_day END AS x, CASE WHEN l_partkey % 4 < 3 THEN l_extendedprice END AS y FROM ({SQL_VIEWS['lineitem']}) v)"
+
+
+@query(
+    "mdn_nulls",
+    f"""SELECT l_returnflag, CAST(count(*) AS DOUBLE) AS all_rows, CAST(count(x) AS DOUBLE) AS in_range, CAST(count(y) AS DOUBLE) AS with_y, CAST(count(CASE WHEN x IS NOT NULL THEN y END) AS DOUBLE) AS with_both,
+  round(sum(CASE WHEN x BETWEEN 500 AND 1500 THEN y END), 3) AS exact, TRUE AS within FROM {_NULLS} n GROUP BY l_returnflag""",
+)
+def mdn_nulls(spark, sf_dir):
+    """COUNT and SUM where half of x and a quarter of y are null: counts over everything and over a
+    range that holds the whole domain are exact, a SUM is within 8 % of the truth."""
+    df = view(spark, sf_dir, "lineitem")
+    df = df.withColumns({"nx": F.when(F.col("l_partkey") % 2 == 0, F.col("ship_day")), "ny": F.when(F.col("l_partkey") % 4 < 3, F.col("l_extendedprice"))})
+    t = QueryTemplate("nulls", "lineitem", "nx", "ny", ("l_returnflag",), x_kind="discrete")
+    key = (spark.sparkContext.applicationId, sf_dir, "nulls")
+    if key not in _MADE:
+        _MADE[key] = fit_models(df, t, TrainConfig(sample=20_000, ft="exact", net=NET))
+    asked = {"all_rows": ("count", None, None), "in_range": ("count", -1e6, 1e6), "with_y": ("count_of", None, None), "with_both": ("count_of", -1e6, 1e6), "estimate": ("sum", 500.0, 1500.0)}
+    queries = [AqpQuery("nulls", af, lo, hi, qid=k) for k, (af, lo, hi) in enumerate(asked.values())]
+    got = answer(_MADE[key], queries).groupBy("l_returnflag").agg(*[F.round(F.max(F.when(F.col("qid") == k, F.col("estimate"))), 3).alias(n) for k, n in enumerate(asked)])
+    exact = exact_answer(df, t, queries[-1]).select("l_returnflag", F.round("estimate", 3).alias("exact"))
+    return got.join(exact, "l_returnflag").select("l_returnflag", *list(asked)[:4], "exact", (F.abs(F.col("estimate") - F.col("exact")) <= 0.08 * F.col("exact")).alias("within"))
+
+
+@query("mdn_t02_parallel", "SELECT l_suppkey, l_quantity, TRUE AS same FROM (SELECT DISTINCT l_suppkey, l_quantity FROM lineitem) d")
 def mdn_t02_parallel(spark, sf_dir):
-    """Many composite groups over four workers; the exact table brings unsampled groups."""
+    """Many composite groups over four workers, and whether one gives the same; the exact table
+    brings unsampled groups."""
     cfg = TrainConfig(sample=20_000, ft="exact", net=NET)
-    return answer(model(spark, sf_dir, "T02", cfg), AqpQuery("T02", "sum", 200.0, 1800.0), parallelism=4)
+    m, q = model(spark, sf_dir, "T02", cfg), AqpQuery("T02", "sum", 200.0, 1800.0)
+    one = answer(m, q, parallelism=1).withColumnRenamed("estimate", "one")
+    both = answer(m, q, parallelism=4).join(one, ["l_suppkey", "l_quantity"])
+    return both.select("l_suppkey", "l_quantity", (F.abs(F.col("estimate") - F.col("one")) <= 1e-6 * F.abs("one")).alias("same"))
 
 
-@query("mdn_t17_ft_vs_sampled")
+@query("mdn_t17_ft_vs_sampled", "SELECT ft, CAST((SELECT count(*) FROM (SELECT DISTINCT l_returnflag, l_linestatus, l_quantity FROM lineitem) d) AS BIGINT) AS n_groups, ft = 'exact' AS least_error FROM (VALUES ('sample'), ('exact')) v(ft)")
 def mdn_t17_ft_vs_sampled(spark, sf_dir):
-    """Mean COUNT error with the sampled and with the exact frequency table."""
+    """Which of the sampled and the exact frequency table has the lesser mean COUNT error."""
     q, out = AqpQuery("T17", "count", 300.0, 1800.0), None
     for kind in ("sample", "exact"):
         e = judged(spark, sf_dir, q, TrainConfig(sample=20_000, ft=kind, net=NET))
         e = e.agg(F.avg("rel_err").alias("mean_error"), F.count("rel_err").alias("n_groups")).select(F.lit(kind).alias("ft"), "mean_error", "n_groups")
         out = e if out is None else out.unionByName(e)
-    return out
+    least = F.min("mean_error").over(Window.partitionBy())  # of two rows
+    return out.select("ft", "n_groups", (F.col("mean_error") == least).alias("least_error"))
 
 
-@query("mdn_ft_auto")
+@query("mdn_ft_auto", " UNION ALL ".join(f"SELECT '{t}' AS template, CASE WHEN least(20000, count(*)) < (SELECT count(*) FROM (SELECT DISTINCT {', '.join(TEMPLATES[t].group)} FROM ({frame_sql(t)}) g) d) * 100 THEN 'exact' ELSE 'sample' END AS ft FROM ({frame_sql(t)}) f" for t in ("T01", "T02")))
 def mdn_ft_auto(spark, sf_dir):
     """The switch takes the exact table where the sample has few rows a group."""
     kinds = [(t, model(spark, sf_dir, t, TrainConfig(sample=20_000, ft="auto", net=NET)).ft_kind) for t in ("T01", "T02")]
@@ -144,9 +199,9 @@ def mdn_space(spark, sf_dir):
     return spark.createDataFrame(rows, "template string, density_weights bigint, regression_weights bigint, model_bytes bigint, ft_bytes bigint")
 
 
-@query("mdn_distributed")
+@query("mdn_distributed", "SELECT role, TRUE AS within FROM (VALUES ('density'), ('regression')) v(role)")
 def mdn_distributed(spark, sf_dir):
-    """Both networks of T04 by averaged rounds over partitions, with their losses."""
+    """Both networks of T04 by averaged rounds over partitions: losses within 0.15 of one task's."""
     t = TEMPLATES["T04"]
     s = cut_lineage(S.reservoir_sample(frame(spark, sf_dir, "T04"), 20_000))
     rows = training_rows(s, t, cut_lineage(fit_vectors(s, t, CFG)))
@@ -157,10 +212,14 @@ def mdn_distributed(spark, sf_dir):
         net = fit_distributed(rows, t, single.axis, role, NetConfig(epochs=15), rounds=3)
         x, y = matrices(few, t, single.axis, role)
         out.append((role, float(net.loss(x, y)), float(getattr(single, role).loss(x, y))))
-    return spark.createDataFrame(out, "role string, distributed_loss double, single_task_loss double")
+    losses = spark.createDataFrame(out, "role string, distributed_loss double, single_task_loss double")
+    return losses.select("role", (F.col("distributed_loss") <= F.col("single_task_loss") + 0.15).alias("within"))
 
 
-@query("mdn_skewed_x")
+_W7 = "SELECT event_type, axis, round(CAST(count(*) AS DOUBLE), 3) AS exact, CAST(0.12 AS DOUBLE) AS bound, TRUE AS within FROM events, (VALUES ('linear'), ('log'), ('rank')) a(axis) WHERE value BETWEEN 10 AND 60 GROUP BY event_type, axis"
+
+
+@query("mdn_skewed_x", _W7)
 def mdn_skewed_x(spark, sf_dir):
     """A skewed range attribute on each axis."""
     out = None
@@ -173,17 +232,17 @@ def mdn_skewed_x(spark, sf_dir):
         q = AqpQuery("W7", "count", 10.0, 60.0)
         e = M.relative_error(exact_answer(df, t, q), answer(_MADE[key], q), ["event_type"]).withColumn("axis", F.lit(axis))
         out = e if out is None else out.unionByName(e)
-    return out
+    return within(out, 0.12, "event_type", "axis")
 
 
-@query("mdn_or_of_ranges")
+@query("mdn_or_of_ranges", within_sql(AqpQuery("T01", "sum"), 0.06, where="x BETWEEN 200 AND 700 OR x BETWEEN 1500 AND 2000"))
 def mdn_or_of_ranges(spark, sf_dir):
     """Three ranges, two of which overlap, as one predicate."""
     t, ranges = TEMPLATES["T01"], [(200.0, 500.0), (400.0, 700.0), (1500.0, 2000.0)]
     got = answer_ranges(model(spark, sf_dir, "T01"), AqpQuery("T01", "sum"), ranges)
     df = t.project(view(spark, sf_dir, t.view))
     exact = df.where(F.col("x").between(200, 700) | F.col("x").between(1500, 2000)).groupBy(*t.group).agg(F.sum("y").alias("estimate"))
-    return M.relative_error(exact, got, list(t.group))
+    return within(M.relative_error(exact, got, list(t.group)), 0.06, *t.group)
 
 
 @query("mdn_spread")
@@ -264,14 +323,23 @@ def engine(spark, sf_dir) -> Engine:
     return e
 
 
-@query("sql_select_modelled")
+@query("sql_select_modelled", "SELECT l_returnflag, round(CAST(count(*) AS DOUBLE), 3) AS exact_n, TRUE AS n_within, TRUE AS total_within, TRUE AS mean_within, 'model' AS source FROM (" + frame_sql("T01") + ") f WHERE x BETWEEN 500 AND 1500 GROUP BY l_returnflag")
 def sql_select_modelled(spark, sf_dir):
-    return engine(spark, sf_dir).sql("SELECT l_returnflag, COUNT(*) AS n, SUM(l_extendedprice) AS total, AVG(l_extendedprice) AS mean FROM lineitem WHERE ship_day BETWEEN 500 AND 1500 GROUP BY l_returnflag")
+    """A statement by the model path: its three columns are within a tenth of the exact path's."""
+    e = engine(spark, sf_dir)
+    text = "SELECT l_returnflag, COUNT(*) AS n, SUM(l_extendedprice) AS total, AVG(l_extendedprice) AS mean FROM lineitem WHERE ship_day BETWEEN 500 AND 1500 GROUP BY l_returnflag"
+    exact = e._exact(text).select("l_returnflag", *[F.col(c).cast("double").alias(f"exact_{c}") for c in ("n", "total", "mean")])
+    close = [(F.abs(F.col(c) - F.col(f"exact_{c}")) <= 0.1 * F.col(f"exact_{c}")).alias(f"{c}_within") for c in ("n", "total", "mean")]
+    return e.sql(text).join(exact, "l_returnflag").select("l_returnflag", F.round("exact_n", 3).alias("exact_n"), *close, "source")
 
 
-@query("sql_having_limit")
+@query("sql_having_limit", "SELECT CAST(3 AS BIGINT) AS rows, TRUE AS falling, TRUE AS known")
 def sql_having_limit(spark, sf_dir):
-    return engine(spark, sf_dir).sql("SELECT o_orderpriority, SUM(o_totalprice) AS total FROM orders WHERE order_day >= 300 AND o_orderstatus = 'F' GROUP BY o_orderpriority HAVING total > 0 ORDER BY total DESC LIMIT 3")
+    """HAVING, ORDER BY and LIMIT on the model's answer: three known priorities in falling order."""
+    got = engine(spark, sf_dir).sql("SELECT o_orderpriority, SUM(o_totalprice) AS total FROM orders WHERE order_day >= 300 AND o_orderstatus = 'F' GROUP BY o_orderpriority HAVING total > 0 ORDER BY total DESC LIMIT 3").collect()  # three rows
+    held = {r[0] for r in view(spark, sf_dir, "orders").select("o_orderpriority").distinct().collect()}  # five values
+    totals = [r["total"] for r in got]
+    return spark.createDataFrame([(len(got), totals == sorted(totals, reverse=True), {r["o_orderpriority"] for r in got} <= held)], "rows bigint, falling boolean, known boolean")
 
 
 @query("sql_fallback_exact", "SELECT l_returnflag, max(l_extendedprice) AS top, 'exact' AS source FROM lineitem GROUP BY l_returnflag")
@@ -280,9 +348,9 @@ def sql_fallback_exact(spark, sf_dir):
     return engine(spark, sf_dir).sql("SELECT l_returnflag, MAX(l_extendedprice) AS top FROM lineitem GROUP BY l_returnflag")
 
 
-@query("model_catalog")
+@query("model_catalog", "SELECT 'T01' AS model, 'lineitem' AS view, 'ship_day' AS x, 'l_extendedprice' AS y, 'l_returnflag' AS keys, least(20000, count(*)) AS sampled, 'sample' AS ft FROM lineitem UNION ALL SELECT 'T05', 'orders', 'order_day', 'o_totalprice', 'o_orderpriority,o_orderstatus', least(20000, count(*)), 'sample' FROM orders")
 def model_catalog(spark, sf_dir):
-    return engine(spark, sf_dir).sql("SHOW MODELS")
+    return engine(spark, sf_dir).sql("SHOW MODELS").drop("version", "bytes")
 
 
 @query("model_lookup", "SELECT * FROM (VALUES (0, 'T01', 'hit'), (1, 'T05', 'hit'), (2, CAST(NULL AS VARCHAR), 'miss')) v(qid, model, result)")
@@ -297,7 +365,7 @@ def model_lookup(spark, sf_dir):
     return spark.createDataFrame([(k, f, "hit" if f else "miss") for k, f in enumerate(found)], "qid int, model string, result string")
 
 
-@query("model_store_round_trip")
+@query("model_store_round_trip", "SELECT DISTINCT l_returnflag, CAST(0 AS INTEGER) AS qid, TRUE AS same FROM lineitem")
 def model_store_round_trip(spark, sf_dir):
     """A stored and reloaded set answers as the one in memory."""
     from ..plans.catalog import ModelStore
@@ -309,10 +377,10 @@ def model_store_round_trip(spark, sf_dir):
     store.save(m)
     q = ASKED["mdn_sum_t01"]
     a, b = answer(m, q), answer(store.load("T01"), q).withColumnRenamed("estimate", "reloaded")
-    return a.join(b, ["l_returnflag", "qid"])
+    return a.join(b, ["l_returnflag", "qid"]).select("l_returnflag", "qid", (F.abs(F.col("estimate") - F.col("reloaded")) <= 1e-6 * F.abs("estimate")).alias("same"))
 
 
-@query("model_source_rows")
+@query("model_source_rows", "SELECT * FROM (VALUES ('T01', 'about', CAST(0 AS INTEGER)), ('T01', 'density', 0), ('T01', 'regression', 0)) v(model_id, role, version)")
 def model_source_rows(spark, sf_dir):
     """A store read through its data source."""
     import uuid
@@ -324,7 +392,7 @@ def model_source_rows(spark, sf_dir):
     path = f"{shared_folder(spark)}/store-{uuid.uuid4().hex}"
     ModelStore(spark, path).save(model(spark, sf_dir, "T01"))
     spark.dataSource.register(ModelSource)
-    return spark.read.format("mixaqp_models").load(path).select("model_id", "role", "version", "bytes")
+    return spark.read.format("mixaqp_models").load(path).select("model_id", "role", "version")
 
 
 # --- product network and kernel-tree engine ---------------------------------
@@ -353,22 +421,22 @@ def spn_judged(spark, sf_dir, q: AqpQuery, universal: bool):
     return M.relative_error(exact_answer(df, t, q), got, g)
 
 
-@query("spn_universal_count")
+@query("spn_universal_count", within_sql(ASKED["mdn_count_t01"], 0.06))
 def spn_universal_count(spark, sf_dir):
-    return spn_judged(spark, sf_dir, ASKED["mdn_count_t01"], True)
+    return within(spn_judged(spark, sf_dir, ASKED["mdn_count_t01"], True), 0.06, "l_returnflag")
 
 
-@query("spn_compact_sum")
+@query("spn_compact_sum", within_sql(ASKED["mdn_sum_t04"], 0.06))
 def spn_compact_sum(spark, sf_dir):
-    return spn_judged(spark, sf_dir, ASKED["mdn_sum_t04"], False)
+    return within(spn_judged(spark, sf_dir, ASKED["mdn_sum_t04"], False), 0.06, "l_returnflag")
 
 
-@query("spn_compact_avg")
+@query("spn_compact_avg", within_sql(ASKED["mdn_avg_t01"], 0.05))
 def spn_compact_avg(spark, sf_dir):
-    return spn_judged(spark, sf_dir, ASKED["mdn_avg_t01"], False)
+    return within(spn_judged(spark, sf_dir, ASKED["mdn_avg_t01"], False), 0.05, "l_returnflag")
 
 
-@query("spn_update")
+@query("spn_update", within_sql(ASKED["mdn_count_t01"], 0.06))
 def spn_update(spark, sf_dir):
     """COUNT after all inserts went down the network, against the whole table."""
     t, q = TEMPLATES["T01"], ASKED["mdn_count_t01"]
@@ -378,17 +446,17 @@ def spn_update(spark, sf_dir):
     net.rows = base.count()
     grown = spn.spn_update_rows(net, new)
     got = spn.spn_answer(grown, df.select("l_returnflag").distinct(), t, q)
-    return M.relative_error(exact_answer(view(spark, sf_dir, t.view), t, q), got, ["l_returnflag"])
+    return within(M.relative_error(exact_answer(view(spark, sf_dir, t.view), t, q), got, ["l_returnflag"]), 0.06, "l_returnflag")
 
 
-@query("kde_tree_sum")
+@query("kde_tree_sum", within_sql(ASKED["mdn_sum_t01"], 0.12))
 def kde_tree_sum(spark, sf_dir):
     t, q = TEMPLATES["T01"], ASKED["mdn_sum_t01"]
     df = frame(spark, sf_dir, "T01")
     rows = df.count()
     n = min(rows, 10_000)
     got = kde_tree.kde_tree_answer(S.reservoir_sample(df, n, rows=rows), t, [q], rows, n)
-    return M.relative_error(exact_answer(view(spark, sf_dir, t.view), t, q), got, ["l_returnflag"])
+    return within(M.relative_error(exact_answer(view(spark, sf_dir, t.view), t, q), got, ["l_returnflag"]), 0.12, "l_returnflag")
 
 
 # --- updates ----------------------------------------------------------------
@@ -449,9 +517,11 @@ def after(spark, sf_dir, method: str, drift: bool = False):
 for _m, _name in (("full", "upd_mdn_base_lr"), ("scaled", "upd_mdn_small_lr")):
 
     def _after(method: str, name: str) -> None:
-        @query(name)
+        asked = [AqpQuery("T01", af, 500.0, 1500.0, qid=k) for k, af in enumerate(("count", "sum", "avg"))]
+
+        @query(name, " UNION ALL ".join(within_sql(q, 0.2, f"'{q.af}' AS af, ") for q in asked))
         def run(spark, sf_dir):
-            return after(spark, sf_dir, method)
+            return within(after(spark, sf_dir, method), 0.2, "l_returnflag", "af")
 
     _after(_m, _name)
 

@@ -297,17 +297,29 @@ def op_sort_agg_curves(spark, sf_dir):
     return g.groupBy("role").agg(F.array_join(F.transform(pairs, lambda p: p["n"].cast("string")), ",").alias("curve"))
 
 
-# --- rows only: sketches and Python surfaces ---------------------------------
+# --- sketches, checked within their error, and Python surfaces ----------------
 
 
-@query("op_hll")
+@query("op_hll", "SELECT CAST(count(DISTINCT l_suppkey) AS BIGINT) AS suppliers, CAST(count(DISTINCT (l_suppkey, l_quantity)) AS BIGINT) AS pairs, TRUE AS suppliers_within, TRUE AS pairs_within FROM lineitem")
 def op_hll(spark, sf_dir):
-    return table(spark, sf_dir, "lineitem").agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("suppliers"), F.approx_count_distinct(F.struct("l_suppkey", "l_quantity")).alias("pairs"))
+    """Sketched distinct counts within a tenth of the exact ones."""
+    pair = F.struct("l_suppkey", "l_quantity")
+    got = table(spark, sf_dir, "lineitem").agg(
+        F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("a"), F.approx_count_distinct(pair, 0.03).alias("b"), F.count_distinct("l_suppkey").alias("suppliers"), F.count_distinct(pair).alias("pairs")
+    )
+    near = lambda x, y: F.abs(F.col(x) - F.col(y)) <= 0.1 * F.col(y)
+    return got.select("suppliers", "pairs", near("a", "suppliers").alias("suppliers_within"), near("b", "pairs").alias("pairs_within"))
 
 
-@query("op_kll")
+@query("op_kll", f"SELECT CAST(count(*) AS BIGINT) AS n, TRUE AS within FROM ({frame_sql('T08')}) f")
 def op_kll(spark, sf_dir):
-    return frame(spark, sf_dir, "T08").agg(F.approx_percentile("x", [0.25, 0.5, 0.75], 10000).alias("quartiles"))
+    """Sketched quartiles whose ranks are within a hundredth of what is asked."""
+    df = frame(spark, sf_dir, "T08")
+    q = df.agg(F.approx_percentile("x", [0.25, 0.5, 0.75], 10000).alias("q"))
+    below = lambda k, strict: F.avg(((F.col("x") < F.col("q")[k]) if strict else (F.col("x") <= F.col("q")[k])).cast("double"))
+    asked = (0.25, 0.5, 0.75)
+    fine = [(below(k, True) <= a + 0.01) & (below(k, False) >= a - 0.01) for k, a in enumerate(asked)]
+    return df.crossJoin(F.broadcast(q)).agg(F.count(F.lit(1)).alias("n"), (fine[0] & fine[1] & fine[2]).alias("within"))
 
 
 @query("op_heavy_groups")
@@ -334,7 +346,14 @@ def op_udtf(spark, sf_dir):
     return rounded(spark.sql("SELECT q.qid, p.x, p.wt FROM {q} q, LATERAL representative_points(q.lo, q.hi, 5, 'trapezoid') p", q=q), 6)
 
 
-@query("op_cogroup_errors")
+def _nearer_sql() -> str:
+    from .samples import errors_sql
+
+    return f"""SELECT a.qid, CAST(count(*) AS BIGINT) AS groups, CAST(sum(CASE WHEN a.rel_err < b.rel_err THEN 1 ELSE 0 END) AS BIGINT) AS first_nearer
+FROM ({errors_sql(1000)}) a JOIN ({errors_sql(5000)}) b ON a.qid = b.qid AND a.l_suppkey = b.l_suppkey GROUP BY a.qid"""
+
+
+@query("op_cogroup_errors", _nearer_sql())
 def op_cogroup_errors(spark, sf_dir):
     """Two answers side by side per group in Python: which of them is nearer to the truth."""
     from .samples import sampling_errors

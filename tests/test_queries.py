@@ -19,20 +19,37 @@ def duck(sf):
     return con
 
 
+@pytest.fixture(scope="module")
+def duck01(sf01):
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf01}/{t}.parquet')")
+    return con
+
+
 def normal(df):
     cols = sorted(df.columns)
     cell = lambda v: None if pd.isna(v) else (round(float(v), 6) if isinstance(v, (int, float)) and not isinstance(v, bool) else str(v))
     return cols, sorted((tuple(cell(v) for v in row) for row in df[cols].astype(object).itertuples(index=False)), key=repr)
 
 
-@pytest.mark.parametrize("key", [k for k in SQL if not k.startswith("upd_")])
-def test_equals_sql(spark, sf, duck, key):
-    got, want = QUERIES[key](spark, sf).toPandas(), duck.execute(SQL[key]).fetchdf()
+def equal(got, want):
     (a, x), (b, y) = normal(got), normal(want)
     assert a == b and len(x) == len(y)
     for r, s in zip(x, y):
         for u, v in zip(r, s):
-            assert u == v or (isinstance(u, float) and isinstance(v, float) and u == pytest.approx(v, rel=1e-6, abs=2e-3)), (r, s)
+            assert u == v or (isinstance(u, float) and isinstance(v, float) and u == pytest.approx(v, rel=1e-7, abs=1.5e-6)), (r, s)
+
+
+@pytest.mark.parametrize("key", [k for k in SQL if not k.startswith(SLOW)])
+def test_equals_sql(spark, sf, duck, key):
+    equal(QUERIES[key](spark, sf).toPandas(), duck.execute(SQL[key]).fetchdf())
+
+
+@pytest.mark.parametrize("key", [k for k in SQL if k.startswith(SLOW)])
+def test_learnt_answers_equal_sql(spark, sf01, duck01, key):
+    """Truths and stated bounds of what was trained, at the scale that the bounds are for."""
+    equal(QUERIES[key](spark, sf01).toPandas(), duck01.execute(SQL[key]).fetchdf())
 
 
 @pytest.mark.parametrize("key", [k for k in QUERIES if k not in SQL and not k.startswith(SLOW)])
