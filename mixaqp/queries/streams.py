@@ -1,4 +1,4 @@
-"""Streams run to their end and compared with batch SQL."""
+"""Streams of several micro-batches, run to their end and compared with batch SQL."""
 from __future__ import annotations
 
 from dataclasses import replace
@@ -50,11 +50,33 @@ def stream_session(spark, sf_dir):
     return out.join(F.broadcast(last), F.col("batch_id") == F.col("last")).select("user_id", F.unix_micros("w.start").alias("start_us"), "n")
 
 
-@query("stream_late")
+_CHUNKED = f"""z AS (SELECT *, epoch_us(ts) AS us, min(epoch_us(ts)) OVER () AS first, max(epoch_us(ts)) OVER () AS last FROM events),
+c AS (SELECT *, (us - first) * {I.CHUNKS} // (last - first + 1) AS own FROM z),
+k AS (SELECT *, CASE WHEN own = 0 AND event_id % {I.LATE} = 0 THEN {I.CHUNKS - 1} ELSE own END AS chunk FROM c),
+w AS (SELECT chunk, max(us) AS top FROM k GROUP BY chunk),
+m AS (SELECT k.*, (SELECT max(top) FROM w WHERE w.chunk < k.chunk) - 7200000000 AS mark, (SELECT max(top) FROM w WHERE w.chunk < k.chunk - 1) - 7200000000 AS old_mark, (us // 3600000000 + 1) * 3600000000 AS ends FROM k)"""
+
+
+@query("stream_late", f"WITH {_CHUNKED} SELECT late, event_type, CAST(count(*) AS BIGINT) AS n FROM (SELECT event_type, coalesce(ends <= mark, FALSE) AS late FROM m) l GROUP BY late, event_type")
 def stream_late(spark, sf_dir):
-    """Closed windows only (append mode): what the watermark has passed."""
-    out = I.run_to_end(I.windowed(I.event_stream(spark, sf_dir), "1 hour"), "append")
-    return out.groupBy("event_type").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("windows"))
+    """Rows whose window had closed when they came, beside the others."""
+    out = I.split_late(I.event_stream(spark, sf_dir, late=True), "1 hour", 2)
+    return out.groupBy("late", "event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("stream_watermark", f"WITH {_CHUNKED} SELECT event_type, CAST(us // 3600000000 AS BIGINT) AS hour, CAST(count(*) AS BIGINT) AS n FROM m WHERE ends > coalesce(old_mark, 0) GROUP BY ALL")
+def stream_watermark(spark, sf_dir):
+    """Windows without the rows that the watermark holds too late; it lags a batch behind."""
+    out = I.run_to_end(I.windowed(I.event_stream(spark, sf_dir, late=True), "1 hour"), "update")
+    return I.latest(out.withColumn("hour", _hours(F.col("w.start"))), ["hour", "event_type"], ["n"])
+
+
+@query("stream_closed", f"SELECT CAST(count(*) AS BIGINT) AS closed, TRUE AS whole FROM (SELECT DISTINCT {HOUR} AS hour, event_type FROM events) h WHERE (hour + 1) * 3600000000 <= (SELECT max(epoch_us(ts)) FROM events) - 7200000000")
+def stream_closed(spark, sf_dir):
+    """Append mode: each window once, when the watermark has passed its end, and with all its rows."""
+    out = I.run_to_end(I.windowed(I.event_stream(spark, sf_dir), "1 hour"), "append").withColumn("hour", _hours(F.col("w.start")))
+    truth = view(spark, sf_dir, "events").groupBy(_hours(F.col("ts").cast("timestamp")).alias("hour"), "event_type").agg(F.count(F.lit(1)).alias("all"))
+    return out.join(truth, ["hour", "event_type"]).agg(F.count(F.lit(1)).alias("closed"), F.min(F.col("n") == F.col("all")).alias("whole"))
 
 
 @query("stream_dedup", "SELECT CAST(count(DISTINCT event_id) AS BIGINT) AS n FROM events")
@@ -73,9 +95,9 @@ def stream_static_join(spark, sf_dir):
     return out.groupBy("event_type").agg(F.max("known").alias("known"), F.count(F.lit(1)).alias("n"))
 
 
-@query("stream_finetune")
+@query("stream_finetune", f"SELECT event_type, CAST(count(*) AS DOUBLE) AS n, CAST({I.CHUNKS} AS INTEGER) AS version FROM events GROUP BY event_type")
 def stream_finetune(spark, sf_dir):
-    """Micro-batches refresh a model of T06; the last version and its frequencies."""
+    """Every micro-batch makes a version of a model of T06; the last one's frequencies are the table's."""
     t = TEMPLATES["T06"]
     base = view(spark, sf_dir, "events").where("event_id % 10 < 9")
     tuner = I.FineTuner(fit_models(base, t, TrainConfig(sample=5000, encoder="ordinal", ft="exact", net=NetConfig(epochs=3))))
@@ -88,7 +110,7 @@ def stream_finetune(spark, sf_dir):
     rows = stream.withColumns({"event_hour": hour_offset(F.col("ts"), BASE_HOUR), "row_key": F.col("event_id").cast("string")})
     q = rows.writeStream.foreachBatch(tuner).option("checkpointLocation", f"{shared_folder(spark)}/tune-{uuid.uuid4().hex}").trigger(availableNow=True).start()
     q.awaitTermination()
-    return tuner.model.ft.withColumn("version", F.lit(tuner.model.version))
+    return tuner.model.ft.select("event_type", "n", F.lit(tuner.model.version).alias("version"))
 
 
 @query("stream_stateful_drift", "SELECT event_type, CAST(count(*) AS BIGINT) AS n, round(avg(value), 6) AS mean FROM events GROUP BY event_type")

@@ -12,17 +12,58 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor
-from pyspark.sql.types import DoubleType, LongType, StructField, StructType
+from pyspark.sql.types import BooleanType, DoubleType, LongType, StructField, StructType
 
 from ..plans import updates as U
 from ..sources.lineage import shared_folder
-from ..sources.tables import SCHEMAS
+from ..sources.tables import SCHEMAS, table
+
+
+CHUNKS, LATE = 4, 50  # files of a staged stream; one in LATE events of the first comes with the last
+_STAGED: dict = {}
+
+
+def staged(spark: SparkSession, sf_dir: str, late: bool = False) -> str:
+    """``events`` as files in the order of their time, a folder that a file stream takes one file at
+    a time. With ``late``, some events of the first file come only with the last one."""
+    key = (spark.sparkContext.applicationId, sf_dir, late)
+    if key not in _STAGED:
+        base = f"{shared_folder(spark)}/events-{uuid.uuid4().hex}"
+        us = F.unix_micros(F.col("ts").cast("timestamp"))
+        e = table(spark, sf_dir, "events").withColumn("us", us)
+        first, last = e.agg(F.min("us"), F.max("us")).first()
+        e = e.withColumn("chunk", F.expr(f"(us - {first}) * {CHUNKS} div ({last} - {first} + 1)"))
+        if late:
+            e = e.withColumn("chunk", F.when((F.col("chunk") == 0) & (F.col("event_id") % LATE == 0), CHUNKS - 1).otherwise(F.col("chunk")))
+        for k in range(CHUNKS):  # one after the other: a file stream goes by their times
+            e.where(F.col("chunk") == k).drop("us", "chunk").coalesce(1).write.parquet(f"{base}/part{k}")
+        _STAGED[key] = base
+    return _STAGED[key]
+
+
+def event_stream(spark: SparkSession, sf_dir: str, late: bool = False) -> DataFrame:
+    """``events`` as a file stream of several micro-batches; ts as a timestamp, which watermarks need."""
+    df = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(staged(spark, sf_dir, late))
+    return df.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def event_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
-    """``events`` as a file stream, one file a trigger; ts as a timestamp, which watermarks need."""
-    df = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", files).parquet(f"{sf_dir}/events.parquet*")
-    return df.withColumn("ts", F.col("ts").cast("timestamp"))
+def split_late(stream: DataFrame, length: str, hours: int) -> DataFrame:
+    """All rows with ``late``: whether their window had ended ``hours`` before the latest row of the
+    batches before theirs. Late rows are kept beside the others instead of lost; a replayed
+    batch reads what earlier ones stored and overwrites its own folder."""
+    spark = stream.sparkSession
+    base = f"{shared_folder(spark)}/split-{uuid.uuid4().hex}"
+    schema = StructType(stream.schema.fields + [StructField("late", BooleanType())])
+
+    def store(df: DataFrame, batch_id: int) -> None:
+        before = [f"{base}/out/b={k}" for k in range(batch_id)]
+        seen = spark.read.schema(schema).parquet(*before).agg(F.max("ts")).first()[0] if before else None
+        mark = F.lit(seen).cast("timestamp") - F.make_dt_interval(hours=F.lit(hours))
+        late = F.coalesce(F.window("ts", length)["end"] <= mark, F.lit(False)) if seen is not None else F.lit(False)
+        df.withColumn("late", late).write.mode("overwrite").parquet(f"{base}/out/b={batch_id}")
+
+    stream.writeStream.foreachBatch(store).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(schema).parquet(f"{base}/out/b=*")
 
 
 def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
