@@ -270,10 +270,10 @@ def op_map(spark, sf_dir):
     return p.crossJoin(F.broadcast(codes)).groupBy("p_brand", F.element_at("codes", F.col("p_brand")).alias("idx")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("op_json", "SELECT k, CAST(count(*) AS BIGINT) AS n, round(avg(value), 4) AS m FROM (SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, value FROM events) e GROUP BY k")
+@query("op_json", "SELECT k, CAST(count(*) AS BIGINT) AS n, round(sum(value), 4) AS total FROM (SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, value FROM events) e GROUP BY k")
 def op_json(spark, sf_dir):
     k = F.from_json("props", "k int")["k"]
-    return table(spark, sf_dir, "events").groupBy(k.alias("k")).agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("value"), 4).alias("m"))
+    return table(spark, sf_dir, "events").groupBy(k.alias("k")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
 
 
 @query("op_clean", "SELECT event_id, greatest(5.0, least(150.0, coalesce(CASE WHEN event_id % 7 = 0 THEN NULL ELSE value END, 50.0))) AS v FROM events")
