@@ -62,7 +62,7 @@ _PARTS = " UNION ALL ".join(f"SELECT '{t}' AS template, {_group_sql(t)} AS grp,
 @query(
     "exact_w1_workload",
     f"""WITH q AS (SELECT * FROM (VALUES {as_values(WORKLOAD)}) v(qid, template, af, lo, hi)), d AS ({_PARTS})
-SELECT q.qid, q.template, q.af, d.grp, round(CASE q.af WHEN 'count' THEN CAST(count(*) AS DOUBLE) WHEN 'sum' THEN sum(y) ELSE avg(y) END, 3) AS estimate
+SELECT q.qid, q.template, q.af, d.grp, CASE q.af WHEN 'count' THEN CAST(count(*) AS DOUBLE) WHEN 'sum' THEN round(sum(y), 3) ELSE round(avg(y), 6) END AS estimate
 FROM q JOIN d ON q.template = d.template AND d.x BETWEEN q.lo AND q.hi GROUP BY q.qid, q.template, q.af, d.grp""",
 )
 def exact_w1_workload(spark, sf_dir):
@@ -73,6 +73,8 @@ def exact_w1_workload(spark, sf_dir):
         af = F.create_map(*[x for q in queries for x in (F.lit(q.qid), F.lit(q.af))])
         grp = F.concat_ws("|", *[F.col(g).cast("string") for g in TEMPLATES[t].group])
         part = answers(frame(spark, sf_dir, t), TEMPLATES[t], queries, project=False)
-        part = part.select("qid", F.lit(t).alias("template"), af[F.col("qid")].alias("af"), grp.alias("grp"), F.round("estimate", 3).alias("estimate"))
+        # means of a few rows of two decimals tie at three
+        rounded_ = F.when(af[F.col("qid")] == "avg", F.round("estimate", 6)).otherwise(F.round("estimate", 3))
+        part = part.select("qid", F.lit(t).alias("template"), af[F.col("qid")].alias("af"), grp.alias("grp"), rounded_.alias("estimate"))
         out = part if out is None else out.unionByName(part)
     return out
